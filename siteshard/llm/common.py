@@ -5,6 +5,7 @@ from __future__ import annotations
 import sys
 import tempfile
 import types
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -33,6 +34,25 @@ def pin(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+class Scratch:
+    """Tables in the shared checkpoint folder for loops: read back from Parquet, a plan is short and carries no old constraints."""
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.root, self.made = spark, f"{checkpoint_root(spark)}/scratch-{uuid.uuid4().hex}", 0
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        self.made += 1
+        path = f"{self.root}/{self.made}"
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def drop(self) -> None:
+        """Only when nothing reads the tables any more."""
+        jvm = self.spark._jvm
+        path = jvm.org.apache.hadoop.fs.Path(self.root)
+        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def filter_bits(rows: int) -> int:
     """Eight bits for each row, as a power of two within the bounds. A full filter costs a shuffle of more rows, never a wrong result."""
     bits = MIN_BITS
@@ -66,6 +86,13 @@ def probe(df: DataFrame, filter_: DataFrame, keys: list[Column], bits: int, into
     return out.withColumn(into, F.coalesce(found, F.lit(False))).drop("_slots", "_bucket0", "_bits0", "_bucket1", "_bits1")
 
 
+def perhaps(df: DataFrame, key: str, keys: DataFrame) -> DataFrame:
+    """The rows of df whose key may be in keys (one column, pinned): all that are, and few others. Nothing is shuffled but keys."""
+    bits = filter_bits(keys.count())
+    marks = bloom(keys.select(F.explode(bloom_slots([F.col(keys.columns[0])], bits)).alias("slot")))
+    return probe(df, marks, [F.col(f"`{key}`")], bits, "_maybe").where("_maybe").drop("_maybe")
+
+
 def without(df: DataFrame, key: str, gone: DataFrame, bits: int) -> DataFrame:
     """The rows of df whose key is not in gone (one column, the key). Only rows that a Bloom filter of gone cannot clear are shuffled.
 

@@ -11,6 +11,7 @@ from siteshard.llm.chat_format import collapse_and_render
 from siteshard.llm.common import table
 from siteshard.llm.exact_dedup import exact_groups
 from siteshard.llm.line_dedup import dedup_lines
+from siteshard.llm.near_dedup import near_classes
 from siteshard.llm.packing import pack_documents
 from siteshard.llm.quality import classify
 from siteshard.llm.token_counts import count_tokens
@@ -91,6 +92,10 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
 
+def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_classes(table(spark, sf_dir, "documents"))
+
+
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "pages"))
 
@@ -102,6 +107,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_line_dedup": op4_line_dedup,
     "op5_chat_format": op5_chat_format,
     "op6_best_fit_packing": op6_best_fit_packing,
+    "op7_minhash_near_dedup": op7_minhash_near_dedup,
     "op9_url_filter": op9_url_filter,
 }
 
