@@ -14,6 +14,7 @@ from siteshard.llm.line_dedup import dedup_lines
 from siteshard.llm.near_dedup import near_classes
 from siteshard.llm.packing import pack_documents
 from siteshard.llm.quality import classify
+from siteshard.llm.repeated_bytes import remove_repeated
 from siteshard.llm.token_counts import count_tokens
 from siteshard.llm.url_filter import judge
 
@@ -100,6 +101,10 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "pages"))
 
 
+def op10_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeated(table(spark, sf_dir, "documents")).drop("kept")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_exact_dedup": op1_exact_dedup,
     "op2_quality_classifier": op2_quality_classifier,
@@ -109,6 +114,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_best_fit_packing": op6_best_fit_packing,
     "op7_minhash_near_dedup": op7_minhash_near_dedup,
     "op9_url_filter": op9_url_filter,
+    "op10_suffix_array_dedup": op10_suffix_array_dedup,
 }
 
 ORACLE_SQL: dict[str, str] = {
