@@ -6,20 +6,47 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-from siteshard.llm.common import checkpoint_root
+from siteshard.llm.common import checkpoint_root, table
+from siteshard.llm.decontaminate import decontaminate
 from siteshard.llm.exact_dedup import exact_dedup
+from siteshard.llm.near_dedup import near_dedup
+from siteshard.llm.packing import pack_documents
+from siteshard.llm.quality import good_documents
+from siteshard.llm.registry import tokenizer_file
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier, learned from the labels of those given, rejects go."""
+    return good_documents(docs, table(spark, sf_dir, "labels"))
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts the one of largest doc_id stays."""
     return exact_dedup(docs)
 
 
-STAGES = [("exact dedup", exact)]
+def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each class of near-duplicates the one of smallest doc_id stays."""
+    return near_dedup(docs)
+
+
+def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with a benchmark item, whole or in other words, go."""
+    return decontaminate(docs, table(spark, sf_dir, "benchmark"))
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row per piece of a document, with its place in a sequence."""
+    return pack_documents(docs, tokenizer_file("word_bpe_49k.json"))
+
+
+STAGES = [("quality classifier", quality), ("exact dedup", exact), ("MinHash near-dedup", near), ("benchmark decontamination", benchmark), ("best-fit packing", packing)]
+#: SQL cannot express the classifier, the sketches, the retrieval or the packing; tests/llm hold run() against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = table(spark, sf_dir, "documents")
     root = f"{checkpoint_root(spark)}/corpus-{uuid.uuid4().hex}"
     for at, (_, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{root}/{at}")

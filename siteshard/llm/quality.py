@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import worker_cache
+from siteshard.llm.common import filter_bits, pin, without, worker_cache
 
 #: The fit reads at most SAMPLE labelled documents (those of smallest hash) of at most SAMPLE_CHARS characters.
 SAMPLE, SAMPLE_CHARS = 4_000, 20_000
@@ -145,3 +145,9 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
 def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.3) -> DataFrame:
     own = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
     return score(own, fit(own, labels), threshold)
+
+
+def good_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.3) -> DataFrame:
+    """docs without those that score under the threshold; a row without id stays."""
+    gone = pin(classify(docs, labels, id_col, text_col, threshold).where("predicted = 0 and doc_id is not null").select("doc_id"))
+    return without(docs, id_col, gone, filter_bits(gone.count()))

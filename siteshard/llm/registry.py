@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from siteshard.llm.chat_format import collapse_and_render
 from siteshard.llm.common import table
+from siteshard.llm.decontaminate import contaminated
 from siteshard.llm.exact_dedup import exact_groups
 from siteshard.llm.line_dedup import dedup_lines
 from siteshard.llm.near_dedup import near_classes
@@ -97,6 +98,10 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_classes(table(spark, sf_dir, "documents"))
 
 
+def op8_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(table(spark, sf_dir, "pages"))
 
@@ -113,6 +118,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_chat_format": op5_chat_format,
     "op6_best_fit_packing": op6_best_fit_packing,
     "op7_minhash_near_dedup": op7_minhash_near_dedup,
+    "op8_benchmark_decontamination": op8_benchmark_decontamination,
     "op9_url_filter": op9_url_filter,
     "op10_suffix_array_dedup": op10_suffix_array_dedup,
 }
