@@ -6,6 +6,7 @@ corpus. Documents then take planned slots by their rank within their length.
 
 from __future__ import annotations
 
+import unicodedata
 import zlib
 from collections.abc import Iterator
 
@@ -18,40 +19,96 @@ from siteshard.llm.common import pin, worker_cache
 
 CAPACITY = 2048
 #: Parts in which the pieces of one length are ranked, so that a common length is not ranked by one task.
-SALTS = 256
-#: Words whose ids a worker remembers before it starts afresh.
+SALTS = 64
+#: Words whose ids a worker remembers, in a new and an old memory each.
 REMEMBERED = 400_000
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
+#: How the tokenizer file splits what white space separates (its own pattern).
+_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_SPECIAL = ("<|startoftext|>", "<|endoftext|>")
+
+
 def encoder(tokenizer_path: str):
-    """A function from texts to ids as little-endian 32-bit bytes, remembering ids by blank-separated word.
+    """A function from texts to ids as little-endian 32-bit bytes, for the word-end BPE file.
 
-    The tokenizer drops white space and never joins what it separates, so the words of a text can be encoded one by one.
+    The tokenizer drops white space and never joins what it or the split pattern separates, so ids are remembered by
+    blank-separated chunk and by part of a chunk; only parts not seen before are encoded, many in one call. Texts that
+    spell out a special token are encoded whole.
     """
     kept = worker_cache(tokenizer_path)
     if "tokenizer" not in kept:
+        import regex
         from tokenizers import Tokenizer
 
-        kept["tokenizer"], kept["ids"] = Tokenizer.from_file(tokenizer_path), {}
-        kept["tokenizer"].no_padding()
-        kept["tokenizer"].no_truncation()
-    tokenizer, ids = kept["tokenizer"], kept["ids"]
-    encode = getattr(tokenizer, "encode_batch_fast", tokenizer.encode_batch)
+        own = Tokenizer.from_file(tokenizer_path)
+        own.no_padding()
+        own.no_truncation()
+        ends = np.zeros(own.get_vocab_size() + 1, bool)
+        for token, at in own.get_vocab().items():
+            ends[at] = token.endswith("</w>")
+        kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "parts": {}, "old chunks": {}, "old parts": {}}
+    tokenizer, ends, split = kept["tokenizer"], kept["ends"], kept["split"]
+
+    def whole(text: str) -> bytes:
+        return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def learn(words: list[str]) -> dict[str, bytes]:
+        """The chunks known, words among them. Full memories become the old ones, from which what is met again is taken over."""
+        for name in ("chunks", "parts"):
+            if len(kept[name]) > REMEMBERED:
+                kept[name], kept[f"old {name}"] = {}, kept[name]
+        chunks, old, parts, old_parts = kept["chunks"], kept["old chunks"], kept["parts"], kept["old parts"]
+        of: dict[str, list[str]] = {}
+        new: set[str] = set()
+        for w in words:
+            if w in chunks or w in of:
+                continue
+            if (got := old.get(w)) is not None:
+                chunks[w] = got
+                continue
+            form = w.lower() if w.isascii() else unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
+            of[w] = found = [form] if form.isalpha() else split(form)
+            for part in found:
+                if part not in parts:
+                    if (got := old_parts.get(part)) is not None:
+                        parts[part] = got
+                    else:
+                        new.add(part)
+        if new:
+            order = sorted(new)
+            ids = np.array(tokenizer.encode(" ".join(order), add_special_tokens=False).ids, "<u4")
+            stops = (np.flatnonzero(ends[ids]) + 1).tolist()
+            if len(stops) == len(order):
+                data, first = ids.tobytes(), 0
+                for part, last in zip(order, stops):
+                    parts[part] = data[4 * first : 4 * last]
+                    first = last
+            else:
+                for part in order:
+                    parts[part] = whole(part)
+        for w, found in of.items():
+            chunks[w] = parts[found[0]] if len(found) == 1 else b"".join([parts[p] for p in found])
+        return chunks
 
     def encode_all(texts: list[str]) -> Iterator[bytes]:
         for text in texts:
+            if "<|" in text and any(s in text for s in _SPECIAL):
+                yield whole(text)
+                continue
             words = text.replace("\n", " ").split(" ")
-            try:
-                yield b"".join([ids[w] for w in words])
-            except KeyError:
-                if len(ids) > REMEMBERED:
-                    ids.clear()
-                new = list({w for w in words if w not in ids})
-                for w, found in zip(new, encode(new, add_special_tokens=False)):
-                    ids[w] = np.array(found.ids, "<u4").tobytes()
-                yield b"".join([ids[w] for w in words])
+            out = []
+            for at in range(0, len(words), REMEMBERED):
+                own = words[at : at + REMEMBERED]
+                chunks = kept["chunks"]
+                try:
+                    out.append(b"".join([chunks[w] for w in own]))
+                except KeyError:
+                    chunks = learn(own)
+                    out.append(b"".join([chunks[w] for w in own]))
+            yield b"".join(out)
 
     return encode_all
 
