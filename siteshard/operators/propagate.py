@@ -1,0 +1,52 @@
+"""Extraction from the log and application at recipients."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from siteshard.plans.ownership import owner_of
+from siteshard.plans.shipping import recipients_of
+from siteshard.rules import RuleSet
+from siteshard.schemes import Database
+
+
+def extract_disjunction(db: Database, rules: RuleSet, log: DataFrame, after: int, elide_owner: bool = False) -> DataFrame:
+    """Plain form: every log row passes an OR of the rules' subqueries, and the ownership test unless elided."""
+    spark = db.spark
+    log = log.where(F.col("seq") >= after)
+    if not elide_owner:
+        owned = owner_of(db, rules, "customer").select(F.col("c_custkey").alias("_c"), F.col("owner").alias("_o"))
+        log = log.join(owned, (F.col("custkey") == F.col("_c")) & (F.col("owner") == F.col("_o")), "left_semi")
+    for name, df in (("x_log", log), ("x_sites", db["site_dir"]), ("x_listed", db["table_ship"]), ("x_lookup", db["customer_ship"])):
+        df.createOrReplaceTempView(name)
+    return spark.sql("""
+        select l.*, s.site as recipient from x_log l cross join x_sites s where s.site <> l.owner and (
+          exists (select 1 from x_listed t where t.tab = 'customer' and t.sender = l.owner and t.recipient = s.site)
+          or exists (select 1 from x_lookup x where x.custkey = l.custkey and x.sender = l.owner and x.recipient = s.site))""")
+
+
+def extract_union(db: Database, log: DataFrame, after: int) -> DataFrame:
+    """Rewritten form: one pruning join per rule on the log alone, united; a row once per recipient."""
+    log = log.where(F.col("seq") >= after)
+    listed = db["table_ship"].where("tab = 'customer'").select(F.col("sender").alias("_s"), "recipient")
+    lookup = db["customer_ship"].select(F.col("custkey").alias("_c"), F.col("sender").alias("_s"), "recipient")
+    by_list = log.join(listed, F.col("owner") == F.col("_s")).drop("_s")
+    by_lookup = log.join(lookup, (F.col("custkey") == F.col("_c")) & (F.col("owner") == F.col("_s"))).drop("_c", "_s")
+    return by_list.unionByName(by_lookup).dropDuplicates(["seq", "recipient"])
+
+
+def replicas(db: Database, rules: RuleSet, state: DataFrame) -> DataFrame:
+    """Whole export fragments of customer by the state given: (recipient, sender, custkey, cents)."""
+    sent = recipients_of(db, rules, "customer").select("recipient", F.col("owner").alias("sender"), F.col("c_custkey").alias("custkey"))
+    return sent.join(state.select("custkey", "cents"), "custkey")
+
+
+def apply(replica: DataFrame, batch: DataFrame) -> DataFrame:
+    """Net effect of a batch (recipient, custkey, op, cents, seq) on replicas (recipient, sender, custkey, cents); batch rows carry the sender as owner.
+
+    Delivering a batch twice changes nothing: the last image of a key decides.
+    """
+    net = batch.groupBy("recipient", "custkey").agg(F.max_by(F.struct("op", "cents", F.col("owner").alias("sender")), "seq").alias("x"))
+    kept = replica.join(net, ["recipient", "custkey"], "left_anti").select("recipient", "sender", "custkey", "cents")
+    return kept.unionByName(net.where("x.op = 'i'").select("recipient", "x.sender", "custkey", "x.cents"))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from siteshard.plans.ownership import owner_of
-from siteshard.plans.shipping import local_rows, recipients_of
+from siteshard.plans.shipping import local_rows, own_columns, recipients_of
 from siteshard.rules import OwnPath, RuleSet
 from siteshard.schemes import Database
 
@@ -30,10 +30,21 @@ def differing(left: DataFrame, right: DataFrame, by: list[str], key: list[str])
     return sides.groupBy(*by).agg(F.sum("l").alias("n_left"), F.sum("r").alias("n_right"), F.sum(F.abs(F.col("l") - F.col("r"))).alias("n_diff"))
 
 
-def _at_sites(db: Database, rules: RuleSet, owned_only: bool, with_dictionaries: bool) -> dict[str, Database]:
+def _needed(rules: RuleSet, tabs: list[str]) -> list[str]:
+    """tabs and all that decides them."""
+    out, open_ = [], list(tabs)
+    while open_:
+        tab = open_.pop()
+        if tab not in out:
+            out.append(tab)
+            open_ += [o for o, _, _ in rules.reads(tab) if o in rules.own]
+    return out
+
+
+def _at_sites(db: Database, rules: RuleSet, tabs: list[str], owned_only: bool, with_dictionaries: bool) -> dict[str, Database]:
     """The database of each site: what it owns, and what it imports or only the dictionaries."""
     out = {}
-    places = {t: local_rows(db, rules, t) for t in rules.own}
+    places = {t: local_rows(db, rules, t) for t in _needed(rules, tabs)}
     read = set(rules.dictionaries())
     for site in [*rules.sites, *([rules.hub] if rules.hub else [])]:
         tables = {}
@@ -41,7 +52,7 @@ def _at_sites(db: Database, rules: RuleSet, owned_only: bool, with_dictionaries:
             here = df.where(F.col("site") == site)
             if owned_only and not (with_dictionaries and tab in read):
                 here = here.where(F.col("owner") == site)
-            tables[tab] = here.select(*db[tab].columns)
+            tables[tab] = here.select(*own_columns(db[tab]))
         out[site] = Database(db.spark, db.sf_dir, tables)
     return out
 
@@ -49,7 +60,7 @@ def _at_sites(db: Database, rules: RuleSet, owned_only: bool, with_dictionaries:
 def locality(db: Database, rules: RuleSet, tabs: list[str], owned_only: bool = False, with_dictionaries: bool = True, ship: bool = False) -> DataFrame:
     """Fragments by the central database against those each site finds in its own: (tab, site[, recipient], n_left, n_right, n_diff)."""
     out = None
-    sites = _at_sites(db, rules, owned_only, with_dictionaries)
+    sites = _at_sites(db, rules, tabs, owned_only, with_dictionaries)
     by = ["site", "recipient"] if ship else ["site"]
     for tab in tabs:
         key = list(rules.keys[tab])

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from siteshard.plans.ownership import owner_of
@@ -54,16 +54,27 @@ def ship_fragment(db: Database, rules: RuleSet, tab: str, sender: str, recipient
     return recipients_of(db, rules, tab).where((F.col("owner") == sender) & (F.col("recipient") == recipient)).select(*db[tab].columns)
 
 
+def _clash(df: DataFrame) -> dict[str, str]:
+    """Columns of a table that are named like those the plans add."""
+    return {c: f"_own_{c}" for c in ("owner", "recipient", "site") if c in df.columns}
+
+
+def own_columns(df: DataFrame) -> list[Column]:
+    """The columns of a table as local_rows(df) has them, under their own names."""
+    clash = _clash(df)
+    return [F.col(clash.get(c, c)).alias(c) for c in df.columns]
+
+
 def local_rows(db: Database, rules: RuleSet, tab: str) -> DataFrame:
     """Composition of all local databases: the rows of each site, its own and its imports: columns, owner, site."""
-    owned = owner_of(db, rules, tab)
+    owned = owner_of(db, rules, tab, db[tab].withColumnsRenamed(_clash(db[tab])))
     mine = owned.where(F.col("owner").isNotNull()).withColumn("site", F.col("owner"))
-    return mine.unionByName(recipients_of(db, rules, tab, owned).withColumnRenamed("recipient", "site"))
+    return mine.unionByName(recipients_of(db, rules, tab, owned).withColumnRenamed("recipient", "site")) if rules.ship.get(tab) else mine
 
 
 def local_database(db: Database, rules: RuleSet, site: str) -> Database:
     """What one site holds; its tables have the columns of the central ones."""
-    return Database(db.spark, db.sf_dir, {t: local_rows(db, rules, t).where(F.col("site") == site).select(*db[t].columns) for t in rules.own})
+    return Database(db.spark, db.sf_dir, {t: local_rows(db, rules, t).where(F.col("site") == site).select(*own_columns(db[t])) for t in rules.own})
 
 
 def predicate_sql(rules: RuleSet, tab: str, rule: Ship) -> str:

@@ -1,6 +1,6 @@
 """All queries of the engine."""
 
-from siteshard.queries import own  # noqa: F401
+from siteshard.queries import flow, own  # noqa: F401
 from siteshard.queries.base import ORACLE_SQL, QUERIES
 
 __all__ = ["ORACLE_SQL", "QUERIES"]
