@@ -19,8 +19,8 @@ from siteshard.llm.common import Scratch, filter_bits, perhaps, pin, without, wo
 Keep = Callable[[DataFrame], DataFrame]
 
 WORDS, SIMILARITY = 5, 0.8
-#: Sketches per document, shingles per sketch: two texts of similarity 0.8 share none of them with a chance of 0.832 ** 64, 8 in a million.
-SKETCHES, TAKEN = 64, 8
+#: Sketches per document, shingles per sketch: two texts of similarity 0.8 share none of them with a chance of 0.893 ** 100, 12 in a million.
+SKETCHES, TAKEN = 100, 10
 REMEMBERED, LONG_WORD = 300_000, 64
 _MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _SEEDS = (np.arange(1, SKETCHES + 1, dtype=np.uint64) * np.uint64(0xE7037ED1A0B428DB))[:, None]
@@ -177,7 +177,7 @@ def aligned(a: np.ndarray, b: np.ndarray) -> float:
 
 def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
     """The pairs (p, q) of SIMILARITY or more, p < q. texts: (_id, text)."""
-    wanted = keep(pairs.select(F.explode(F.array("p", "q")).alias("_id")).distinct())
+    wanted = keep(pairs.select(F.col("p").alias("_id")).distinct().unionByName(pairs.select(F.col("q").alias("_id")).distinct()))
     texts = perhaps(texts, "_id", wanted)
     held = pairs.join(texts.select(F.col("_id").alias("p"), F.col("text").alias("left")), "p").join(texts.select(F.col("_id").alias("q"), F.col("text").alias("right")), "q").select("p", "q", "left", "right")
 
@@ -196,8 +196,8 @@ def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
 
 #: Members of a bucket, beside its leading open one, that each open member of it is compared with in the second round.
 PARTNERS = 3
-#: Members of a bucket that are compared with all its others in each round after that, and then leave it.
-LEADERS = 16
+#: Members of a bucket that are compared with all its others in the round after that, and then leave it; four times as many in each further round.
+LEADERS, GROWTH = 16, 4
 
 
 def _union(parts: list[DataFrame]) -> DataFrame:
@@ -251,9 +251,9 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
         if (near := _verified(beside, held, keep)) is not None:
             found.append(near)
         open_ = keep(still_open(members))
-    tested = None
+    tested, many = None, LEADERS
     while not open_.isEmpty():
-        leads = keep(open_.groupBy("key", F.pmod(F.xxhash64("rep"), F.lit(LEADERS)).alias("s")).agg(F.min("rep").alias("p")).select("key", "p"))
+        leads = keep(open_.groupBy("key", F.pmod(F.xxhash64("rep"), F.lit(many)).alias("s")).agg(F.min("rep").alias("p")).select("key", "p"))
         beside = keep(open_.join(leads, "key").where("rep <> p").select("key", "p", "rep"))
         pairs = beside.select(F.least("p", "rep").alias("p"), F.greatest("p", "rep").alias("q")).distinct()
         pairs = keep(pairs if tested is None else pairs.join(tested, ["p", "q"], "left_anti"))
@@ -264,7 +264,7 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
             tested = pairs if tested is None else keep(tested.unionByName(pairs))
             both = _union([near, near.select(F.col("q").alias("p"), F.col("p").alias("q"))]).withColumnRenamed("q", "rep")
             done = done.unionByName(beside.join(both, ["p", "rep"], "left_semi").select("key", "rep"))
-        open_ = keep(open_.select("key", "rep").join(done, ["key", "rep"], "left_anti"))
+        open_, many = keep(open_.select("key", "rep").join(done, ["key", "rep"], "left_anti")), many * GROWTH
     return keep(_union(found).distinct()) if found else reps.select(F.col("rep").alias("p"), F.col("rep").alias("q")).where("false")
 
 
