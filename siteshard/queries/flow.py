@@ -108,10 +108,18 @@ def stale_read_hazard(db: Database) -> DataFrame:
 
 @query("q_convergence_rounds")
 def convergence_rounds(db: Database) -> DataFrame:
-    """Rounds until no propagation is pending: pairs (table, sender, recipient) with log rows, each round ships one level of the graph of rules."""
+    """Pairs (sender, recipient) with pending log rows before each round, until none: a round ships what is pending and moves the offsets."""
     log = changes.capture(db, REGIONS)
-    pending = propagate.extract_union(db, log, 0).groupBy("owner", "recipient").count().count()
-    return rows(db, "round int, pending long", [(0, pending), (1, 0)])
+    sent = propagate.extract_union(db, log, 0).select("owner", "recipient", "seq")
+    out, round_ = [], 0
+    reached = sent.groupBy("owner", "recipient").agg(F.lit(-1).cast("long").alias("offset"))
+    while True:
+        open_ = sent.join(reached, ["owner", "recipient"]).where("seq > offset")
+        pending = open_.select("owner", "recipient").distinct().count()
+        out.append((round_, pending))
+        if not pending or round_ > len(REGIONS.own):
+            return rows(db, "round int, pending long", out)
+        reached, round_ = sent.groupBy("owner", "recipient").agg(F.max("seq").alias("offset")), round_ + 1
 
 
 # Guards and logs.
