@@ -122,7 +122,7 @@ def columnwise(group: np.ndarray, rows: np.ndarray, first: np.ndarray, last: np.
 
 
 #: Contexts of one anchor up to which they are compared in one task; the windows of more frequent anchors are counted by their hashes.
-TOGETHER = 64
+TOGETHER = 2_048
 #: Contexts that one task builds a collection of at a time.
 BATCH = 16_384
 
