@@ -44,7 +44,7 @@ def tag(rules: RuleSet, tab: str, changes: DataFrame, before: Database, after: D
     """
     if optimised_guard(rules, tab) == "reject":
         return changes.withColumn("foreign", F.lit(True))
-    parts = [owner_of(db, rules, tab, changes.where(F.col("_op") == op)) for op, db in (("d", before), ("i", after))]
+    parts = [owner_of(db, rules, tab, changes.where(F.col("_op") == op), few=True) for op, db in (("d", before), ("i", after))]
     return parts[0].unionByName(parts[1]).withColumn("foreign", ~F.col("owner").eqNullSafe(F.col("submitted_at")))
 
 
@@ -93,7 +93,7 @@ def cascade(rules: RuleSet, tab: str, touched: DataFrame, before: Database, afte
     rule gives after are deletes, stamped; the reverse are inserts. A recipient kept by another rule gets nothing.
     """
     key = list(rules.keys[tab])
-    sides = [recipients_of(db, rules, tab, owner_of(db, rules, tab, touched)).select(*key, "recipient") for db in (before, after)]
+    sides = [recipients_of(db, rules, tab, owner_of(db, rules, tab, touched, few=True)).select(*key, "recipient") for db in (before, after)]
     gone = sides[0].join(sides[1], [*key, "recipient"], "left_anti").withColumn("op", F.lit("d"))
     come = sides[1].join(sides[0], [*key, "recipient"], "left_anti").withColumn("op", F.lit("i"))
     return gone.unionByName(come)

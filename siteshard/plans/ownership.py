@@ -19,26 +19,33 @@ def table_owner(db: Database, tab: str) -> str | None:
     return rows[0]["owner"] if len(rows) == 1 else None
 
 
-def key_owner(db: Database, hops: tuple[Hop, ...], column: str) -> DataFrame:
+def key_owner(db: Database, hops: tuple[Hop, ...], column: str, wanted: DataFrame | None = None) -> DataFrame:
     """(_k0.., owner) for the table of the first hop. One row per key; two different owners of a key give null.
 
     The end of the path is joined first, so that each join has a side of one row per key and no join order can multiply rows.
+    wanted (_w0..): the keys of few rows; each table of the path is then cut to what they reach before anything is joined.
     """
     hop, rest = hops[0], hops[1:]
     table = db[hop.table]
+    if wanted is not None:
+        table = table.join(wanted, [F.col(b) == F.col(f"_w{i}") for i, (_, b) in enumerate(hop.pairs)], "left_semi")
     keys = [F.col(b).alias(f"_k{i}") for i, (_, b) in enumerate(hop.pairs)]
     names = [f"_k{i}" for i in range(len(hop.pairs))]
     if not rest:
         ends = table.select(*keys, F.col(column).alias("owner"))
         return ends.groupBy(*names).agg(F.when(F.min("owner") == F.max("owner"), F.min("owner")).alias("owner"))
-    further = key_owner(db, rest, column)
+    further = key_owner(db, rest, column, None if wanted is None else _wanted(table, rest[0]))
     left = [F.col(a).alias(f"_f{i}") for i, (a, _) in enumerate(rest[0].pairs)]
     joined = table.select(*keys, *left).join(further.select(*[F.col(f"_k{i}").alias(f"_n{i}") for i in range(len(rest[0].pairs))], "owner"), [F.col(f"_f{i}") == F.col(f"_n{i}") for i in range(len(rest[0].pairs))], "left")
     return joined.select(*names, "owner")
 
 
-def owner_of(db: Database, rules: RuleSet, tab: str, rows: DataFrame | None = None) -> DataFrame:
-    """rows (default: the table) with a column owner, null for nobody."""
+def _wanted(rows: DataFrame, hop: Hop) -> DataFrame:
+    return rows.select(*[F.col(a).alias(f"_w{i}") for i, (a, _) in enumerate(hop.pairs)]).distinct()
+
+
+def owner_of(db: Database, rules: RuleSet, tab: str, rows: DataFrame | None = None, few: bool = False) -> DataFrame:
+    """rows (default: the table) with a column owner, null for nobody. few: rows are few against the tables of the path."""
     rows = db[tab] if rows is None else rows
     own = rules.own[tab]
     if isinstance(own, OwnEntire):
@@ -47,7 +54,7 @@ def owner_of(db: Database, rules: RuleSet, tab: str, rows: DataFrame | None = No
         return rows if own.column == "owner" else rows.withColumn("owner", F.col(own.column))
     if isinstance(own, OwnSql):
         return rows.withColumn("owner", F.expr(own.text))
-    found = key_owner(db, own.hops, own.column)
+    found = key_owner(db, own.hops, own.column, _wanted(rows, own.hops[0]) if few else None)
     if "owner" in rows.columns:
         rows = rows.drop("owner")
     return rows.join(found, [F.col(a) == F.col(f"_k{i}") for i, (a, _) in enumerate(own.hops[0].pairs)], "left").select(*rows.columns, "owner")
