@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-import shutil
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -190,8 +190,6 @@ def src_roundtrip(db: Database) -> DataFrame:
 def _folder(db: Database) -> str:
     shared = db.spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if shared:
-        import uuid
-
         return f"{shared}/surface-{uuid.uuid4().hex}"
     return tempfile.mkdtemp(prefix="siteshard-surface-")
 
@@ -199,7 +197,8 @@ def _folder(db: Database) -> str:
 def _finish(db: Database, result: DataFrame, root: str) -> DataFrame:
     """A handful of rows, fixed before the folder goes."""
     out = db.spark.createDataFrame(result.collect(), result.schema)
-    shutil.rmtree(root.removeprefix("file://"), ignore_errors=True)
+    path = db.spark._jvm.org.apache.hadoop.fs.Path(root)
+    path.getFileSystem(db.spark._jsc.hadoopConfiguration()).delete(path, True)
     return out
 
 

@@ -25,8 +25,15 @@ class SiteTable(DataSource):
 
 
 class _File(InputPartition):
-    def __init__(self, path: str, owner: str) -> None:
-        self.path, self.owner = path, owner
+    def __init__(self, root: str, path: str, owner: str) -> None:
+        self.root, self.path, self.owner = root, path, owner
+
+
+def _open(root: str):
+    """File system and path of a manifest entry, local or remote."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(root) if ":" in root else (fs.LocalFileSystem(), root)
 
 
 class _Reader(DataSourceReader):
@@ -40,15 +47,15 @@ class _Reader(DataSourceReader):
 
         out = []
         for path in self.paths:
-            files, base = fs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (fs.LocalFileSystem(), path)
+            files, base = _open(path)
             for info in files.get_file_info(fs.FileSelector(base, recursive=True)):
                 name = info.path
                 if not name.endswith(".parquet"):
                     continue
                 owner = urllib.parse.unquote(name.split("/owner=")[1].split("/")[0]) if "/owner=" in name else ""
                 if self.view == "all" or (owner == self.site) == (self.view == "mine"):
-                    out.append(_File(name, owner))
-        return out or [_File("", "")]
+                    out.append(_File(path, name, owner))
+        return out or [_File("", "", "")]
 
     def read(self, partition: _File) -> Iterator:
         import pyarrow as pa
@@ -57,7 +64,7 @@ class _Reader(DataSourceReader):
         if not partition.path:
             return
         names = [f.name for f in self.schema.fields]
-        with open(partition.path, "rb") as f:
+        with _open(partition.root)[0].open_input_file(partition.path) as f:
             for batch in pq.ParquetFile(f).iter_batches(columns=[n for n in names if n != "owner"]):
                 arrays = [pa.array([partition.owner] * batch.num_rows) if n == "owner" else batch.column(n) for n in names]
                 yield pa.RecordBatch.from_arrays(arrays, names=names)
