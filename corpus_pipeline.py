@@ -2,11 +2,9 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
-from siteshard.llm.common import checkpoint_root, table
+from siteshard.llm.common import Scratch, table
 from siteshard.llm.decontaminate import decontaminate
 from siteshard.llm.exact_dedup import exact_dedup
 from siteshard.llm.near_dedup import near_dedup
@@ -46,9 +44,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last stage's rows; what the stages before it wrote is dropped when the next has read it."""
     docs = table(spark, sf_dir, "documents")
-    root = f"{checkpoint_root(spark)}/corpus-{uuid.uuid4().hex}"
-    for at, (_, stage) in enumerate(STAGES):
-        stage(spark, docs, sf_dir).write.parquet(f"{root}/{at}")
-        docs = spark.read.parquet(f"{root}/{at}")
+    before = None
+    for _, stage in STAGES:
+        scratch = Scratch(spark)
+        docs = scratch.keep(stage(spark, docs, sf_dir))
+        if before is not None:
+            before.drop()
+        before = scratch
     return docs

@@ -292,8 +292,14 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     doc_id are one document. A row without doc_id is a class of its own, class_id null. An empty table gives none.
     """
     scratch = Scratch(docs.sparkSession)
-    keep = scratch.keep
     own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
+    try:
+        return _classes(own, scratch.keep)
+    finally:
+        scratch.drop()
+
+
+def _classes(own: DataFrame, keep: Keep) -> DataFrame:
     marks = keep(signatures(own))
     named = marks.where("doc_id is not null")
     same = ["same_a", "same_b"]
@@ -305,9 +311,7 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     ready = keep(classed.join(sizes, "class_id").select(*same, "class_id", "class_size"))
     out = named.join(ready, same).select("doc_id", "class_id", "class_size", (F.col("doc_id") == F.col("class_id")).alias("kept"))
     unnamed = marks.where("doc_id is null").select("doc_id", F.lit(None).cast("long").alias("class_id"), F.lit(1).cast("long").alias("class_size"), F.lit(True).alias("kept"))
-    result = pin(out.unionByName(unnamed))
-    scratch.drop()
-    return result
+    return pin(out.unionByName(unnamed))
 
 
 def near_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

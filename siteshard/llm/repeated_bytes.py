@@ -263,8 +263,10 @@ def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch = Scratch(docs.sparkSession)
     body = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
     own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(body).alias("t"), body.cast("binary").alias("body"))
-    ranges = pin(covered(own.select("d", "t", "body"), scratch.keep).groupBy("d", "t").agg(F.collect_set(F.struct("low", "high")).alias("ranges")))
-    scratch.drop()
+    try:
+        ranges = pin(covered(own.select("d", "t", "body"), scratch.keep).groupBy("d", "t").agg(F.collect_set(F.struct("low", "high")).alias("ranges")))
+    finally:
+        scratch.drop()
     bits = filter_bits(ranges.count())
     probed = probe(own, bloom(ranges.select(F.explode(bloom_slots([F.col("d")], bits)).alias("slot"))), [F.col("d")], bits, "_maybe")
     none = F.lit(None).cast("array<struct<low:bigint,high:bigint>>")
