@@ -168,7 +168,7 @@ def guard_metrics(db: Database) -> DataFrame:
 
 
 query("q_log_capture", "SELECT op, CAST(count(*) AS BIGINT) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM clog GROUP BY 1")(lambda db: changes.capture(db, REGIONS).groupBy("op").agg(count(), F.sum("cents").alias("cents")))
-query("q_update_as_pair", "SELECT seq, op, custkey, cents FROM clog WHERE seq < 200")(lambda db: changes.capture(db, REGIONS).where("seq < 200").select("seq", "op", "custkey", "cents"))
+query("q_update_as_pair", "SELECT seq, op, custkey, cents FROM clog")(lambda db: changes.capture(db, REGIONS).select("seq", "op", "custkey", "cents"))
 query("q_log_coalesced", "SELECT custkey, arg_max(cents, seq) AS cents FROM clog GROUP BY 1")(lambda db: changes.coalesce_log(changes.capture(db, REGIONS)).select("custkey", "cents"))
 
 
