@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 
 #: Bits of one hash function's part of a Bloom filter: at least, at most (2 parts of 2**27 bits are 32 MB, which bounds the broadcast).
 MIN_BITS, MAX_BITS = 1 << 17, 1 << 27
+#: Rows of texts in an Arrow batch.
+BATCH_ROWS = 1_000
 #: Bits in one bitmap of Spark's bitmap functions.
 BITMAP_BITS = 32_768
 
@@ -108,6 +110,26 @@ def without(df: DataFrame, key: str, gone: DataFrame, bits: int) -> DataFrame:
 
 
 def worker_cache(name: str) -> dict:
-    """A dict that lives as long as the Python worker, across its tasks."""
+    """A dict that lives as long as the Python worker, across the tasks of one operator; the next operator's takes its place."""
     holder = sys.modules.setdefault("_siteshard_worker_cache", types.ModuleType("_siteshard_worker_cache"))
-    return holder.__dict__.setdefault(name, {})
+    kept = holder.__dict__.setdefault("caches", {})
+    if name not in kept:
+        for old in kept.values():
+            old.clear()
+        kept.clear()
+        kept[name] = {}
+    return kept[name]
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """df, read by Python a thousand rows at a time: texts are long, and an executor holds each batch in the JVM and in Python."""
+    conf = df.sparkSession.conf
+    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > BATCH_ROWS:
+        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+    return df
+
+
+def values(column, size: int = 128):
+    """The values of an Arrow column, a few at a time: a batch of long texts is never held twice."""
+    for at in range(0, len(column), size):
+        yield from column.slice(at, size).to_pylist()

@@ -14,14 +14,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import Scratch, filter_bits, perhaps, pin, without, worker_cache
+from siteshard.llm.common import Scratch, filter_bits, perhaps, pin, small_batches, values, without, worker_cache
 
 Keep = Callable[[DataFrame], DataFrame]
 
 WORDS, SIMILARITY = 5, 0.8
 #: Sketches per document, shingles per sketch: two texts of similarity 0.8 share none of them with a chance of 0.893 ** 100, 12 in a million.
 SKETCHES, TAKEN = 100, 10
-REMEMBERED, LONG_WORD = 300_000, 64
+REMEMBERED, LONG_WORD = 200_000, 64
 _MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _SEEDS = (np.arange(1, SKETCHES + 1, dtype=np.uint64) * np.uint64(0xE7037ED1A0B428DB))[:, None]
 
@@ -97,7 +97,7 @@ def labelled(found: np.ndarray) -> np.ndarray:
 def sketches(found: np.ndarray) -> np.ndarray:
     """SKETCHES numbers from labelled shingles: each from the TAKEN of smallest hash, in text order."""
     taken = min(TAKEN, len(found))
-    step = max(1, 4_000_000 // max(1, len(found)))  # bounds memory for very long texts
+    step = max(1, 400_000 // max(1, len(found)))  # bounds memory for very long texts
     parts = []
     for first in range(0, SKETCHES, step):
         hashed = mix(found[None, :] * np.uint64(0x9E3779B97F4A7C15) ^ _SEEDS[first : first + step])
@@ -121,7 +121,7 @@ def signatures(docs: DataFrame) -> DataFrame:
         known = worker_cache("near words")
         for batch in batches:
             same, n, keys = [], [], []
-            for text in batch.column("text").to_pylist():
+            for text in values(batch.column("text")):
                 words = word_hashes(text or "", known)
                 # Texts without words are the same only if they are equal.
                 digest = xxhash.xxh128_digest(words.tobytes() if len(words) else b"text " + (text or "").encode("utf-8", "replace"))
@@ -137,7 +137,7 @@ def signatures(docs: DataFrame) -> DataFrame:
                 names=["doc_id", "same_a", "same_b", "n", "keys"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
+    return small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
 
 
 def aligned(a: np.ndarray, b: np.ndarray) -> float:
@@ -185,7 +185,7 @@ def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
         known = worker_cache("near words")
         for batch in batches:
             near, last = [], (None, None)
-            for left, right in zip(batch.column("left").to_pylist(), batch.column("right").to_pylist()):
+            for left, right in zip(values(batch.column("left")), values(batch.column("right"))):
                 a = last[1] if left == last[0] else labelled(shingles(word_hashes(left, known)))
                 last = (left, a)
                 near.append(aligned(a, labelled(shingles(word_hashes(right, known)))) >= SIMILARITY)

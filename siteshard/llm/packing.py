@@ -8,14 +8,14 @@ from __future__ import annotations
 
 import unicodedata
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import pin, worker_cache
+from siteshard.llm.common import pin, small_batches, values, worker_cache
 
 CAPACITY = 2048
 #: Parts in which the pieces of one length are ranked, so that a common length is not ranked by one task.
@@ -93,7 +93,7 @@ def encoder(tokenizer_path: str):
             chunks[w] = parts[found[0]] if len(found) == 1 else b"".join([parts[p] for p in found])
         return chunks
 
-    def encode_all(texts: list[str]) -> Iterator[bytes]:
+    def encode_all(texts: Iterable[str]) -> Iterator[bytes]:
         for text in texts:
             if "<|" in text and any(s in text for s in _SPECIAL):
                 yield whole(text)
@@ -123,7 +123,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_i
         encode_all, end = encoder(tokenizer_path), np.array([end_id], "<u4").tobytes()
         for batch in batches:
             out: tuple[list, ...] = ([], [], [], [], [])
-            texts = [t or "" for t in batch.column("text").to_pylist()]
+            texts = (t or "" for t in values(batch.column("text")))
             for doc_id, data in zip(batch.column("doc_id").to_pylist(), encode_all(texts)):
                 data += end
                 for k, at in enumerate(range(0, len(data) // 4, capacity)):
@@ -133,7 +133,7 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_i
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PIECES)
+    return small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PIECES)
 
 
 def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[int, int, int, int]]:

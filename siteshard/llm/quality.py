@@ -16,10 +16,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import filter_bits, pin, without, worker_cache
+from siteshard.llm.common import filter_bits, pin, small_batches, values, without, worker_cache
 
 #: The fit reads at most SAMPLE labelled documents (those of smallest hash) of at most SAMPLE_CHARS characters.
-SAMPLE, SAMPLE_CHARS = 4_000, 20_000
+SAMPLE, SAMPLE_CHARS = 3_000, 20_000
 BUCKETS, WIDTH, EPOCHS, RATE, SEED = 1 << 16, 16, 6, 0.5, 11
 #: Two buckets beside the hashed ones: a word equal to the one before it (a word bigram of any word), and what every document has.
 AGAIN, ALWAYS = BUCKETS, BUCKETS + 1
@@ -41,20 +41,16 @@ def buckets(word: str) -> list[int]:
     return [zlib.crc32(("w" + word).encode("utf-8", "replace")) & (BUCKETS - 1), *[zlib.crc32(g.encode("utf-8", "replace")) & (BUCKETS - 1) for g in sorted(grams)]]
 
 
-def bag(text: str, known: dict[str, list[int]]) -> tuple[np.ndarray, np.ndarray]:
+def bag(text: str, known: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """Buckets of a text and their shares, which add up to 1."""
     words = text.split()
-    found = [ALWAYS]
-    last = None
     for word in words:
         if word not in known:
-            known[word] = buckets(word)
-        found += known[word]
-        if word == last:
-            found.append(AGAIN)
-        last = word
-    at, many = np.unique(np.array(found), return_counts=True)
-    return at, many / many.sum()
+            known[word] = np.array(buckets(word), np.int32)
+    again = sum(a == b for a, b in zip(words, words[1:]))
+    found = np.concatenate([np.array([ALWAYS] + [AGAIN] * again, np.int32), *[known[w] for w in words]])
+    at, many = np.unique(found, return_counts=True)
+    return at, (many / many.sum()).astype(np.float32)
 
 
 def train(texts: list[str], labels: list[int]) -> Model:
@@ -63,8 +59,9 @@ def train(texts: list[str], labels: list[int]) -> Model:
     if len(set(labels)) < 2:
         return Model(np.full(BUCKETS + 2, {0: 0.0, 1: 40.0}[len(labels) > 0] * (1 if 1 in labels else -1)))
     random = np.random.default_rng(SEED)
-    known: dict[str, list[int]] = {}
+    known: dict[str, np.ndarray] = {}
     bags = [bag(t or "", known) for t in texts]
+    del known
     vectors = random.uniform(-1 / WIDTH, 1 / WIDTH, (BUCKETS + 2, WIDTH))
     out = np.zeros((2, WIDTH))
     steps, step = EPOCHS * len(bags), 0
@@ -135,10 +132,10 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = worker_cache(key)
         for batch in batches:
-            got = [score_one(t or "", model, known) for t in batch.column("text").to_pylist()]
+            got = [score_one(t or "", model, known) for t in values(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(got, pa.float64())], names=["doc_id", "score"])
 
-    scored = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double")
+    scored = small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double")
     return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 

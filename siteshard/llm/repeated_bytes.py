@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import Scratch, bloom, bloom_slots, filter_bits, perhaps, pin, probe
+from siteshard.llm.common import Scratch, bloom, bloom_slots, filter_bits, perhaps, pin, probe, small_batches, values
 
 Keep = Callable[[DataFrame], DataFrame]
 
@@ -136,14 +136,14 @@ def _find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for batch in batches:
         out: tuple[list, ...] = ([], [], [], [], [], [], [])
-        for d, t, body in zip(batch.column("d").to_pylist(), batch.column("t").to_pylist(), batch.column("body").to_pylist()):
+        for d, t, body in zip(batch.column("d").to_pylist(), batch.column("t").to_pylist(), values(batch.column("body"))):
             if len(body) < SPAN:
                 continue
             first, last, place, hashed = contexts(np.frombuffer(body, np.uint8))
             span, place = last - first + SPAN, place - first
             marks = [xxhash.xxh64_intdigest(body[f : f + s], p) for f, s, p in zip(first.tolist(), span.tolist(), place.tolist())]
-            for column, values in zip(out, (np.full(len(first), d), np.full(len(first), t), first, span.astype(np.int32), place.astype(np.int32), hashed.view(np.int64), np.array(marks, np.uint64).view(np.int64))):
-                column.append(values)
+            for column, more in zip(out, (np.full(len(first), d), np.full(len(first), t), first, span.astype(np.int32), place.astype(np.int32), hashed.view(np.int64), np.array(marks, np.uint64).view(np.int64))):
+                column.append(more)
         kinds = (np.int64, np.int64, np.int64, np.int32, np.int32, np.int64, np.int64)
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c) if c else np.zeros(0, k)) for c, k in zip(out, kinds)], names=["d", "t", "start", "span", "place", "a", "c"])
 
@@ -152,7 +152,7 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The bytes of the contexts wanted of each text."""
     for batch in batches:
         out: tuple[list, ...] = ([], [], [], [], [])
-        for body, wanted in zip(batch.column("body").to_pylist(), batch.column("wanted").to_pylist()):
+        for body, wanted in zip(values(batch.column("body")), batch.column("wanted").to_pylist()):
             for w in wanted:
                 for column, value in zip(out, (w["a"], w["c"], w["place"], w["m"], body[w["start"] : w["start"] + w["span"]])):
                     column.append(value)
@@ -215,7 +215,7 @@ def _strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for batch in batches:
         size, removed, spans, digest, kept = [], [], [], [], []
-        for body, ranges in zip(batch.column("body").to_pylist(), batch.column("ranges").to_pylist()):
+        for body, ranges in zip(values(batch.column("body")), batch.column("ranges").to_pylist()):
             parts, at, runs, gone = [], 0, 0, 0
             for r in sorted(ranges or [], key=lambda r: r["low"]):
                 low, high = r["low"], r["high"]
@@ -262,7 +262,7 @@ def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """
     scratch = Scratch(docs.sparkSession)
     body = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
-    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(body).alias("t"), body.cast("binary").alias("body"))
+    own = small_batches(docs).select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(body).alias("t"), body.cast("binary").alias("body"))
     try:
         ranges = pin(covered(own.select("d", "t", "body"), scratch.keep).groupBy("d", "t").agg(F.collect_set(F.struct("low", "high")).alias("ranges")))
     finally:

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import worker_cache
+from siteshard.llm.common import small_batches, values, worker_cache
 
 SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
@@ -97,8 +97,8 @@ def count_tokens(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_
         if "counter" not in kept:
             kept["counter"] = Counter(zipf_vocabulary(model_path))
         for batch in batches:
-            got = [kept["counter"].text(t or "") for t in batch.column("text").to_pylist()]
+            got = [kept["counter"].text(t or "") for t in values(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([g[0] for g in got], pa.int64()), pa.array([round(g[1], 6) for g in got], pa.float64())], names=["doc_id", "n_tokens", "log_prob"])
 
-    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").cast("string").alias("text"))
+    own = small_batches(docs).select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").cast("string").alias("text"))
     return own.mapInArrow(run, "doc_id long, n_tokens long, log_prob double")
