@@ -236,6 +236,24 @@ def test_cosine_search_recall(spark):
     assert total > 10 and hit >= 0.9 * total
 
 
+def test_long_items_are_found(spark):
+    """Items of 75 to 300 words, whole or with a third of the words changed, are found in longer documents."""
+    draw = random.Random(11)
+    items = [sentence(draw, n) + ". " + sentence(draw, 8) + "." for n in (75, 100, 150, 200, 300) for _ in range(4)]
+    texts, wanted = [], []
+    for k, item in enumerate(items):
+        own = item.split()
+        third = [w if draw.random() > 0.33 or n >= len(own) - 8 else "other" for n, w in enumerate(own)]
+        for part in (own, third):
+            texts.append(" ".join([sentence(draw, draw.randint(50, 150)), *part, sentence(draw, draw.randint(50, 150))]))
+            wanted.append(k)
+    clean = [sentence(draw, 300) for _ in range(40)]
+    benchmark = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    got = {r["doc_id"]: r for r in decontaminate.contaminated(frame(spark, texts + clean), benchmark).collect()}
+    missed = [k for k, item in enumerate(wanted) if not got[k]["contaminated"] or got[k]["item_id"] != item]
+    assert not missed and not any(got[k]["contaminated"] for k in range(len(texts), len(got)))
+
+
 def test_common_subsequence():
     draw = random.Random(5)
     for _ in range(200):
