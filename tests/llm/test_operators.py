@@ -254,6 +254,43 @@ def test_long_items_are_found(spark):
     assert not missed and not any(got[k]["contaminated"] for k in range(len(texts), len(got)))
 
 
+def altered_passages(spark):
+    """Recall of candidates() against exact TF-IDF cosine, all words counted, at every word offset: (pairs of text and item found, pairs)."""
+    draw = random.Random(12)
+    items = [sentence(draw, n) for n in (15, 25, 40, 60, 100, 200) for _ in range(40)]
+    texts = []
+    for k, item in enumerate(items):
+        own = [w if draw.random() < (1, 0.8, 0.6, 0.5)[k % 4] else draw.choice(WORDS) + str(draw.randint(0, 60)) for w in item.split()]
+        texts.append(" ".join([sentence(draw, draw.randint(20, 90)), *own, sentence(draw, draw.randint(20, 90))]))
+    index = decontaminate.build(frame(spark, texts), list(enumerate(items)))
+    tokens, own = [decontaminate.words(t) for t in texts], [decontaminate.words(t) for t in items]
+    vocabulary = {w: k for k, w in enumerate(sorted({w for t in tokens + own for w in t}))}
+    seen = Counter(w for t in tokens for w in set(t))
+    weight = np.array([max(np.log((1 + len(texts)) / (1 + seen[w])), 0.05) for w in vocabulary])
+
+    def units(rows):
+        out = np.zeros((len(rows), len(vocabulary)))
+        for k, row in enumerate(rows):
+            np.add.at(out[k], [vocabulary[w] for w in row], 1)
+        out *= weight
+        return out / np.linalg.norm(out, axis=1, keepdims=True)
+
+    parts = [(k, p) for k, w in enumerate(own) for p in decontaminate._parts(w)]
+    targets, owner = units([p for _, p in parts]), np.array([k for k, _ in parts])
+    true = set()
+    for d, t in enumerate(tokens):
+        cosine = units([t[k : k + decontaminate.PASSAGE] for k in range(max(1, len(t) - decontaminate.PASSAGE + 1))]) @ targets.T
+        true |= {(d, int(k)) for k in owner[cosine.max(0) >= decontaminate.COSINE]}
+    found = {(d, int(k)) for d, _, ks, _ in decontaminate.candidates([decontaminate._look_up(t, index.vocabulary) for t in texts], index) for k in ks}
+    return len(true & found), len(true)
+
+
+def test_candidate_recall_on_altered_passages(spark):
+    hit, total = altered_passages(spark)
+    print(f"candidate recall {hit} of {total}")
+    assert total > 150 and hit >= 0.9 * total
+
+
 def test_common_subsequence():
     draw = random.Random(5)
     for _ in range(200):
