@@ -113,7 +113,7 @@ SIGNATURE = "doc_id long, same_a long, same_b long, n int, keys array<long>"
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, text) to 128 bits of the words in order, the number of shingles, and the sketches (none for a text without words)."""
+    """docs(doc_id, text) to 128 bits of the words in order, the number of labelled shingles, and the sketches (none for a text without words)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
@@ -127,8 +127,9 @@ def signatures(docs: DataFrame) -> DataFrame:
                 digest = xxhash.xxh128_digest(words.tobytes() if len(words) else b"text " + (text or "").encode("utf-8", "replace"))
                 same.append(np.frombuffer(digest, np.int64))
                 found = shingles(words)
+                found = labelled(found)
                 n.append(len(found))
-                keys.append(sketches(labelled(found)).view(np.int64) if len(found) else np.zeros(0, np.int64))
+                keys.append(sketches(found).view(np.int64) if len(found) else np.zeros(0, np.int64))
             ends = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
             flat = np.concatenate(keys) if keys else np.zeros(0, np.int64)
             pair = np.stack(same) if same else np.zeros((0, 2), np.int64)
@@ -175,8 +176,16 @@ def aligned(a: np.ndarray, b: np.ndarray) -> float:
     return unordered / (n + m - unordered)
 
 
+def similarity(a: np.ndarray, b: np.ndarray) -> float:
+    """aligned(), and below SIMILARITY the plain similarity of the sets, which decides there, for any two lengths: a metric's complement."""
+    if min(len(a), len(b)) >= SIMILARITY * max(len(a), len(b)):
+        return aligned(a, b)
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both)
+
+
 def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
-    """The pairs (p, q) of SIMILARITY or more, p < q. texts: (_id, text)."""
+    """The pairs (p, q), p < q, with their similarity. texts: (_id, text)."""
     wanted = keep(pairs.select(F.col("p").alias("_id")).distinct().unionByName(pairs.select(F.col("q").alias("_id")).distinct()))
     texts = perhaps(texts, "_id", wanted)
     held = pairs.join(texts.select(F.col("_id").alias("p"), F.col("text").alias("left")), "p").join(texts.select(F.col("_id").alias("q"), F.col("text").alias("right")), "q").select("p", "q", "left", "right")
@@ -188,10 +197,10 @@ def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
             for left, right in zip(values(batch.column("left")), values(batch.column("right"))):
                 a = last[1] if left == last[0] else labelled(shingles(word_hashes(left, known)))
                 last = (left, a)
-                near.append(aligned(a, labelled(shingles(word_hashes(right, known)))) >= SIMILARITY)
-            yield batch.select(["p", "q"]).filter(pa.array(near, pa.bool_()))
+                near.append(similarity(a, labelled(shingles(word_hashes(right, known)))))
+            yield pa.RecordBatch.from_arrays([batch.column("p"), batch.column("q"), pa.array(near, pa.float64())], names=["p", "q", "sim"])
 
-    return held.mapInArrow(run, "p long, q long")
+    return held.mapInArrow(run, "p long, q long, sim double")
 
 
 #: Members of a bucket, beside its leading open one, that each open member of it is compared with in the second round.
@@ -207,18 +216,24 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
+def _near(compared: DataFrame) -> DataFrame:
+    return compared.where(F.col("sim") >= SIMILARITY).select("p", "q")
+
+
 def _verified(beside: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame | None:
-    """Links among the pairs (p, rep) of beside, as (p, q), p < q; none if there are no pairs."""
+    """The pairs (p, rep) of beside as (p, q), p < q, with their similarity; none if there are no pairs."""
     pairs = keep(beside.where("rep <> p").select(F.least("p", "rep").alias("p"), F.greatest("p", "rep").alias("q")).distinct())
     return None if pairs.isEmpty() else keep(linked(pairs, texts, keep))
 
 
 def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
-    """reps(rep, keys), kept, one row per distinct text: the links (p, q), p < q, found.
+    """reps(rep, n, keys), kept, one row per distinct text: links (p, q), p < q, that join what any two members of a bucket of similarity join.
 
     The members of a bucket are compared with the one that shares most sketches with others (of a group of copies, that
     nearest its source). Who is joined to it is done. The rest are compared with their own leader and some other members, and
-    then among themselves, each pair once, until nothing is left. No bucket is paired with itself at once and none is capped.
+    then among themselves, each pair once, until nothing is left. At last who was joined to another meets the members of its
+    buckets that are in other classes, but those that the distances to the leader rule out. No bucket is paired with itself at
+    once and none is capped.
     """
     all_ = reps.select(F.explode("keys").alias("key"), "rep")
     shared = keep(all_.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
@@ -230,9 +245,11 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
     members = keep(members.join(weight, "rep").select("key", "rep", F.struct("w", -F.col("rep")).alias("rank")))
     held = keep(perhaps(texts, "_id", keep(weight.select(F.col("rep").alias("_id")))))
     leader = F.max_by("rep", "rank").alias("p")
-    found = []
-    if (near := _verified(members.join(keep(members.groupBy("key").agg(leader)), "key"), held, keep)) is not None:
-        found.append(near)
+    leaders = keep(members.groupBy("key").agg(leader))
+    found, compared = [], []
+    if (pairs := _verified(members.join(leaders, "key"), held, keep)) is not None:
+        found.append(_near(pairs))
+        compared.append(pairs)
 
     def still_open(rows: DataFrame) -> DataFrame:
         """The rows of members that are not joined to the leader of their bucket."""
@@ -248,8 +265,9 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
         others = [F.max_by("rep", F.xxhash64(F.lit(k), "rep")).alias(f"p{k}") for k in range(PARTNERS)]
         partners = keep(members.groupBy("key").agg(*others).select("key", F.explode(F.array_distinct(F.array(*[f"p{k}" for k in range(PARTNERS)]))).alias("p")))
         beside = _union([open_.join(keep(open_.groupBy("key").agg(leader)), "key").select("p", "rep"), open_.join(partners, "key").select("p", "rep")])
-        if (near := _verified(beside, held, keep)) is not None:
-            found.append(near)
+        if (pairs := _verified(beside, held, keep)) is not None:
+            found.append(_near(pairs))
+            compared.append(pairs)
         open_ = keep(still_open(members))
     tested, many = None, LEADERS
     while not open_.isEmpty():
@@ -259,15 +277,42 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
         pairs = keep(pairs if tested is None else pairs.join(tested, ["p", "q"], "left_anti"))
         done = leads.withColumnRenamed("p", "rep")
         if not pairs.isEmpty():
-            near = keep(linked(pairs, held, keep))
+            compared.append(keep(linked(pairs, held, keep)))
+            near = _near(compared[-1])
             found.append(near)
             tested = pairs if tested is None else keep(tested.unionByName(pairs))
             both = _union([near, near.select(F.col("q").alias("p"), F.col("p").alias("q"))]).withColumnRenamed("q", "rep")
             done = done.unionByName(beside.join(both, ["p", "rep"], "left_semi").select("key", "rep"))
         open_, many = keep(open_.select("key", "rep").join(done, ["key", "rep"], "left_anti")), many * GROWTH
+    if found and (pairs := _left(members, leaders, reps, found, compared, keep)) is not None:
+        found.append(_near(keep(linked(pairs, held, keep))))
     return keep(_union(found).distinct()) if found else reps.select(F.col("rep").alias("p"), F.col("rep").alias("q")).where("false")
 
 
+def _left(members: DataFrame, leaders: DataFrame, reps: DataFrame, found: list[DataFrame], compared: list[DataFrame], keep: Keep) -> DataFrame | None:
+    """Pairs (p, q), p < q, of a bucket that links did not join and that were not compared; none if there are none.
+
+    One of the two left a round for a link, so it is in a class of two or more. One minus the similarity of sets is a metric:
+    two texts whose distances to the bucket's leader, to which all were compared, differ by more than 1 - SIMILARITY are not
+    similar, and neither are two whose lengths differ too much.
+    """
+    roots = components(_union(found), keep)
+    roots = keep(roots.unionByName(roots.select(F.col("root").alias("id"), "root").distinct()))
+    marked = members.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "rank", F.coalesce("root", "rep").alias("root"), F.col("root").isNotNull().alias("joined"))
+    mixed = keep(marked.groupBy("key").agg(F.max_by("root", "rank").alias("led"), F.min("root").alias("a"), F.max("root").alias("b"), F.max("joined").alias("any")).where("a <> b and any").select("key", "led"))
+    if mixed.isEmpty():
+        return None
+    tested = keep(_union(compared).groupBy("p", "q").agg(F.max("sim").alias("sim")))
+    rows = keep(marked.join(mixed, "key").join(leaders.withColumnRenamed("p", "leader"), "key").join(reps.select("rep", "n"), "rep"))
+    apart = rows.select("key", "rep", F.least("rep", "leader").alias("p"), F.greatest("rep", "leader").alias("q"), "root", "led", "joined", "n").join(tested, ["p", "q"], "left")
+    rows = keep(apart.select("key", "rep", "root", "led", "joined", "n", F.when(F.col("p") == F.col("q"), 0.0).otherwise(1 - F.col("sim")).alias("far")))
+    a, b = rows.where("root <> led").alias("a"), rows.alias("b")
+    met = F.expr(f"a.key = b.key and a.root <> b.root and (a.joined or b.joined) and abs(a.far - b.far) <= {1 - SIMILARITY + 1e-9} and least(a.n, b.n) >= {SIMILARITY - 1e-9} * greatest(a.n, b.n)")
+    pairs = keep(a.join(b, met).select(F.least("a.rep", "b.rep").alias("p"), F.greatest("a.rep", "b.rep").alias("q")).distinct())
+    pairs = keep(pairs.join(tested, ["p", "q"], "left_anti"))
+    return None if pairs.isEmpty() else pairs
+
+
 def components(edges: DataFrame, keep: Keep) -> DataFrame:
     """(id, root) for each id in edges (p, q): root is the smallest id of its component. Alternating large and small stars."""
     now = keep(edges.select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v").distinct())
@@ -304,7 +349,7 @@ def _classes(own: DataFrame, keep: Keep) -> DataFrame:
     named = marks.where("doc_id is not null")
     same = ["same_a", "same_b"]
     groups = keep(named.groupBy(*same).agg(F.min("doc_id").alias("rep"), F.count("*").alias("size")))
-    reps = keep(named.join(groups, [named.same_a == groups.same_a, named.same_b == groups.same_b, named.doc_id == groups.rep], "left_semi").select(F.col("doc_id").alias("rep"), "keys"))
+    reps = keep(named.join(groups, [named.same_a == groups.same_a, named.same_b == groups.same_b, named.doc_id == groups.rep], "left_semi").select(F.col("doc_id").alias("rep"), "n", "keys"))
     roots = keep(components(links(reps, own.select(F.col("doc_id").alias("_id"), "text"), keep), keep))
     classed = groups.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select(*same, F.coalesce("root", "rep").alias("class_id"), "size")
     sizes = classed.groupBy("class_id").agg(F.sum("size").alias("class_size"))

@@ -187,6 +187,35 @@ def test_near_dedup_equals_brute_force(spark):
     assert sorted(str(r["class_id"]) for r in near_dedup.near_classes(odd).collect()) == ["3", "None", "None"]
 
 
+def test_near_links_to_joined_members(spark):
+    """Every pair of a bucket counts: texts near one copy only, and not near the source that the copy is joined to."""
+    draw = random.Random(21)
+    change = lambda words, at: ["new" + str(draw.randint(0, 9999)) if k in at else w for k, w in enumerate(words)]
+    source = sentence(draw, 204).split()
+    copies = [change(source, {draw.randrange(204)}) for _ in range(150)]
+    texts = [" ".join(source)] + [" ".join(c) for c in copies]
+    texts += [" ".join(change(c, {20 + draw.randrange(8), 60 + draw.randrange(8), 100 + draw.randrange(8), 140 + draw.randrange(8)})) for c in copies[:40]]
+    keys = {}
+    rows, signs = [], []
+    for k, t in enumerate(texts):
+        found = near_dedup.labelled(near_dedup.shingles(near_dedup.word_hashes(t, keys)))
+        signs.append(set(found.tolist()))
+        rows.append((k, len(found), [1]))
+    reps = spark.createDataFrame(rows, "rep long, n int, keys array<long>")
+    from siteshard.llm.common import Scratch
+
+    scratch = Scratch(spark)
+    try:
+        root = {r["id"]: r["root"] for r in near_dedup.components(near_dedup.links(scratch.keep(reps), spark.createDataFrame(list(enumerate(texts)), "_id long, text string"), scratch.keep), scratch.keep).collect()}
+    finally:
+        scratch.drop()
+    for a in range(len(texts)):
+        for b in range(a):
+            both = len(signs[a] & signs[b])
+            if both >= 0.8 * (len(signs[a]) + len(signs[b]) - both):
+                assert root.get(a, a) == root.get(b, b), (a, b)
+
+
 def test_banded_alignment():
     a = np.arange(100, dtype=np.uint64)
     assert near_dedup.aligned(a, a) == 1 and near_dedup.aligned(a, a[:70]) == 0 and near_dedup.aligned(a, a + np.uint64(1000)) == 0
