@@ -19,8 +19,10 @@ from siteshard.llm.common import Scratch, filter_bits, perhaps, pin, small_batch
 Keep = Callable[[DataFrame], DataFrame]
 
 WORDS, SIMILARITY = 5, 0.8
-#: Sketches per document, shingles per sketch: two texts of similarity 0.8 share none of them with a chance of 0.893 ** 100, 12 in a million.
+#: Sketches per document, shingles per sketch: two long texts of similarity 0.8 in the same order share none of them with a chance of 0.893 ** 100, 12 in a million.
 SKETCHES, TAKEN = 100, 10
+#: Texts of at most so many labelled shingles are found by single shingles, without chance, and not by sketches.
+SHORT = 50
 REMEMBERED, LONG_WORD = 200_000, 64
 _MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _SEEDS = (np.arange(1, SKETCHES + 1, dtype=np.uint64) * np.uint64(0xE7037ED1A0B428DB))[:, None]
@@ -109,18 +111,24 @@ def sketches(found: np.ndarray) -> np.ndarray:
     return np.concatenate(parts)
 
 
-SIGNATURE = "doc_id long, same_a long, same_b long, n int, keys array<long>"
+SIGNATURE = "doc_id long, same_a long, same_b long, n int, keys array<long>, parts array<long>"
+
+
+def _lists(rows: list[np.ndarray]) -> pa.ListArray:
+    ends = np.concatenate([[0], np.cumsum([len(r) for r in rows])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(rows) if rows else np.zeros(0, np.int64)))
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, text) to 128 bits of the words in order, the number of labelled shingles, and the sketches (none for a text without words)."""
+    """docs(doc_id, text) to 128 bits of the words in order, the number of labelled shingles, the sketches (none for a text of at most SHORT),
+    and the labelled shingles themselves (none for a text too long to be similar to one of SHORT)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
         known = worker_cache("near words")
         for batch in batches:
-            same, n, keys = [], [], []
+            same, n, keys, parts = [], [], [], []
             for text in values(batch.column("text")):
                 words = word_hashes(text or "", known)
                 # Texts without words are the same only if they are equal.
@@ -129,13 +137,12 @@ def signatures(docs: DataFrame) -> DataFrame:
                 found = shingles(words)
                 found = labelled(found)
                 n.append(len(found))
-                keys.append(sketches(found).view(np.int64) if len(found) else np.zeros(0, np.int64))
-            ends = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
-            flat = np.concatenate(keys) if keys else np.zeros(0, np.int64)
+                keys.append(sketches(found).view(np.int64) if len(found) > SHORT else np.zeros(0, np.int64))
+                parts.append(found.view(np.int64) if SIMILARITY * len(found) <= SHORT else np.zeros(0, np.int64))
             pair = np.stack(same) if same else np.zeros((0, 2), np.int64)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(n, pa.int32()), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))],
-                names=["doc_id", "same_a", "same_b", "n", "keys"],
+                [batch.column("doc_id"), pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(n, pa.int32()), _lists(keys), _lists(parts)],
+                names=["doc_id", "same_a", "same_b", "n", "keys", "parts"],
             )
 
     return small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
@@ -236,6 +243,8 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
     once and none is capped.
     """
     all_ = reps.select(F.explode("keys").alias("key"), "rep")
+    if "parts" in reps.columns:
+        all_ = all_.unionByName(keep(rare_keys(reps, keep)))
     shared = keep(all_.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
     # Kept tables, so that both sides of a join are plain exchanges and a hot bucket can be split.
     members = keep(all_.join(shared, "key"))
@@ -344,12 +353,25 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         scratch.drop()
 
 
+def rare_keys(reps: DataFrame, keep: Keep) -> DataFrame:
+    """reps(rep, n, parts): (key, rep), of each short text its rarest shingles.
+
+    Two texts of similarity 0.8 share at least four fifths of the shingles of each. So, in any one order of all shingles, they
+    share one of the first n - ceil(0.8 n) + 1 of each. Rare ones come first, so that common lines put few texts together.
+    """
+    one = keep(reps.where(F.size("parts") > 0).select("rep", "n", F.explode("parts").alias("part")))
+    often = keep(one.groupBy("part").agg(F.count("*").alias("times")))
+    ranked = one.join(often, "part").groupBy("rep", "n").agg(F.sort_array(F.collect_list(F.struct("times", "part"))).alias("all"))  # a list of at most SHORT / SIMILARITY
+    first = ranked.select("rep", F.explode(F.slice("all", F.lit(1), F.expr("cast(n - (4 * n + 4) div 5 + 1 as int)"))).alias("x"))
+    return first.where("x.times > 1").select(F.xxhash64(F.lit("part"), "x.part").alias("key"), "rep")
+
+
 def _classes(own: DataFrame, keep: Keep) -> DataFrame:
     marks = keep(signatures(own))
     named = marks.where("doc_id is not null")
     same = ["same_a", "same_b"]
     groups = keep(named.groupBy(*same).agg(F.min("doc_id").alias("rep"), F.count("*").alias("size")))
-    reps = keep(named.join(groups, [named.same_a == groups.same_a, named.same_b == groups.same_b, named.doc_id == groups.rep], "left_semi").select(F.col("doc_id").alias("rep"), "n", "keys"))
+    reps = keep(named.join(groups, [named.same_a == groups.same_a, named.same_b == groups.same_b, named.doc_id == groups.rep], "left_semi").select(F.col("doc_id").alias("rep"), "n", "keys", "parts"))
     roots = keep(components(links(reps, own.select(F.col("doc_id").alias("_id"), "text"), keep), keep))
     classed = groups.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select(*same, F.coalesce("root", "rep").alias("class_id"), "size")
     sizes = classed.groupBy("class_id").agg(F.sum("size").alias("class_size"))

@@ -187,6 +187,26 @@ def test_near_dedup_equals_brute_force(spark):
     assert sorted(str(r["class_id"]) for r in near_dedup.near_classes(odd).collect()) == ["3", "None", "None"]
 
 
+def test_near_dedup_of_short_texts(spark):
+    """Copies of 6 to 66 words with words added, changed or dropped, and with halves that changed places, are found as brute force finds them."""
+    draw = random.Random(31)
+    texts = []
+    for n in range(6, 67):
+        base = sentence(draw, n).split()
+        texts += [" ".join(base), " ".join([*base, "added"]), " ".join(base[1:]), " ".join(["changed", *base[1:-1], "last"]), " ".join(base[n // 2 :] + base[: n // 2])]
+    texts += ["a very common line of nine words stands here " + sentence(draw, draw.randint(3, 30)) for _ in range(60)]
+    got = {r["doc_id"]: r["class_id"] for r in near_dedup.near_classes(frame(spark, texts)).collect()}
+    root = list(range(len(texts)))
+
+    def find(k):
+        return k if root[k] == k else find(root[k])
+
+    for a, b in sorted(true_pairs(texts)):
+        x, y = find(a), find(b)
+        root[max(x, y)] = min(x, y)
+    assert got == {k: find(k) for k in range(len(texts))}
+
+
 def test_near_links_to_joined_members(spark):
     """Every pair of a bucket counts: texts near one copy only, and not near the source that the copy is joined to."""
     draw = random.Random(21)
