@@ -13,30 +13,31 @@ from siteshard.llm.common import pin
 
 
 def prefix_marks(turns: DataFrame) -> DataFrame:
-    """(_conv, k, a, b, last): 128-bit fingerprint of the first k turns, rolling, and whether the k-th is the last."""
-    order = Window.partitionBy("_conv").orderBy("turn", "role", "text")
+    """(conv_id, k, a, b, last): 128-bit fingerprint of the first k turns, rolling, and whether the k-th is the last."""
+    order = Window.partitionBy("conv_id").orderBy("turn", "role", "text")
     numbered = turns.withColumn("k", F.row_number().over(order))
     rolling = order.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     mark = lambda seed: F.bit_xor(F.xxhash64(F.lit(seed), F.col("k"), F.col("role"), F.col("text"))).over(rolling)
-    return numbered.select("_conv", "k", mark(0).alias("a"), mark(1).alias("b"), F.lead("k").over(order).isNull().alias("last"))
+    return numbered.select("conv_id", "k", mark(0).alias("a"), mark(1).alias("b"), F.lead("k").over(order).isNull().alias("last"))
 
 
 def collapse_and_render(conversations: DataFrame) -> DataFrame:
-    """One row per distinct maximal conversation: conv_id, n_turns, n_copies, text.
+    """One row per distinct maximal conversation: conv_id (of any type), n_turns, n_copies, text.
 
-    Turns are ordered by turn, role and text, so ties and gaps in turn numbers do no harm; a null role or text is empty, a null
-    turn comes first, rows with a null conv_id are one conversation. Of conversations with equal turns the smallest conv_id
-    stays and n_copies counts them. A conversation whose turns begin a longer one goes. Turn numbers are not compared.
+    Turns are ordered by turn, role and text, so ties, rows that repeat and gaps in turn numbers do no harm; a null role or
+    text is empty, a null turn comes first, rows with a null conv_id are one conversation. Of conversations with equal turns
+    the smallest conv_id stays (null only if no other has one) and n_copies counts them. A conversation whose turns begin a
+    longer one goes. Turn numbers are not compared; other columns are not read. A rendered conversation is one value of one
+    row, so its turns meet in one task and a conversation can have 2 GB at most. An empty table gives an empty result.
     """
-    turns = conversations.select(
-        "conv_id", F.coalesce(F.col("conv_id").cast("string"), F.lit("none")).alias("_conv"), "turn",
-        F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"),
-    )
-    marks = pin(prefix_marks(turns).withColumn("conv_id", F.expr("if(_conv = 'none', null, _conv)").cast("long")))
+    turns = conversations.select("conv_id", "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    marks = pin(prefix_marks(turns))
     whole = marks.where("last").groupBy("k", "a", "b").agg(F.min("conv_id").alias("conv_id"), F.count("*").alias("n_copies"))
     begun = marks.where("not last").select("k", "a", "b").distinct()
-    maximal = pin(whole.join(begun, ["k", "a", "b"], "left_anti").select("conv_id", F.coalesce(F.col("conv_id").cast("string"), F.lit("none")).alias("_conv"), F.col("k").cast("long").alias("n_turns"), "n_copies"))
-    chosen = turns.select("_conv", "turn", "role", "text").join(maximal.select("_conv"), "_conv", "left_semi")
+    maximal = pin(whole.join(begun, ["k", "a", "b"], "left_anti").select("conv_id", F.col("k").cast("long").alias("n_turns"), "n_copies"))
+    named = maximal.withColumnRenamed("conv_id", "_conv")
+    chosen = turns.join(named.select("_conv"), F.col("conv_id").eqNullSafe(F.col("_conv")), "left_semi")
     said = F.sort_array(F.collect_list(F.struct("turn", "role", "text")))
-    rendered = chosen.groupBy("_conv").agg(said.alias("said")).select("_conv", F.concat(F.array_join(F.transform("said", lambda t: F.concat(F.lit("<|"), t["role"], F.lit("|>\n"), t["text"], F.lit("<|end|>\n"))), "")).alias("text"))
-    return maximal.join(rendered, "_conv").select("conv_id", "n_turns", "n_copies", "text")
+    lines = F.transform("said", lambda t: F.concat(F.lit("<|"), t["role"], F.lit("|>\n"), t["text"], F.lit("<|end|>\n")))
+    rendered = chosen.groupBy("conv_id").agg(said.alias("said")).select("conv_id", F.array_join(lines, "").alias("text"))
+    return rendered.join(named, F.col("conv_id").eqNullSafe(F.col("_conv"))).select("conv_id", "n_turns", "n_copies", "text")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import sys
 import tempfile
 import types
@@ -12,8 +13,10 @@ from pyspark.sql import functions as F
 
 #: Bits of one hash function's part of a Bloom filter: at least, at most (2 parts of 2**27 bits are 32 MB, which bounds the broadcast).
 MIN_BITS, MAX_BITS = 1 << 17, 1 << 27
-#: Rows of texts in an Arrow batch.
-BATCH_ROWS = 1_000
+#: Rows and bytes of texts in an Arrow batch; a batch has one row at least.
+BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
+#: Bytes that a Python worker remembers of words at most.
+CACHE_BYTES = 40 << 20
 #: Bits in one bitmap of Spark's bitmap functions.
 BITMAP_BITS = 32_768
 
@@ -95,38 +98,92 @@ def perhaps(df: DataFrame, key: str, keys: DataFrame) -> DataFrame:
     return probe(df, marks, [F.col(f"`{key}`")], bits, "_maybe").where("_maybe").drop("_maybe")
 
 
-def without(df: DataFrame, key: str, gone: DataFrame, bits: int) -> DataFrame:
-    """The rows of df whose key is not in gone (one column, the key). Only rows that a Bloom filter of gone cannot clear are shuffled.
+def text_mark(text: Column) -> Column:
+    """With the id, what tells a row from others: decisions are taken back to documents by both, as ids may be null or repeat."""
+    return F.xxhash64(F.coalesce(text.cast("string"), F.lit("")))
 
-    A null key is in gone if gone has a null.
-    """
-    names = df.columns
-    gone = gone.select(F.col(gone.columns[0]).alias("_gone"))
-    marks = bloom(gone.select(F.explode(bloom_slots([F.col("_gone")], bits)).alias("slot")))
-    probed = probe(df, marks, [F.col(f"`{key}`")], bits, "_maybe")
-    clear = probed.where(~F.col("_maybe"))
-    rest = probed.where("_maybe").join(gone, F.col(f"`{key}`").eqNullSafe(F.col("_gone")), "left_anti")
-    return clear.unionByName(rest).select(*[F.col(f"`{n}`") for n in names])
+
+def _split(df: DataFrame, keys: list[Column], wanted: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, list[Column], list[Column]]:
+    """df, its columns numbered so that no name clashes, with keys _key0.., in two parts: the rows that a Bloom filter of wanted
+    (the keys, in order; pinned) clears and the others; wanted as _want0.., when a row is in it (nulls are equal), and df's columns."""
+    bits = filter_bits(wanted.count())
+    wanted = wanted.toDF(*[f"_want{k}" for k in range(len(keys))])
+    marks = bloom(wanted.select(F.explode(bloom_slots([F.col(c) for c in wanted.columns], bits)).alias("slot")))
+    keyed = df.select(*[F.col(f"`{n}`").alias(f"_c{k}") for k, n in enumerate(df.columns)], *[k.alias(f"_key{n}") for n, k in enumerate(keys)])
+    probed = probe(keyed, marks, [F.col(f"_key{n}") for n in range(len(keys))], bits, "_maybe")
+    same = [F.col(f"_key{n}").eqNullSafe(F.col(f"_want{n}")) for n in range(len(keys))]
+    names = [F.col(f"_c{k}").alias(n) for k, n in enumerate(df.columns)]
+    return probed.where(~F.col("_maybe")), probed.where("_maybe"), wanted, same, names
+
+
+def without(df: DataFrame, keys: list[Column], gone: DataFrame) -> DataFrame:
+    """The rows of df whose keys are not in gone (the keys, in order; pinned; nulls are equal). Only rows that a Bloom filter cannot clear are shuffled."""
+    clear, maybe, gone, same, names = _split(df, keys, gone)
+    return clear.select(*names).unionByName(maybe.join(gone, same, "left_anti").select(*names))
+
+
+def one_each(df: DataFrame, keys: list[Column], repeated: DataFrame) -> DataFrame:
+    """df with one row for each key in repeated (keys that repeat, in order; pinned; nulls are equal); other rows pass straight through."""
+    if repeated.isEmpty():
+        return df
+    clear, maybe, repeated, same, names = _split(df, keys, repeated)
+    rest = maybe.join(repeated, same, "left_anti")
+    one = maybe.join(repeated, same, "left_semi").dropDuplicates([f"_key{n}" for n in range(len(keys))])
+    return clear.select(*names).unionByName(rest.select(*names)).unionByName(one.select(*names))
 
 
 def worker_cache(name: str) -> dict:
-    """A dict that lives as long as the Python worker, across the tasks of one operator; the next operator's takes its place."""
+    """A dict that lives as long as the Python worker, across the tasks of one operator; the next operator's takes its place.
+
+    What the operator before it held is given back to the system, not only to Python.
+    """
     holder = sys.modules.setdefault("_siteshard_worker_cache", types.ModuleType("_siteshard_worker_cache"))
     kept = holder.__dict__.setdefault("caches", {})
     if name not in kept:
         for old in kept.values():
             old.clear()
         kept.clear()
+        give_back()
         kept[name] = {}
     return kept[name]
 
 
-def small_batches(df: DataFrame) -> DataFrame:
-    """df, read by Python a thousand rows at a time: texts are long, and an executor holds each batch in the JVM and in Python."""
-    conf = df.sparkSession.conf
-    if int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > BATCH_ROWS:
-        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
-    return df
+def give_back() -> None:
+    """Freed memory to the system."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # another C library
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+_ARROW = {"spark.sql.execution.arrow.maxRecordsPerBatch": BATCH_ROWS, "spark.sql.execution.arrow.maxBytesPerBatch": BATCH_BYTES}
+
+
+@contextlib.contextmanager
+def small_batches(spark: SparkSession):
+    """While this lasts, Python reads texts in batches bounded by rows and bytes, as an executor holds each batch in the JVM and in Python.
+
+    The settings are read when a job starts, so results are pinned or kept inside, and what the session had comes back.
+    """
+    before = {}
+    for name, most in _ARROW.items():
+        with contextlib.suppress(Exception):  # a Spark without the setting
+            before[name] = spark.conf.get(name, None)
+            had = int(str(before[name] or "0").rstrip("bB") or 0)
+            spark.conf.set(name, str(min(had, most) if had > 0 else most))
+    try:
+        yield
+    finally:
+        for name, value in before.items():
+            if value is None:
+                spark.conf.unset(name)
+            else:
+                spark.conf.set(name, value)
 
 
 def values(column, size: int = 128):

@@ -11,7 +11,7 @@ import string
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import bloom, bloom_slots, filter_bits, pin, probe, without
+from siteshard.llm.common import bloom, bloom_slots, filter_bits, one_each, pin, probe, without
 
 
 def normalised(text: Column) -> Column:
@@ -47,6 +47,13 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs without the rows that exact_groups does not keep; texts shuffle only for rows that a filter cannot clear."""
-    gone = pin(exact_groups(docs, id_col, text_col).where("not kept").select(F.col("doc_id").alias("_gone")))
-    return without(docs, id_col, gone, filter_bits(gone.count()))
+    """docs with one row of each group of equal texts, that of the largest id; of rows that repeat id and text any one.
+
+    Decisions go by id and text, so rows whose id is null or repeats with another text are judged for themselves. Texts
+    shuffle only for rows that a filter cannot clear.
+    """
+    judged = exact_groups(docs, id_col, text_col)
+    gone = pin(judged.where("not kept").select("doc_id", "text_sha256").distinct())
+    repeated = pin(judged.where("kept and group_size > 1").groupBy("doc_id", "text_sha256").agg(F.count("*").alias("n")).where("n > 1").drop("n"))
+    keys = [F.col(f"`{id_col}`"), F.sha2(normalised(F.col(f"`{text_col}`")), 256)]
+    return one_each(without(docs, keys, gone), keys, repeated)

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import Scratch, filter_bits, perhaps, pin, small_batches, values, without, worker_cache
+from siteshard.llm.common import CACHE_BYTES, Scratch, one_each, perhaps, pin, small_batches, text_mark, values, without, worker_cache
 
 Keep = Callable[[DataFrame], DataFrame]
 
@@ -23,7 +23,8 @@ WORDS, SIMILARITY = 5, 0.8
 SKETCHES, TAKEN = 100, 10
 #: Texts of at most so many labelled shingles are found by single shingles, without chance, and not by sketches.
 SHORT = 50
-REMEMBERED, LONG_WORD = 200_000, 64
+#: Bytes that a word remembered takes beside its letters, longest word that is remembered.
+ENTRY, LONG_WORD = 200, 64
 _MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _SEEDS = (np.arange(1, SKETCHES + 1, dtype=np.uint64) * np.uint64(0xE7037ED1A0B428DB))[:, None]
 
@@ -43,7 +44,7 @@ def word_hashes(text: str, known: dict[str, int]) -> np.ndarray:
     except KeyError:
         import xxhash
 
-        if len(known) > REMEMBERED:
+        if len(known) * ENTRY > CACHE_BYTES:
             known.clear()
         got = []
         for c in chunks:
@@ -76,11 +77,7 @@ def shingles(words: np.ndarray) -> np.ndarray:
 
 
 def labelled(found: np.ndarray) -> np.ndarray:
-    """Shingles made distinct by their occurrence number, in text order.
-
-    Of a shingle that repeats, the occurrences 1, 2, 4, 8 ... are taken: texts that only share a refrain are not similar for
-    its many repetitions, while texts without repeats keep every shingle.
-    """
+    """Shingles made distinct by their occurrence number, in text order: the first of a kind as it is, each further one mixed with its number."""
     order = np.argsort(found, kind="stable")
     ranked = found[order]
     new = np.empty(len(found), bool)
@@ -89,10 +86,8 @@ def labelled(found: np.ndarray) -> np.ndarray:
     if new.all():
         return found
     at = np.arange(len(found))
-    nth = np.empty(len(found), np.int64)
-    nth[order] = at - np.maximum.accumulate(np.where(new, at, 0))
-    taken = (nth & (nth + 1)) == 0
-    found, nth = found[taken], nth[taken].astype(np.uint64)
+    nth = np.empty(len(found), np.uint64)
+    nth[order] = (at - np.maximum.accumulate(np.where(new, at, 0))).astype(np.uint64)
     return np.where(nth > 0, mix(found + nth * np.uint64(0x9FB21C651E98DF25)), found)
 
 
@@ -111,7 +106,7 @@ def sketches(found: np.ndarray) -> np.ndarray:
     return np.concatenate(parts)
 
 
-SIGNATURE = "doc_id long, same_a long, same_b long, n int, keys array<long>, parts array<long>"
+SIGNATURE = "doc_id long, mark long, same_a long, same_b long, n int, keys array<long>, parts array<long>"
 
 
 def _lists(rows: list[np.ndarray]) -> pa.ListArray:
@@ -120,7 +115,7 @@ def _lists(rows: list[np.ndarray]) -> pa.ListArray:
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, text) to 128 bits of the words in order, the number of labelled shingles, the sketches (none for a text of at most SHORT),
+    """docs(doc_id, mark, text) to 128 bits of the words in order, the number of labelled shingles, the sketches (none for a text of at most SHORT),
     and the labelled shingles themselves (none for a text too long to be similar to one of SHORT)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,79 +136,95 @@ def signatures(docs: DataFrame) -> DataFrame:
                 parts.append(found.view(np.int64) if SIMILARITY * len(found) <= SHORT else np.zeros(0, np.int64))
             pair = np.stack(same) if same else np.zeros((0, 2), np.int64)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(n, pa.int32()), _lists(keys), _lists(parts)],
-                names=["doc_id", "same_a", "same_b", "n", "keys", "parts"],
+                [batch.column("doc_id"), batch.column("mark"), pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(n, pa.int32()), _lists(keys), _lists(parts)],
+                names=["doc_id", "mark", "same_a", "same_b", "n", "keys", "parts"],
             )
 
-    return small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
+    return docs.select("doc_id", "mark", "text").mapInArrow(run, SIGNATURE)
+
 
+def least_common(n, m):
+    """Shingles that texts of n and m must share to be of SIMILARITY."""
+    return SIMILARITY / (1 + SIMILARITY) * (n + m) - 1e-9
 
-def aligned(a: np.ndarray, b: np.ndarray) -> float:
-    """Similarity by banded alignment of labelled shingles: common shingles in order over all shingles.
 
-    Labelled shingles are distinct, so the longest common subsequence is the longest rising run of matched places. Only
-    matches off the diagonal by less than the band can be in an alignment of SIMILARITY or more.
+def compared(a: np.ndarray, b: np.ndarray) -> tuple[float, int]:
+    """Similarity by banded alignment of labelled shingles, 0 if it is under SIMILARITY, and the number of common shingles in any order.
+
+    The similarity is common shingles in order over all shingles. Labelled shingles are distinct, so the longest common
+    subsequence is the longest rising run of matched places; matches off the diagonal by more than the band are in no
+    alignment of SIMILARITY or more, so that leaving them out changes no verdict.
     """
     n, m = len(a), len(b)
-    if not n or not m or min(n, m) < SIMILARITY * max(n, m):
-        return 0.0
-    least = SIMILARITY / (1 + SIMILARITY) * (n + m) - 1e-9
+    if not n or not m:
+        return 0.0, 0
     order = np.argsort(b)
     at = np.minimum(np.searchsorted(b, a, sorter=order), m - 1)
     place = order[at]
     hit = b[place] == a
-    unordered = int(hit.sum())
-    band = max(n, m) - least + 1
-    hit &= np.abs(place - np.arange(n)) <= band
+    common, least = int(hit.sum()), least_common(n, m)
+    if common < least:
+        return 0.0, common
+    hit &= np.abs(place - np.arange(n)) <= max(n, m) - least + 1
     places = place[hit]
-    if len(places) >= least:
-        if np.all(places[1:] > places[:-1]):
-            best = len(places)
-        else:
-            import bisect
-
-            tails: list[int] = []
-            for p in places.tolist():
-                k = bisect.bisect_left(tails, p)
-                tails[k : k + 1] = [p]
-            best = len(tails)
-        if best >= least:
-            return best / (n + m - best)
-    # Blocks that changed places leave the band; their shingles still count for the plain similarity of sets.
-    return unordered / (n + m - unordered)
-
-
-def similarity(a: np.ndarray, b: np.ndarray) -> float:
-    """aligned(), and below SIMILARITY the plain similarity of the sets, which decides there, for any two lengths: a metric's complement."""
-    if min(len(a), len(b)) >= SIMILARITY * max(len(a), len(b)):
-        return aligned(a, b)
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return both / (len(a) + len(b) - both)
+    if len(places) < least:
+        return 0.0, common
+    if np.all(places[1:] > places[:-1]):
+        best = len(places)
+    else:
+        import bisect
+
+        tails: list[int] = []
+        for p in places.tolist():
+            k = bisect.bisect_left(tails, p)
+            tails[k : k + 1] = [p]
+        best = len(tails)
+    return (best / (n + m - best) if best >= least else 0.0), common
+
+
+def _with_texts(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
+    """pairs (p, q, ..) with left and right, their texts. texts: (_id, text)."""
+    wanted = keep(pairs.select(F.col("p").alias("_id")).distinct().unionByName(pairs.select(F.col("q").alias("_id")).distinct()))
+    texts = perhaps(texts, "_id", wanted)
+    return pairs.join(texts.select(F.col("_id").alias("p"), F.col("text").alias("left")), "p").join(texts.select(F.col("_id").alias("q"), F.col("text").alias("right")), "q")
+
+
+def _each_pair(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The labelled shingles of left and right; a text that comes again at once is read once."""
+    known = worker_cache("near words")
+    last = (None, None)
+    for left, right in zip(values(batch.column("left")), values(batch.column("right"))):
+        a = last[1] if left == last[0] else labelled(shingles(word_hashes(left or "", known)))
+        last = (left, a)
+        yield a, labelled(shingles(word_hashes(right or "", known)))
 
 
 def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
-    """The pairs (p, q), p < q, with their similarity. texts: (_id, text)."""
-    wanted = keep(pairs.select(F.col("p").alias("_id")).distinct().unionByName(pairs.select(F.col("q").alias("_id")).distinct()))
-    texts = perhaps(texts, "_id", wanted)
-    held = pairs.join(texts.select(F.col("_id").alias("p"), F.col("text").alias("left")), "p").join(texts.select(F.col("_id").alias("q"), F.col("text").alias("right")), "q").select("p", "q", "left", "right")
+    """The pairs (p, q), p < q, with sim and common, as compared() gives them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = worker_cache("near words")
         for batch in batches:
-            near, last = [], (None, None)
-            for left, right in zip(values(batch.column("left")), values(batch.column("right"))):
-                a = last[1] if left == last[0] else labelled(shingles(word_hashes(left, known)))
-                last = (left, a)
-                near.append(similarity(a, labelled(shingles(word_hashes(right, known)))))
-            yield pa.RecordBatch.from_arrays([batch.column("p"), batch.column("q"), pa.array(near, pa.float64())], names=["p", "q", "sim"])
+            got = [compared(a, b) for a, b in _each_pair(batch)]
+            yield pa.RecordBatch.from_arrays([batch.column("p"), batch.column("q"), pa.array([g[0] for g in got], pa.float64()), pa.array([g[1] for g in got], pa.int32())], names=["p", "q", "sim", "common"])
 
-    return held.mapInArrow(run, "p long, q long, sim double")
+    return _with_texts(pairs, texts, keep).select("p", "q", "left", "right").mapInArrow(run, "p long, q long, sim double, common int")
+
+
+def beyond(rows: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
+    """rows (rep, leader) to (rep, leader, token): the labelled shingles of rep that its leader has not; a token stands for a shingle and the leader."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for leader, rep, (a, b) in zip(batch.column("p").to_pylist(), batch.column("q").to_pylist(), _each_pair(batch)):
+                own = mix(b[~np.isin(b, a)] ^ mix(np.array([leader], np.int64).view(np.uint64)))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), rep, np.int64)), pa.array(np.full(len(own), leader, np.int64)), pa.array(own.view(np.int64))], names=["rep", "leader", "token"])
+
+    held = _with_texts(rows.select(F.col("leader").alias("p"), F.col("rep").alias("q")), texts, keep)
+    return held.select("p", "q", "left", "right").mapInArrow(run, "rep long, leader long, token long")
 
 
 #: Members of a bucket, beside its leading open one, that each open member of it is compared with in the second round.
 PARTNERS = 3
-#: Members of a bucket that are compared with all its others in the round after that, and then leave it; four times as many in each further round.
-LEADERS, GROWTH = 16, 4
 
 
 def _union(parts: list[DataFrame]) -> DataFrame:
@@ -223,47 +234,48 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
-def _near(compared: DataFrame) -> DataFrame:
-    return compared.where(F.col("sim") >= SIMILARITY).select("p", "q")
+def _near(pairs: DataFrame) -> DataFrame:
+    return pairs.where(F.col("sim") >= SIMILARITY).select("p", "q")
 
 
 def _verified(beside: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame | None:
-    """The pairs (p, rep) of beside as (p, q), p < q, with their similarity; none if there are no pairs."""
+    """The pairs (p, rep) of beside as (p, q), p < q, with sim and common; none if there are no pairs."""
     pairs = keep(beside.where("rep <> p").select(F.least("p", "rep").alias("p"), F.greatest("p", "rep").alias("q")).distinct())
     return None if pairs.isEmpty() else keep(linked(pairs, texts, keep))
 
 
-def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
+def links(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Keep) -> DataFrame:
     """reps(rep, n, keys), kept, one row per distinct text: links (p, q), p < q, that join what any two members of a bucket of similarity join.
 
-    The members of a bucket are compared with the one that shares most sketches with others (of a group of copies, that
-    nearest its source). Who is joined to it is done. The rest are compared with their own leader and some other members, and
-    then among themselves, each pair once, until nothing is left. At last who was joined to another meets the members of its
-    buckets that are in other classes, but those that the distances to the leader rule out. No bucket is paired with itself at
-    once and none is capped.
+    texts_of: from rows (_id) to their texts (_id, text), kept.
+
+    The members of a bucket are compared with its leader, the one that shares most sketches with others (of a group of copies,
+    that nearest its source). Who is not joined to it is open; open members are compared with a leader among themselves and
+    some other members. Then all pairs with an open member are found that can be similar at all (see reachable()), and
+    compared. No bucket is paired with itself and none is capped.
     """
     all_ = reps.select(F.explode("keys").alias("key"), "rep")
     if "parts" in reps.columns:
         all_ = all_.unionByName(keep(rare_keys(reps, keep)))
     shared = keep(all_.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
+    none = reps.select(F.col("rep").alias("p"), F.col("rep").alias("q")).where("false")
     # Kept tables, so that both sides of a join are plain exchanges and a hot bucket can be split.
     members = keep(all_.join(shared, "key"))
     if members.isEmpty():
-        return reps.select(F.col("rep").alias("p"), F.col("rep").alias("q")).where("false")
+        return none
     weight = keep(members.groupBy("rep").agg(F.sum("n").alias("w")))
     members = keep(members.join(weight, "rep").select("key", "rep", F.struct("w", -F.col("rep")).alias("rank")))
-    held = keep(perhaps(texts, "_id", keep(weight.select(F.col("rep").alias("_id")))))
+    held = texts_of(weight.select(F.col("rep").alias("_id")))
     leader = F.max_by("rep", "rank").alias("p")
     leaders = keep(members.groupBy("key").agg(leader))
-    found, compared = [], []
-    if (pairs := _verified(members.join(leaders, "key"), held, keep)) is not None:
-        found.append(_near(pairs))
-        compared.append(pairs)
+    found = []
+    first = _verified(members.join(leaders, "key"), held, keep)
+    if first is None:
+        return none
+    found.append(_near(first))
 
     def still_open(rows: DataFrame) -> DataFrame:
         """The rows of members that are not joined to the leader of their bucket."""
-        if not found:
-            return rows.join(keep(rows.groupBy("key").agg(leader)), "key").where("rep <> p").select("key", "rep", "rank")
         roots = keep(components(_union(found), keep))
         marked = keep(rows.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "rank", F.coalesce("root", "rep").alias("root")))
         led = keep(marked.groupBy("key").agg(F.max_by("root", "rank").alias("led")))
@@ -276,50 +288,48 @@ def links(reps: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
         beside = _union([open_.join(keep(open_.groupBy("key").agg(leader)), "key").select("p", "rep"), open_.join(partners, "key").select("p", "rep")])
         if (pairs := _verified(beside, held, keep)) is not None:
             found.append(_near(pairs))
-            compared.append(pairs)
-        open_ = keep(still_open(members))
-    tested, many = None, LEADERS
-    while not open_.isEmpty():
-        leads = keep(open_.groupBy("key", F.pmod(F.xxhash64("rep"), F.lit(many)).alias("s")).agg(F.min("rep").alias("p")).select("key", "p"))
-        beside = keep(open_.join(leads, "key").where("rep <> p").select("key", "p", "rep"))
-        pairs = beside.select(F.least("p", "rep").alias("p"), F.greatest("p", "rep").alias("q")).distinct()
-        pairs = keep(pairs if tested is None else pairs.join(tested, ["p", "q"], "left_anti"))
-        done = leads.withColumnRenamed("p", "rep")
+        pairs = reachable(members, leaders, reps, _union(found), first, held, keep)
         if not pairs.isEmpty():
-            compared.append(keep(linked(pairs, held, keep)))
-            near = _near(compared[-1])
-            found.append(near)
-            tested = pairs if tested is None else keep(tested.unionByName(pairs))
-            both = _union([near, near.select(F.col("q").alias("p"), F.col("p").alias("q"))]).withColumnRenamed("q", "rep")
-            done = done.unionByName(beside.join(both, ["p", "rep"], "left_semi").select("key", "rep"))
-        open_, many = keep(open_.select("key", "rep").join(done, ["key", "rep"], "left_anti")), many * GROWTH
-    if found and (pairs := _left(members, leaders, reps, found, compared, keep)) is not None:
-        found.append(_near(keep(linked(pairs, held, keep))))
-    return keep(_union(found).distinct()) if found else reps.select(F.col("rep").alias("p"), F.col("rep").alias("q")).where("false")
-
-
-def _left(members: DataFrame, leaders: DataFrame, reps: DataFrame, found: list[DataFrame], compared: list[DataFrame], keep: Keep) -> DataFrame | None:
-    """Pairs (p, q), p < q, of a bucket that links did not join and that were not compared; none if there are none.
-
-    One of the two left a round for a link, so it is in a class of two or more. One minus the similarity of sets is a metric:
-    two texts whose distances to the bucket's leader, to which all were compared, differ by more than 1 - SIMILARITY are not
-    similar, and neither are two whose lengths differ too much.
+            found.append(_near(keep(linked(pairs, held, keep))))
+    return keep(_union(found).distinct())
+
+
+def reachable(members: DataFrame, leaders: DataFrame, reps: DataFrame, found: DataFrame, first: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
+    """Pairs (p, q), p < q, kept, of different classes and one leader that may be similar: no pair of a bucket that is similar is left out, but those that links join.
+
+    Two texts of n and m shingles need c = least_common(n, m) common ones, of which the leader has at most min(a, b), a and b
+    being what each has in common with the leader. So they either have min(a, b) >= c, or share shingles that the leader has
+    not, at least c - min(a, b). As in a prefix join, rare ones first, one of the first of each must then be the same.
     """
-    roots = components(_union(found), keep)
-    roots = keep(roots.unionByName(roots.select(F.col("root").alias("id"), "root").distinct()))
-    marked = members.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "rank", F.coalesce("root", "rep").alias("root"), F.col("root").isNotNull().alias("joined"))
-    mixed = keep(marked.groupBy("key").agg(F.max_by("root", "rank").alias("led"), F.min("root").alias("a"), F.max("root").alias("b"), F.max("joined").alias("any")).where("a <> b and any").select("key", "led"))
-    if mixed.isEmpty():
-        return None
-    tested = keep(_union(compared).groupBy("p", "q").agg(F.max("sim").alias("sim")))
-    rows = keep(marked.join(mixed, "key").join(leaders.withColumnRenamed("p", "leader"), "key").join(reps.select("rep", "n"), "rep"))
-    apart = rows.select("key", "rep", F.least("rep", "leader").alias("p"), F.greatest("rep", "leader").alias("q"), "root", "led", "joined", "n").join(tested, ["p", "q"], "left")
-    rows = keep(apart.select("key", "rep", "root", "led", "joined", "n", F.when(F.col("p") == F.col("q"), 0.0).otherwise(1 - F.col("sim")).alias("far")))
-    a, b = rows.where("root <> led").alias("a"), rows.alias("b")
-    met = F.expr(f"a.key = b.key and a.root <> b.root and (a.joined or b.joined) and abs(a.far - b.far) <= {1 - SIMILARITY + 1e-9} and least(a.n, b.n) >= {SIMILARITY - 1e-9} * greatest(a.n, b.n)")
-    pairs = keep(a.join(b, met).select(F.least("a.rep", "b.rep").alias("p"), F.greatest("a.rep", "b.rep").alias("q")).distinct())
-    pairs = keep(pairs.join(tested, ["p", "q"], "left_anti"))
-    return None if pairs.isEmpty() else pairs
+    roots = keep(components(found, keep))
+    # What is known of a text and its leader: n, common shingles, class, and whether it is the leader's.
+    by_leader = keep(members.join(leaders.withColumnRenamed("p", "leader"), "key").where("rep <> leader").select("leader", "rep").distinct())
+    both = keep(first.select(F.col("p").alias("leader"), F.col("q").alias("rep"), "common").unionByName(first.select(F.col("q").alias("leader"), F.col("p").alias("rep"), "common")))
+    known = keep(by_leader.join(both, ["leader", "rep"]).join(reps.select("rep", "n"), "rep"))
+    rooted = known.join(roots.withColumnRenamed("id", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+    rooted = keep(rooted.join(roots.select(F.col("id").alias("leader"), F.col("root").alias("led")), "leader", "left").withColumn("open", F.col("root") != F.coalesce("led", "leader")).drop("led"))
+    # Of a leader: its shortest text, and the most that an open one has in common with it.
+    bounds = keep(rooted.groupBy("leader").agg(F.min("n").alias("shortest"), F.max(F.when(F.col("open"), F.col("common"))).alias("most")).where("most is not null"))
+    rows = keep(rooted.join(bounds, "leader"))
+    share = SIMILARITY / (1 + SIMILARITY)
+    # The longest partner that min(a, b) >= c leaves to an open text must not be shorter than the shortest there is.
+    alone = rows.where(F.col("common") >= share * (F.col("n") + F.greatest(F.col("shortest"), SIMILARITY * F.col("n"))) - 1e-6)
+    one, two = alone.where("open").alias("a"), alone.alias("b")
+    met = F.expr(f"a.leader = b.leader and a.root <> b.root and least(a.common, b.common) >= {share} * (a.n + b.n) - 1e-6")
+    pairs = [one.join(two, met).select(F.least("a.rep", "b.rep").alias("p"), F.greatest("a.rep", "b.rep").alias("q"))]
+    # Shingles that are shared beside the leader's; those of one text alone stand before all others in the order.
+    lacking = F.ceil(share * (F.col("n") + F.greatest(F.col("shortest"), SIMILARITY * F.col("n"))) - F.when(F.col("open"), F.col("common")).otherwise(F.least("common", "most")) - 1e-6)
+    rows = rows.withColumn("least", F.greatest(lacking, F.lit(1)).cast("int"))
+    useful = keep(rows.where(F.col("least") <= F.col("n") - F.col("common")))
+    tokens = keep(beyond(useful.select("rep", "leader"), texts, keep))
+    often = keep(tokens.groupBy("token").agg(F.count("*").alias("times")).where("times > 1"))
+    if not often.isEmpty():
+        shared = perhaps(tokens, "token", keep(often.select("token"))).join(often, "token")
+        lists = shared.groupBy("leader", "rep").agg(F.sort_array(F.collect_list(F.struct("times", "token"))).alias("all"))  # of one text
+        ready = keep(lists.join(useful, ["leader", "rep"]).where(F.size("all") >= F.col("least")).select("rep", "root", "open", F.explode(F.slice("all", F.lit(1), F.size("all") - F.col("least") + 1)).alias("x")).select("rep", "root", "open", "x.token"))
+        one, two = ready.where("open").alias("a"), ready.alias("b")
+        pairs.append(one.join(two, F.expr("a.token = b.token and a.root <> b.root")).select(F.least("a.rep", "b.rep").alias("p"), F.greatest("a.rep", "b.rep").alias("q")))
+    return keep(_union(pairs).distinct())
 
 
 def components(edges: DataFrame, keep: Keep) -> DataFrame:
@@ -338,21 +348,6 @@ def components(edges: DataFrame, keep: Keep) -> DataFrame:
     return now.select(F.col("u").alias("id"), F.col("v").alias("root"))
 
 
-def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per row of docs: doc_id, class_id (smallest doc_id of the class), class_size, kept.
-
-    Texts with the same words are one class before any search, so copies cost one row each. A null text is empty; texts
-    without words are alike only if equal, those of under five words only if their words are the same. Rows that repeat a
-    doc_id are one document. A row without doc_id is a class of its own, class_id null. An empty table gives none.
-    """
-    scratch = Scratch(docs.sparkSession)
-    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
-    try:
-        return _classes(own, scratch.keep)
-    finally:
-        scratch.drop()
-
-
 def rare_keys(reps: DataFrame, keep: Keep) -> DataFrame:
     """reps(rep, n, parts): (key, rep), of each short text its rarest shingles.
 
@@ -366,22 +361,65 @@ def rare_keys(reps: DataFrame, keep: Keep) -> DataFrame:
     return first.where("x.times > 1").select(F.xxhash64(F.lit("part"), "x.part").alias("key"), "rep")
 
 
-def _classes(own: DataFrame, keep: Keep) -> DataFrame:
-    marks = keep(signatures(own))
-    named = marks.where("doc_id is not null")
+def _classes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """near_classes() with mark, what tells the row's text from others, pinned."""
+    text = F.col(f"`{text_col}`").cast("string")
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), text_mark(text).alias("mark"), text.alias("text"))
+    scratch = Scratch(docs.sparkSession)
+    with small_batches(docs.sparkSession):
+        try:
+            return _classed(own, scratch.keep)
+        finally:
+            scratch.drop()
+
+
+def _classed(own: DataFrame, keep: Keep) -> DataFrame:
+    # A row's number stands for it from here on, as ids may be null or repeat; it is written, so it does not change.
+    marks = keep(signatures(own).withColumn("row", F.monotonically_increasing_id()))
     same = ["same_a", "same_b"]
-    groups = keep(named.groupBy(*same).agg(F.min("doc_id").alias("rep"), F.count("*").alias("size")))
-    reps = keep(named.join(groups, [named.same_a == groups.same_a, named.same_b == groups.same_b, named.doc_id == groups.rep], "left_semi").select(F.col("doc_id").alias("rep"), "n", "keys", "parts"))
-    roots = keep(components(links(reps, own.select(F.col("doc_id").alias("_id"), "text"), keep), keep))
-    classed = groups.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select(*same, F.coalesce("root", "rep").alias("class_id"), "size")
-    sizes = classed.groupBy("class_id").agg(F.sum("size").alias("class_size"))
-    ready = keep(classed.join(sizes, "class_id").select(*same, "class_id", "class_size"))
-    out = named.join(ready, same).select("doc_id", "class_id", "class_size", (F.col("doc_id") == F.col("class_id")).alias("kept"))
-    unnamed = marks.where("doc_id is null").select("doc_id", F.lit(None).cast("long").alias("class_id"), F.lit(1).cast("long").alias("class_size"), F.lit(True).alias("kept"))
-    return pin(out.unionByName(unnamed))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "mark", "row")).alias("one")
+    groups = keep(marks.groupBy(*same).agg(first, F.count("*").alias("size")).select(*same, F.col("one.row").alias("rep"), "one", "size"))
+    reps = keep(marks.join(groups.select(F.col("rep").alias("row")), "row", "left_semi").select(F.col("row").alias("rep"), "n", "keys", "parts"))
+    roots = keep(components(links(reps, _texts_of(own, groups, keep), keep), keep))
+    rooted = keep(groups.join(roots.withColumnRenamed("id", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep")))
+    stays = keep(rooted.groupBy("root").agg(F.min("one").alias("stay"), F.sum("size").alias("class_size")))
+    ready = keep(rooted.join(stays, "root").select(*same, F.col("stay.doc_id").alias("class_id"), F.col("stay.mark").alias("stay"), "class_size"))
+    out = marks.join(ready, same)
+    return pin(out.select("doc_id", "mark", "class_id", "class_size", (F.col("doc_id").eqNullSafe(F.col("class_id")) & (F.col("mark") == F.col("stay"))).alias("kept")))
+
+
+def _texts_of(own: DataFrame, groups: DataFrame, keep: Keep) -> Callable[[DataFrame], DataFrame]:
+    """A function from representatives wanted (_id) to their texts (_id, text), kept."""
+    named = groups.select(F.col("rep").alias("_id"), F.col("one.doc_id").alias("_doc"), F.col("one.mark").alias("_mark"))
+
+    def fetch(wanted: DataFrame) -> DataFrame:
+        who = keep(named.join(wanted, "_id", "left_semi"))
+        texts = perhaps(own, "mark", keep(who.select("_mark")))
+        got = keep(texts.join(who, F.col("doc_id").eqNullSafe(F.col("_doc")) & (F.col("mark") == F.col("_mark"))).select("_id", "text"))
+        return got if got.count() == who.count() else keep(got.dropDuplicates(["_id"]))  # rows that repeat id and text
+
+    return fetch
+
+
+def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per row of docs: doc_id, class_id (smallest doc_id of the class, null if none has one), class_size (rows), kept.
+
+    Texts with the same words are one class before any search, so copies cost one row each. A null text is empty; texts
+    without words are alike only if equal, those of under five words only if their words are the same. Ids may be null or
+    repeat with other texts: each row goes by its own text, and of a class the row of smallest id (nulls last, then by a hash
+    of the text) stays; rows that repeat both are judged alike. Columns of docs beside the two named are not read. An empty
+    table gives an empty result.
+    """
+    return _classes(docs, id_col, text_col).drop("mark")
 
 
 def near_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs with one document of each class, that of the smallest id; texts shuffle only for rows that a filter cannot clear."""
-    gone = pin(near_classes(docs, id_col, text_col).where("not kept").select(F.col("doc_id").alias("_gone")))
-    return without(docs, id_col, gone, filter_bits(gone.count()))
+    """docs with one row of each class, that of the smallest id (see near_classes); of rows that repeat id and text any one.
+
+    Texts shuffle only for rows that a filter cannot clear.
+    """
+    classes = _classes(docs, id_col, text_col)
+    gone = pin(classes.where("not kept").select("doc_id", "mark").distinct())
+    repeated = pin(classes.where("kept and class_size > 1").groupBy("doc_id", "mark").agg(F.count("*").alias("n")).where("n > 1").drop("n"))
+    keys = [F.col(f"`{id_col}`").cast("long"), text_mark(F.col(f"`{text_col}`"))]
+    return one_each(without(docs, keys, gone), keys, repeated)

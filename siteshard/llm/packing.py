@@ -15,13 +15,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import pin, small_batches, values, worker_cache
+from siteshard.llm.common import CACHE_BYTES, pin, small_batches, values, worker_cache
 
 CAPACITY = 2048
-#: Parts in which the pieces of one length are ranked, so that a common length is not ranked by one task.
-SALTS = 64
-#: Words whose ids a worker remembers, in a new and an old memory each.
-REMEMBERED = 400_000
+#: Pieces of one length that are ranked together: a common length is ranked in as many parts as this asks for, each by a task of its own.
+RANKED_TOGETHER = 100_000
+#: Parts of a length at most, so that the offsets of all parts, which are broadcast, have CAPACITY * MOST_PARTS rows at most.
+MOST_PARTS = 1_024
+#: Bytes that an entry of a memory takes beside its text and ids, chunks encoded at a time, longest chunk that is remembered.
+ENTRY, AT_ONCE, LONG_CHUNK = 190, 100_000, 64
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -35,8 +37,8 @@ def encoder(tokenizer_path: str):
     """A function from texts to ids as little-endian 32-bit bytes, for the word-end BPE file.
 
     The tokenizer drops white space and never joins what it or the split pattern separates, so ids are remembered by
-    blank-separated chunk and by part of a chunk; only parts not seen before are encoded, many in one call. Texts that
-    spell out a special token are encoded whole.
+    blank-separated chunk; only parts of chunks not seen before are encoded, many in one call. The memory is emptied when it
+    holds CACHE_BYTES. Texts that spell out a special token are encoded whole.
     """
     kept = worker_cache(tokenizer_path)
     if "tokenizer" not in kept:
@@ -49,36 +51,25 @@ def encoder(tokenizer_path: str):
         ends = np.zeros(own.get_vocab_size() + 1, bool)
         for token, at in own.get_vocab().items():
             ends[at] = token.endswith("</w>")
-        kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "parts": {}, "old chunks": {}, "old parts": {}}
-    tokenizer, ends, split = kept["tokenizer"], kept["ends"], kept["split"]
+        kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "bytes": 0}
+    tokenizer, ends, split, chunks = kept["tokenizer"], kept["ends"], kept["split"], kept["chunks"]
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def learn(words: list[str]) -> dict[str, bytes]:
-        """The chunks known, words among them. Full memories become the old ones, from which what is met again is taken over."""
-        for name in ("chunks", "parts"):
-            if len(kept[name]) > REMEMBERED:
-                kept[name], kept[f"old {name}"] = {}, kept[name]
-        chunks, old, parts, old_parts = kept["chunks"], kept["old chunks"], kept["parts"], kept["old parts"]
+        """The ids of all words: those remembered and those learned now, which are remembered for the next text."""
+        if kept["bytes"] > CACHE_BYTES:
+            chunks.clear()
+            kept["bytes"] = 0
         of: dict[str, list[str]] = {}
-        new: set[str] = set()
         for w in words:
-            if w in chunks or w in of:
-                continue
-            if (got := old.get(w)) is not None:
-                chunks[w] = got
-                continue
-            form = w.lower() if w.isascii() else unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
-            of[w] = found = [form] if form.isalpha() else split(form)
-            for part in found:
-                if part not in parts:
-                    if (got := old_parts.get(part)) is not None:
-                        parts[part] = got
-                    else:
-                        new.add(part)
-        if new:
-            order = sorted(new)
+            if w not in chunks and w not in of:
+                form = w.lower() if w.isascii() else unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
+                of[w] = [form] if form.isalpha() else split(form)
+        order = sorted({part for found in of.values() for part in found})
+        parts: dict[str, bytes] = {}
+        if order:
             ids = np.array(tokenizer.encode(" ".join(order), add_special_tokens=False).ids, "<u4")
             stops = (np.flatnonzero(ends[ids]) + 1).tolist()
             if len(stops) == len(order):
@@ -87,11 +78,14 @@ def encoder(tokenizer_path: str):
                     parts[part] = data[4 * first : 4 * last]
                     first = last
             else:
-                for part in order:
-                    parts[part] = whole(part)
-        for w, found in of.items():
-            chunks[w] = parts[found[0]] if len(found) == 1 else b"".join([parts[p] for p in found])
-        return chunks
+                parts = {part: whole(part) for part in order}
+        learned = {w: parts[found[0]] if len(found) == 1 else b"".join([parts[p] for p in found]) for w, found in of.items()}
+        long = {w: ids for w, ids in learned.items() if len(w) > LONG_CHUNK}
+        for w, ids in learned.items():
+            if len(w) <= LONG_CHUNK:
+                chunks[w] = ids
+                kept["bytes"] += ENTRY + len(w) + len(ids)
+        return {**chunks, **long} if long else chunks
 
     def encode_all(texts: Iterable[str]) -> Iterator[bytes]:
         for text in texts:
@@ -100,21 +94,20 @@ def encoder(tokenizer_path: str):
                 continue
             words = text.replace("\n", " ").split(" ")
             out = []
-            for at in range(0, len(words), REMEMBERED):
-                own = words[at : at + REMEMBERED]
-                chunks = kept["chunks"]
+            for at in range(0, len(words), AT_ONCE):
+                own = words[at : at + AT_ONCE]
                 try:
                     out.append(b"".join([chunks[w] for w in own]))
                 except KeyError:
-                    chunks = learn(own)
-                    out.append(b"".join([chunks[w] for w in own]))
+                    known = learn(own)
+                    out.append(b"".join([known[w] for w in own]))
             yield b"".join(out)
 
     return encode_all
 
 
 def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id: int = 0) -> DataFrame:
-    """docs(doc_id, text) to one row per piece; a null text is empty and has the end id alone."""
+    """docs(doc_id, text) to one row per piece, pinned; a null text is empty and has the end id alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import os
@@ -133,7 +126,8 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_i
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PIECES)
+    with small_batches(docs.sparkSession):
+        return pin(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PIECES))
 
 
 def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[int, int, int, int]]:
@@ -184,9 +178,11 @@ def pack(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
     Rows that repeat all columns are packed each for itself. A null doc_id is an id like others.
     """
-    salted = parts.withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(SALTS)))
-    counts = pin(salted.groupBy("length", "_salt").agg(F.count("*").alias("_n")))  # at most capacity * SALTS rows
-    histogram = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("_n").alias("n")).collect()}  # at most capacity rows
+    histogram = {r["length"]: r["n"] for r in parts.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most capacity rows
+    spark = parts.sparkSession
+    split = spark.createDataFrame([(length, min(MOST_PARTS, n // RANKED_TOGETHER + 1)) for length, n in histogram.items()], "length long, _parts int")
+    salted = parts.join(F.broadcast(split), "length").withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.col("_parts")))
+    counts = pin(salted.groupBy("length", "_salt").agg(F.count("*").alias("_n")))
     before = F.sum("_n").over(Window.partitionBy("length").orderBy("_salt")) - F.col("_n")
     offsets = counts.select("length", "_salt", before.alias("_before"))
     order = Window.partitionBy("length", "_salt").orderBy("doc_id", "piece", "start", "ids_crc32")
@@ -208,4 +204,4 @@ def pack(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 def pack_documents(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY) -> DataFrame:
     """Tokenise, cut what is longer than the capacity, and pack. An empty table gives an empty result."""
     own = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
-    return pack(pin(pieces(own, tokenizer_path, capacity)), capacity)
+    return pack(pieces(own, tokenizer_path, capacity), capacity)

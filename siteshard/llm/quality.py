@@ -16,15 +16,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import filter_bits, pin, small_batches, values, without, worker_cache
+from siteshard.llm.common import CACHE_BYTES, pin, small_batches, text_mark, values, without, worker_cache
 
-#: The fit reads at most SAMPLE labelled documents (those of smallest hash) of at most SAMPLE_CHARS characters.
-SAMPLE, SAMPLE_CHARS = 3_000, 20_000
+#: The fit reads at most SAMPLE labelled documents, those of smallest hash, whatever their length.
+SAMPLE = 4_000
 BUCKETS, WIDTH, EPOCHS, RATE, SEED = 1 << 16, 16, 6, 0.5, 11
 #: Two buckets beside the hashed ones: a word equal to the one before it (a word bigram of any word), and what every document has.
 AGAIN, ALWAYS = BUCKETS, BUCKETS + 1
 GRAMS = (3, 4)
-REMEMBERED, LONG_WORD = 300_000, 64
+#: Bytes that a word remembered takes beside its letters, longest word that is remembered.
+ENTRY, LONG_WORD = 260, 64
 
 
 @dataclass(frozen=True)
@@ -92,7 +93,7 @@ def score_one(text: str, model: Model, known: dict[str, tuple[float, int]]) -> f
     try:
         got = [known[w] for w in words]
     except KeyError:
-        if len(known) > REMEMBERED:
+        if len(known) * ENTRY > CACHE_BYTES:
             known.clear()
         got = []
         for w in words:
@@ -120,31 +121,45 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality") -> Model
     """docs(doc_id, text), labels(doc_id, label_col): learn from rows that are not held out. Rows without a label or text count not."""
     marked = labels.where(~held_out() & F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("_id"), F.col(label_col).cast("int").alias("_label"))
     chosen = F.broadcast(marked.orderBy(F.xxhash64("_id"), "_id", "_label").limit(SAMPLE))
-    rows = docs.where(F.length("text") <= SAMPLE_CHARS).join(chosen, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "_label")
+    rows = docs.where(F.col("text").isNotNull()).join(chosen, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "_label")
     got = rows.orderBy(F.xxhash64("doc_id"), "doc_id", "_label", "text").limit(SAMPLE).collect()
     return train([r["text"] for r in got], [r["_label"] for r in got])
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
-    """docs(doc_id, text) to doc_id, held_out, score, predicted. A null text scores as an empty one; repeated rows score alike."""
+    """docs(doc_id, text) to doc_id, held_out, score, predicted and _mark (of the text), pinned. A null text scores as an empty one; repeated rows score alike."""
     key = f"quality{zlib.crc32(model.weight.tobytes())}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = worker_cache(key)
         for batch in batches:
             got = [score_one(t or "", model, known) for t in values(batch.column("text"))]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(got, pa.float64())], names=["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("_mark"), pa.array(got, pa.float64())], names=["doc_id", "_mark", "score"])
 
-    scored = small_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double")
-    return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+    own = docs.select(F.col("doc_id").cast("long"), text_mark(F.col("text")).alias("_mark"), F.col("text").cast("string"))
+    with small_batches(docs.sparkSession):
+        scored = pin(own.mapInArrow(run, "doc_id long, _mark long, score double"))
+    return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "_mark")
 
 
-def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.3) -> DataFrame:
+def _classified(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, threshold: float) -> DataFrame:
     own = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
     return score(own, fit(own, labels), threshold)
 
 
+def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.3) -> DataFrame:
+    """One row per row of docs: doc_id, held_out, score (0 to 1), predicted.
+
+    A null text scores as an empty one, and an empty one as what every document has in common. Ids may be null (never held
+    out, never learned from) or repeat; rows that repeat id and text score alike. Labels without a document, and rows of labels
+    that repeat, are read as they stand. With labels of one class all scores are 0 or 1, without labels 0.5. Columns of docs
+    beside the two named are not read. An empty table gives an empty result.
+    """
+    return _classified(docs, labels, id_col, text_col, threshold).drop("_mark")
+
+
 def good_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.3) -> DataFrame:
-    """docs without those that score under the threshold; a row without id stays."""
-    gone = pin(classify(docs, labels, id_col, text_col, threshold).where("predicted = 0 and doc_id is not null").select("doc_id"))
-    return without(docs, id_col, gone, filter_bits(gone.count()))
+    """docs without those that score under the threshold, each row by its own text, also where its id is null or repeats."""
+    judged = _classified(docs, labels, id_col, text_col, threshold)
+    gone = pin(judged.where("predicted = 0").select("doc_id", "_mark").distinct())
+    return without(docs, [F.col(f"`{id_col}`").cast("long"), text_mark(F.col(f"`{text_col}`"))], gone)

@@ -107,7 +107,7 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return remove_repeated(table(spark, sf_dir, "documents")).drop("kept")
+    return remove_repeated(table(spark, sf_dir, "documents"), with_bytes=False)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

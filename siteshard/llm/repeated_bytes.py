@@ -253,23 +253,26 @@ def covered(own: DataFrame, keep: Keep) -> DataFrame:
     return found.join(cover, ["a", "c"]).select("d", "t", (F.col("start") + F.col("low")).alias("low"), (F.col("start") + F.col("high")).alias("high"))
 
 
-def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per row of docs: doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (binary: cuts may split a character).
+def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_bytes: bool = True) -> DataFrame:
+    """One row per row of docs, pinned: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, with_bytes, kept (binary: cuts may split a character).
 
     Every byte in a string of SPAN bytes that also starts elsewhere, in the same text or another, goes from all its places;
     what is left is not judged again. Null texts are empty, ids may be null or repeat (a row listed twice repeats its whole
-    text), texts of under SPAN bytes stay whole. An empty table gives an empty result.
+    text), texts of under SPAN bytes stay whole. Columns of docs beside the two named are not read. An empty table gives an
+    empty result.
     """
     scratch = Scratch(docs.sparkSession)
     body = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
-    own = small_batches(docs).select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(body).alias("t"), body.cast("binary").alias("body"))
-    try:
-        ranges = pin(covered(own.select("d", "t", "body"), scratch.keep).groupBy("d", "t").agg(F.collect_set(F.struct("low", "high")).alias("ranges")))
-    finally:
-        scratch.drop()
-    bits = filter_bits(ranges.count())
-    probed = probe(own, bloom(ranges.select(F.explode(bloom_slots([F.col("d")], bits)).alias("slot"))), [F.col("d")], bits, "_maybe")
-    none = F.lit(None).cast("array<struct<low:bigint,high:bigint>>")
-    clear = probed.where("not _maybe").select("doc_id", "body", none.alias("ranges"))
-    touched = probed.where("_maybe").join(ranges, ["d", "t"], "left").select("doc_id", "body", "ranges")
-    return clear.unionByName(touched).mapInArrow(_strip, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(body).alias("t"), body.cast("binary").alias("body"))
+    with small_batches(docs.sparkSession):
+        try:
+            ranges = pin(covered(own.select("d", "t", "body"), scratch.keep).groupBy("d", "t").agg(F.collect_set(F.struct("low", "high")).alias("ranges")))
+        finally:
+            scratch.drop()
+        bits = filter_bits(ranges.count())
+        probed = probe(own, bloom(ranges.select(F.explode(bloom_slots([F.col("d")], bits)).alias("slot"))), [F.col("d")], bits, "_maybe")
+        none = F.lit(None).cast("array<struct<low:bigint,high:bigint>>")
+        clear = probed.where("not _maybe").select("doc_id", "body", none.alias("ranges"))
+        touched = probed.where("_maybe").join(ranges, ["d", "t"], "left").select("doc_id", "body", "ranges")
+        out = clear.unionByName(touched).mapInArrow(_strip, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+        return pin(out if with_bytes else out.drop("kept"))

@@ -15,11 +15,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import small_batches, values, worker_cache
+from siteshard.llm.common import CACHE_BYTES, pin, small_batches, values, worker_cache
 
 SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
-REMEMBERED, LONG_WORD = 300_000, 64
+#: Bytes that a word remembered takes, longest word that is remembered.
+ENTRY, LONG_WORD = 260, 64
 
 
 def zipf_vocabulary(model_path: str) -> list[tuple[str, float]]:
@@ -81,7 +82,7 @@ class Counter:
             if got is None:
                 got = self.best(SPACE + word)
                 if len(word) <= LONG_WORD:
-                    if len(known) > REMEMBERED:
+                    if len(known) * ENTRY > CACHE_BYTES:
                         known.clear()
                     known[word] = got
             pieces += got[0]
@@ -90,7 +91,11 @@ class Counter:
 
 
 def count_tokens(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_tokens, log_prob (rounded to 6 places) per row. A null or empty text has 0 tokens; any length is counted whole."""
+    """doc_id, n_tokens, log_prob (rounded to 6 places) per row of docs, pinned.
+
+    A null or empty text has 0 tokens; any length is counted whole. Ids may be null or repeat: each row is counted for itself.
+    Columns of docs beside the two named are not read. An empty table gives an empty result.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept = worker_cache(f"unigram{model_path}")
@@ -100,5 +105,6 @@ def count_tokens(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_
             got = [kept["counter"].text(t or "") for t in values(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([g[0] for g in got], pa.int64()), pa.array([round(g[1], 6) for g in got], pa.float64())], names=["doc_id", "n_tokens", "log_prob"])
 
-    own = small_batches(docs).select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").cast("string").alias("text"))
-    return own.mapInArrow(run, "doc_id long, n_tokens long, log_prob double")
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").cast("string").alias("text"))
+    with small_batches(docs.sparkSession):
+        return pin(own.mapInArrow(run, "doc_id long, n_tokens long, log_prob double"))

@@ -126,10 +126,13 @@ def suffix(host: Column) -> Column:
 
 
 def fit(pages: DataFrame) -> Trees:
-    """pages(url, host, path, label 'allow'/'block'): label from rules or people. With one class the score is constant; with none, allow."""
+    """pages(page_id, url, host, path, label 'allow'/'block'): label from rules or people. With one class the score is constant; with none, allow."""
     features = lexical(F.col("url"), F.col("host"), F.col("path"))
-    sample = pages.where(F.col("label").isNotNull()).select(F.col("label"), suffix(F.col("host")).alias("suffix"), F.xxhash64("url").alias("_order"), *[c.alias(k) for k, c in features.items()])
-    rows = sample.orderBy("_order", "label").limit(SAMPLE).collect()
+    labelled = pages.where(F.col("label").isNotNull()).withColumn("_order", F.xxhash64("page_id", "url"))
+    many = labelled.count()
+    # The hash is bounded by the number of URLs first, so that tasks send the driver little more than the sample.
+    some = labelled.where(F.col("_order") <= min(2**63 - 1, int(1.2 * SAMPLE / max(1, many) * 2**64) - 2**63))
+    rows = some.select("label", suffix(F.col("host")).alias("suffix"), "_order", *[c.alias(k) for k, c in features.items()]).orderBy("_order", "label").limit(SAMPLE).collect()
     y = np.array([float(r["label"] == "block") for r in rows])
     if not len(y) or y.min() == y.max():
         return Trees(base=-1.0 if not len(y) or y[0] == 0 else 1.0)
@@ -162,7 +165,9 @@ def margin(model: Trees) -> Column:
 def judge(pages: DataFrame, rules: list[Rule] = RULES, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
     """One row per row of pages: page_id, host, path, rule, verdict, score (share of block by the trees, also where a rule decides).
 
-    A null or odd URL has empty parts and is judged by the trees; ids may be null or repeat. An empty table gives none.
+    A null or odd URL has empty parts and is judged by the trees; ids may be null or repeat, each row is judged by its own URL.
+    Of rules that fit and are equally long the first in order of text decides. Columns of pages beside the two named are not
+    read. An empty table gives an empty result.
     """
     host, path = parts(F.col("url"))
     split = pages.select(F.col(f"`{id_col}`").alias("page_id"), F.col(f"`{url_col}`").alias("url")).withColumn("host", host).withColumn("path", path)

@@ -7,10 +7,11 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from siteshard.llm import decontaminate, exact_dedup, line_dedup, near_dedup, packing, quality, repeated_bytes, token_counts, url_filter
 from siteshard.llm.chat_format import collapse_and_render
-from siteshard.llm.common import bloom, bloom_slots, filter_bits, perhaps, pin, without
+from siteshard.llm.common import bloom, bloom_slots, one_each, perhaps, pin, small_batches, without
 from siteshard.llm.registry import ORACLE_SQL, QUERIES, tokenizer_file
 
 WORDS = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon".split()
@@ -36,8 +37,10 @@ def test_bloom_filter_loses_nothing(spark):
     keys = pin(spark.createDataFrame([(k,) for k in range(0, 3000, 7)] + [(None,)], "k long"))
     near = {r["k"] for r in perhaps(rows, "k", keys).collect()}
     assert set(range(0, 3000, 7)) <= near and len(near) < 600
-    left = {r["k"] for r in without(rows.unionByName(spark.createDataFrame([(None,)], "k long")), "k", keys, filter_bits(429)).collect()}
-    assert left == set(range(3000)) - set(range(0, 3000, 7))
+    left = [r["k"] for r in without(rows.unionByName(spark.createDataFrame([(None,)], "k long")), [F.col("k")], keys).collect()]
+    assert sorted(left) == sorted(set(range(3000)) - set(range(0, 3000, 7)))
+    twice = rows.unionByName(rows)
+    assert sorted(r["k"] for r in one_each(twice, [F.col("k")], pin(rows.where("k < 5"))).collect()) == sorted([*range(3000), *range(5, 3000)])
     assert bloom(rows.selectExpr("k as slot").where("false")).count() == 0 and bloom_slots is not None
 
 
@@ -149,9 +152,35 @@ def test_plan_covers_every_count():
         check_packing(rows, capacity)
 
 
+def signs(text):
+    """Shingles of five words, each with its occurrence number, by their words."""
+    words = [w.strip("*%,!.") for w in (text or "").lower().split()]
+    words = [w for w in words if w]
+    found, seen = [], Counter()
+    for k in range(max(1, len(words) - 4)) if words else ():
+        own = tuple(words[k : k + 5])
+        found.append((own, seen[own]))
+        seen[own] += 1
+    return found
+
+
+def common_in_order(a, b):
+    row = [0] * (len(b) + 1)
+    for x in a:
+        before = 0
+        for k, y in enumerate(b, 1):
+            before, row[k] = row[k], before + 1 if x == y else max(row[k], row[k - 1])
+    return row[-1]
+
+
+def similar(a, b):
+    both = common_in_order(a, b) if a and b and 1.8 * len(set(a) & set(b)) >= 0.8 * (len(a) + len(b)) - 1e-9 else 0
+    return both and both >= 0.8 * (len(a) + len(b) - both) - 1e-9
+
+
 def true_pairs(texts):
-    sets = [set(near_dedup.shingles(near_dedup.word_hashes(t or "", {})).tolist()) for t in texts]
-    return {(a, b) for a in range(len(texts)) for b in range(a + 1, len(texts)) if sets[a] and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    found = [signs(t) for t in texts]
+    return {(a, b) for a in range(len(texts)) for b in range(a + 1, len(texts)) if similar(found[a], found[b])}
 
 
 def test_near_dedup_equals_brute_force(spark):
@@ -184,7 +213,7 @@ def test_near_dedup_equals_brute_force(spark):
     assert sorted(r["doc_id"] for r in kept.collect()) == sorted(sizes) and kept.columns == frame(spark, texts).columns
     assert near_dedup.near_classes(frame(spark, texts).where("false")).count() == 0
     odd = spark.createDataFrame([(None, "a b c d e f"), (None, "a b c d e f"), (3, "a b c d e f")], "doc_id long, text string")
-    assert sorted(str(r["class_id"]) for r in near_dedup.near_classes(odd).collect()) == ["3", "None", "None"]
+    assert sorted((str(r["doc_id"]), r["class_id"], r["class_size"], r["kept"]) for r in near_dedup.near_classes(odd).collect()) == [("3", 3, 3, True), ("None", 3, 3, False), ("None", 3, 3, False)]
 
 
 def test_near_dedup_of_short_texts(spark):
@@ -216,32 +245,180 @@ def test_near_links_to_joined_members(spark):
     texts = [" ".join(source)] + [" ".join(c) for c in copies]
     texts += [" ".join(change(c, {20 + draw.randrange(8), 60 + draw.randrange(8), 100 + draw.randrange(8), 140 + draw.randrange(8)})) for c in copies[:40]]
     keys = {}
-    rows, signs = [], []
+    rows, found_of = [], []
     for k, t in enumerate(texts):
         found = near_dedup.labelled(near_dedup.shingles(near_dedup.word_hashes(t, keys)))
-        signs.append(set(found.tolist()))
+        found_of.append(found)
         rows.append((k, len(found), [1]))
     reps = spark.createDataFrame(rows, "rep long, n int, keys array<long>")
     from siteshard.llm.common import Scratch
 
     scratch = Scratch(spark)
     try:
-        root = {r["id"]: r["root"] for r in near_dedup.components(near_dedup.links(scratch.keep(reps), spark.createDataFrame(list(enumerate(texts)), "_id long, text string"), scratch.keep), scratch.keep).collect()}
+        held = spark.createDataFrame(list(enumerate(texts)), "_id long, text string")
+        found = near_dedup.links(scratch.keep(reps), lambda wanted: held.join(wanted, "_id", "left_semi"), scratch.keep)
+        root = {r["id"]: r["root"] for r in near_dedup.components(found, scratch.keep).collect()}
     finally:
         scratch.drop()
     for a in range(len(texts)):
         for b in range(a):
-            both = len(signs[a] & signs[b])
-            if both >= 0.8 * (len(signs[a]) + len(signs[b]) - both):
+            if near_dedup.compared(found_of[a], found_of[b])[0] >= 0.8:
                 assert root.get(a, a) == root.get(b, b), (a, b)
 
 
-def test_banded_alignment():
+@pytest.mark.parametrize("seed", range(4))
+def test_near_links_of_graded_texts(spark, seed):
+    """One bucket of truncated, extended and edited versions, versions of versions and strangers: classes are those of brute force."""
+    draw = random.Random(100 + seed)
+    source = sentence(draw, 120).split()
+    texts = [source]
+    for _ in range(90):
+        own = list(draw.choice(texts))
+        for _ in range(draw.randint(0, 5)):
+            own[draw.randrange(len(own))] = "new" + str(draw.randint(0, 30))
+        kind = draw.randint(0, 4)
+        own = own[: draw.randint(70, len(own))] if kind == 0 and len(own) > 70 else own + sentence(draw, draw.randint(1, 60)).split() if kind == 1 else sentence(draw, 90).split() if kind == 2 else own
+        texts.append(own)
+    texts = [" ".join(t) for t in dict.fromkeys(map(tuple, texts))]
+    rows = [(k, len(signs(t)), [1]) for k, t in enumerate(texts)]
+    from siteshard.llm.common import Scratch
+
+    scratch = Scratch(spark)
+    try:
+        held = spark.createDataFrame(list(enumerate(texts)), "_id long, text string")
+        found = near_dedup.links(scratch.keep(spark.createDataFrame(rows, "rep long, n int, keys array<long>")), lambda wanted: held.join(wanted, "_id", "left_semi"), scratch.keep)
+        got = {r["id"]: r["root"] for r in near_dedup.components(found, scratch.keep).collect()}
+    finally:
+        scratch.drop()
+    root = list(range(len(texts)))
+
+    def find(k):
+        return k if root[k] == k else find(root[k])
+
+    for a, b in sorted(true_pairs(texts)):
+        x, y = find(a), find(b)
+        root[max(x, y)] = min(x, y)
+    assert {k: got.get(k, k) for k in range(len(texts))} == {k: find(k) for k in range(len(texts))}
+
+
+def test_alignment_decides():
     a = np.arange(100, dtype=np.uint64)
-    assert near_dedup.aligned(a, a) == 1 and near_dedup.aligned(a, a[:70]) == 0 and near_dedup.aligned(a, a + np.uint64(1000)) == 0
-    assert near_dedup.aligned(a, np.delete(a, [5, 50])) == 0.98
-    swapped = np.concatenate([a[50:], a[:50]])
-    assert near_dedup.aligned(a, swapped) == 1  # the same set of shingles
+    assert near_dedup.compared(a, a) == (1, 100) and near_dedup.compared(a, a[:70]) == (0, 70) and near_dedup.compared(a, a + np.uint64(1000)) == (0, 0)
+    assert near_dedup.compared(a, np.delete(a, [5, 50])) == (0.98, 98)
+    assert near_dedup.compared(a, np.concatenate([a[50:], a[:50]])) == (0, 100)  # the same shingles in another order
+    draw = random.Random(6)
+    for _ in range(300):
+        own = draw.sample(range(60), draw.randint(10, 60))
+        other = [x if draw.random() > 0.1 else 100 + x for x in own]
+        cut, to = draw.randrange(len(other)), draw.randrange(1, 12)
+        other = other[:cut] + other[cut + to :] + other[cut : cut + to]
+        best = common_in_order(own, other)
+        share = best / (len(own) + len(other) - best)
+        got, both = near_dedup.compared(np.array(own, np.uint64), np.array(other, np.uint64))
+        assert both == len(set(own) & set(other)) and got == pytest.approx(share if share >= 0.8 - 1e-12 else 0)
+
+
+ODD = [(None, "the first text has no id"), (None, "the second text has none either"), (None, None), (7, "plain words stand here today"), (7, "another text of seven"), (7, "plain words stand here today"), (8, ""), (9, "alone " * 30)]
+
+
+def odd(spark):
+    """Null ids with other texts, an id with two texts, a row that repeats, and columns named like those used inside."""
+    return spark.createDataFrame([(i, t, "x", 1.5, "y", 3) for i, t in ODD], "doc_id long, text string, _maybe string, _key0 double, mark string, n int").repartition(3)
+
+
+def rows_of(df):
+    return Counter((r["doc_id"], r["text"]) for r in df.collect())
+
+
+def test_null_and_repeated_ids(spark):
+    """Every filter and every per-row operator goes by the row's own text; nothing unique is lost."""
+    docs = odd(spark)
+    each = Counter(ODD)
+    once = Counter(dict.fromkeys(each, 1))
+    assert rows_of(exact_dedup.exact_dedup(docs)) == once - Counter([(None, None)])  # null and empty are equal texts, the larger id stays
+    kept = near_dedup.near_dedup(docs)
+    assert kept.columns == docs.columns and rows_of(kept) == once - Counter([(None, None)])
+    benchmark = spark.createDataFrame([(1, "another text of seven"), (1, "the first text has no id")], "item_id long, text string")
+    assert rows_of(decontaminate.decontaminate(docs, benchmark)) == each - Counter([(7, "another text of seven"), (None, "the first text has no id")])
+    labels = spark.createDataFrame([(k, 1) for k in (8, 9)], "doc_id long, quality int")
+    assert rows_of(quality.good_documents(docs, labels)) == each
+    assert quality.classify(docs, labels).count() == len(ODD)
+    lines = spark.createDataFrame([(2, "a\nb\nc\nq"), (2, "x\ny\nz\nw"), (1, "a\nb\nc"), (None, "x\ny\nz"), (None, "k\nl\nm")], "doc_id long, text string")
+    assert rows_of(line_dedup.dedup_lines(lines)) == Counter([(2, "q"), (2, "w"), (1, "a\nb\nc"), (None, "x\ny\nz"), (None, "k\nl\nm")])
+    for got in (token_counts.count_tokens(docs, tokenizer_file("piece_bpe_32k.model")), repeated_bytes.remove_repeated(docs), packing.pack_documents(docs, tokenizer_file("word_bpe_49k.json"))):
+        assert Counter(r["doc_id"] for r in got.collect()) == Counter(i for i, _ in ODD)
+
+
+def test_text_ids_of_conversations(spark):
+    rows = [("c-1", 0, "user", "a"), ("c-1", 1, "assistant", "b"), ("none", 0, "user", "z"), (None, 0, "user", "y"), (None, 0, "user", "y")]
+    df = spark.createDataFrame([(*r, 1, "w") for r in rows], "conv_id string, turn long, role string, text string, k int, a string")
+    got = {r["conv_id"]: (r["n_turns"], r["n_copies"]) for r in collapse_and_render(df).collect()}
+    assert got == {"c-1": (2, 1), "none": (1, 1), None: (2, 1)}
+    long = spark.createDataFrame([(1, k, "user", "x" * 20) for k in range(5000)] + [(2, k, "user", "x" * 20) for k in range(4999)], "conv_id long, turn long, role string, text string")
+    assert [(r["conv_id"], r["n_turns"]) for r in collapse_and_render(long).collect()] == [(1, 5000)]
+
+
+def test_blocks_of_items(spark, monkeypatch):
+    """More items than one pass takes: one row per row all the same, rows that repeat included, and every item is searched for."""
+    draw = random.Random(9)
+    items = [sentence(draw, 30) for _ in range(9)]
+    texts = [sentence(draw, 40) + " " + i + " " + sentence(draw, 40) for i in items] + [sentence(draw, 50)]
+    ids = [None if k % 4 == 0 else k for k in range(10)]
+    docs = spark.createDataFrame([*zip(ids, texts), (1, texts[1]), (None, texts[0])], "doc_id long, text string")
+    benchmark = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    got = []
+    for size in (2_000, 4):
+        monkeypatch.setattr(decontaminate, "BLOCK", size)
+        got.append(sorted((str(r["doc_id"]), r["item_id"] if r["contaminated"] else None, r["contaminated"]) for r in decontaminate.contaminated(docs, benchmark).collect()))
+    assert got[0] == got[1] and len(got[0]) == 12 and sum(g[2] for g in got[0]) == 11
+
+
+def test_scores_equal_the_formula(spark):
+    """Each score against the softmax over the average of the bucket vectors, computed without the memory of words."""
+    draw = random.Random(5)
+    texts = [sentence(draw, draw.randint(1, 80)) for _ in range(40)] + ["again again again", "", "ünï çödé " * 9]
+    labels = [int(draw.random() < 0.5) for _ in texts]
+    model = quality.train(texts, labels)
+    got = {r["doc_id"]: r["score"] for r in quality.score(frame(spark, [*texts, None]).select("doc_id", "text"), model).collect()}
+    for k, text in enumerate([*texts, None]):
+        words = (text or "").split()
+        of = [quality.ALWAYS] + [b for w in words for b in quality.buckets(w)] + [quality.AGAIN for a, b in zip(words, words[1:]) if a == b]
+        assert got[k] == pytest.approx(1 / (1 + np.exp(-np.mean([model.weight[b] for b in of]))))
+
+
+def test_tree_verdicts(spark):
+    """Verdicts and scores of URLs that no rule fits against a walk through the trees in Python."""
+    draw = random.Random(14)
+    urls = [f"https://site{draw.randint(0, 30)}.{draw.choice(['com', 'net', 'org', 'io', 'dev'])}/{draw.choice(['en', 'de', 'es', 'fr'])}/{draw.randint(0, 99)}{'?a=1&b=2' * draw.randint(0, 2)}" for _ in range(600)] + [None, "odd", "://", "ftp://x"]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    host, path = url_filter.parts(F.col("url"))
+    split = pages.withColumn("host", host).withColumn("path", path)
+    rule, verdict = url_filter.matched(F.col("host"), F.col("path"), url_filter.RULES)
+    ruled = split.withColumn("rule", rule).withColumn("label", verdict)
+    model = url_filter.fit(ruled)
+    columns = url_filter.lexical(F.col("url"), F.col("host"), F.col("path"))
+    facts = {r["page_id"]: r for r in ruled.select("page_id", "label", url_filter.suffix(F.col("host")).alias("suffix"), *[c.alias(k) for k, c in columns.items()]).collect()}
+    got = {r["page_id"]: r for r in url_filter.judge(pages).collect()}
+    assert model.trees and len(got) == len(urls)
+    for k, row in facts.items():
+        x = [*[row[c] for c in columns], model.suffix_rate.get(row["suffix"], model.prior)]
+        total = model.base
+        for node in model.trees:
+            while not isinstance(node, float):
+                node = node[2] if x[node[0]] <= node[1] else node[3]
+            total += node
+        score = 1 / (1 + np.exp(-total))
+        assert got[k]["score"] == pytest.approx(score, abs=1e-8) and got[k]["verdict"] == (row["label"] or ("block" if score > 0.5 else "allow"))
+    n = sum(ord(c) > 0 for c in urls[0])
+    counts = Counter(urls[0])
+    assert facts[0]["length"] == n and facts[0]["digit_ratio"] == pytest.approx(sum(c.isdigit() for c in urls[0]) / n) and facts[0]["entropy"] == pytest.approx(-sum(v / n * np.log2(v / n) for v in counts.values()), abs=1e-8)
+
+
+def test_batch_settings_come_back(spark):
+    before = {k: spark.conf.get(k) for k in ("spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch")}
+    with small_batches(spark):
+        assert spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "1000"
+    assert before == {k: spark.conf.get(k) for k in before}
 
 
 def test_decontamination(spark):
