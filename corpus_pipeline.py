@@ -14,27 +14,30 @@ from siteshard.llm.registry import tokenizer_file
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier, learned from the labels of those given, rejects go."""
+    """Documents that the classifier, learned from the labels of those given, rejects go.
+
+    Each row goes by its own text, also where its id is null or repeats; a null text is an empty one. Columns stay as they are.
+    """
     return good_documents(docs, table(spark, sf_dir, "labels"))
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts the one of largest doc_id stays."""
+    """Of equal texts (A-Z lower-cased; null is empty) the row of largest doc_id stays, one row where id and text repeat."""
     return exact_dedup(docs)
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each class of near-duplicates the one of smallest doc_id stays."""
+    """Of each class of near-duplicates the row of smallest doc_id stays (nulls last), one row where id and text repeat."""
     return near_dedup(docs)
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with a benchmark item, whole or in other words, go."""
+    """Documents with a benchmark item, whole or in other words, go; each row by its own text. Without items none goes."""
     return decontaminate(docs, table(spark, sf_dir, "benchmark"))
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row per piece of a document, with its place in a sequence."""
+    """One row per piece of a document, with its place in a sequence; each row of docs is packed for itself, an empty text as one id."""
     return pack_documents(docs, tokenizer_file("word_bpe_49k.json"))
 
 
