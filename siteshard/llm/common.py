@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 #: Bits of one hash function's part of a Bloom filter: at least, at most (2 parts of 2**27 bits are 32 MB, which bounds the broadcast).
 MIN_BITS, MAX_BITS = 1 << 17, 1 << 27
 #: Rows and bytes of texts in an Arrow batch; a batch has one row at least.
-BATCH_ROWS, BATCH_BYTES = 1_000, 16 << 20
+BATCH_ROWS, BATCH_BYTES = 1_000, 4 << 20
 #: Bytes that a Python worker remembers of words at most.
 CACHE_BYTES = 40 << 20
 #: Bits in one bitmap of Spark's bitmap functions.
@@ -56,6 +56,7 @@ class Scratch:
         jvm = self.spark._jvm
         path = jvm.org.apache.hadoop.fs.Path(self.root)
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+        give_back()
 
 
 def filter_bits(rows: int) -> int:

@@ -245,7 +245,7 @@ def _verified(beside: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame | No
 
 
 def links(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Keep) -> DataFrame:
-    """reps(rep, n, keys), kept, one row per distinct text: links (p, q), p < q, that join what any two members of a bucket of similarity join.
+    """reps(rep, n, keys), kept, one row per distinct text: links (p, q) that join all that similar members of buckets join, but not each such pair.
 
     texts_of: from rows (_id) to their texts (_id, text), kept.
 
@@ -268,40 +268,41 @@ def links(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Kee
     held = texts_of(weight.select(F.col("rep").alias("_id")))
     leader = F.max_by("rep", "rank").alias("p")
     leaders = keep(members.groupBy("key").agg(leader))
-    found = []
     first = _verified(members.join(leaders, "key"), held, keep)
     if first is None:
         return none
-    found.append(_near(first))
+    roots = keep(components(_near(first), keep))
 
-    def still_open(rows: DataFrame) -> DataFrame:
-        """The rows of members that are not joined to the leader of their bucket."""
-        roots = keep(components(_union(found), keep))
-        marked = keep(rows.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "rank", F.coalesce("root", "rep").alias("root")))
-        led = keep(marked.groupBy("key").agg(F.max_by("root", "rank").alias("led")))
-        return marked.join(led, "key").where("root <> led").select("key", "rep", "rank")
+    def more(near: DataFrame) -> DataFrame:
+        """The classes that links join when added to those there are, which are stars by now."""
+        return keep(components(_union([_stars(roots), near]), keep))
 
-    open_ = keep(still_open(members))
+    marked = keep(members.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "rank", F.coalesce("root", "rep").alias("root")))
+    led = keep(marked.groupBy("key").agg(F.max_by("root", "rank").alias("led")))
+    open_ = keep(marked.join(led, "key").where("root <> led").select("key", "rep", "rank"))
     if not open_.isEmpty():
         others = [F.max_by("rep", F.xxhash64(F.lit(k), "rep")).alias(f"p{k}") for k in range(PARTNERS)]
         partners = keep(members.groupBy("key").agg(*others).select("key", F.explode(F.array_distinct(F.array(*[f"p{k}" for k in range(PARTNERS)]))).alias("p")))
         beside = _union([open_.join(keep(open_.groupBy("key").agg(leader)), "key").select("p", "rep"), open_.join(partners, "key").select("p", "rep")])
         if (pairs := _verified(beside, held, keep)) is not None:
-            found.append(_near(pairs))
-        pairs = reachable(members, leaders, reps, _union(found), first, held, keep)
+            roots = more(_near(pairs))
+        pairs = reachable(members, leaders, reps, roots, first, held, keep)
         if not pairs.isEmpty():
-            found.append(_near(keep(linked(pairs, held, keep))))
-    return keep(_union(found).distinct())
+            return _union([_stars(roots), _near(keep(linked(pairs, held, keep)))])
+    return _stars(roots)
 
 
-def reachable(members: DataFrame, leaders: DataFrame, reps: DataFrame, found: DataFrame, first: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
+def _stars(roots: DataFrame) -> DataFrame:
+    return roots.where("id <> root").select(F.col("root").alias("p"), F.col("id").alias("q"))
+
+
+def reachable(members: DataFrame, leaders: DataFrame, reps: DataFrame, roots: DataFrame, first: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
     """Pairs (p, q), p < q, kept, of different classes and one leader that may be similar: no pair of a bucket that is similar is left out, but those that links join.
 
     Two texts of n and m shingles need c = least_common(n, m) common ones, of which the leader has at most min(a, b), a and b
     being what each has in common with the leader. So they either have min(a, b) >= c, or share shingles that the leader has
     not, at least c - min(a, b). As in a prefix join, rare ones first, one of the first of each must then be the same.
     """
-    roots = keep(components(found, keep))
     # What is known of a text and its leader: n, common shingles, class, and whether it is the leader's.
     by_leader = keep(members.join(leaders.withColumnRenamed("p", "leader"), "key").where("rep <> leader").select("leader", "rep").distinct())
     both = keep(first.select(F.col("p").alias("leader"), F.col("q").alias("rep"), "common").unionByName(first.select(F.col("q").alias("leader"), F.col("p").alias("rep"), "common")))

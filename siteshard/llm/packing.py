@@ -9,21 +9,24 @@ from __future__ import annotations
 import unicodedata
 import zlib
 from collections.abc import Iterable, Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import CACHE_BYTES, pin, small_batches, values, worker_cache
+from siteshard.llm.common import pin, small_batches, values, worker_cache
 
 CAPACITY = 2048
 #: Pieces of one length that are ranked together: a common length is ranked in as many parts as this asks for, each by a task of its own.
 RANKED_TOGETHER = 100_000
 #: Parts of a length at most, so that the offsets of all parts, which are broadcast, have CAPACITY * MOST_PARTS rows at most.
 MOST_PARTS = 1_024
-#: Bytes that an entry of a memory takes beside its text and ids, chunks encoded at a time, longest chunk that is remembered.
-ENTRY, AT_ONCE, LONG_CHUNK = 190, 100_000, 64
+#: Bytes that the memory of chunks takes in a worker at most; bytes of an entry beside its text; chunks looked up at a time; longest chunk that is remembered.
+CACHE_BYTES, ENTRY, AT_ONCE, LONG_CHUNK = 72 << 20, 150, 50_000, 64
+#: Slots that tell whether a chunk was met before, a byte each: a chunk is remembered from its second time on, as most of the rare ones never come again.
+SLOTS = 1 << 23
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
@@ -37,8 +40,8 @@ def encoder(tokenizer_path: str):
     """A function from texts to ids as little-endian 32-bit bytes, for the word-end BPE file.
 
     The tokenizer drops white space and never joins what it or the split pattern separates, so ids are remembered by
-    blank-separated chunk; only parts of chunks not seen before are encoded, many in one call. The memory is emptied when it
-    holds CACHE_BYTES. Texts that spell out a special token are encoded whole.
+    blank-separated chunk; a part of a chunk is a chunk as well. Only parts not seen before are encoded, many in one call. A
+    chunk is remembered when it comes a second time; when the memory holds CACHE_BYTES its older half goes. Texts that spell out a special token are encoded whole.
     """
     kept = worker_cache(tokenizer_path)
     if "tokenizer" not in kept:
@@ -51,57 +54,99 @@ def encoder(tokenizer_path: str):
         ends = np.zeros(own.get_vocab_size() + 1, bool)
         for token, at in own.get_vocab().items():
             ends[at] = token.endswith("</w>")
-        kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "bytes": 0}
-    tokenizer, ends, split, chunks = kept["tokenizer"], kept["ends"], kept["split"], kept["chunks"]
+        kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "bytes": 0, "met": bytearray(SLOTS), "new": 0}
+    tokenizer, ends, split, chunks, met = (kept[k] for k in ("tokenizer", "ends", "split", "chunks", "met"))
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def learn(words: list[str]) -> dict[str, bytes]:
-        """The ids of all words: those remembered and those learned now, which are remembered for the next text."""
-        if kept["bytes"] > CACHE_BYTES:
-            chunks.clear()
-            kept["bytes"] = 0
+    def again(chunk: str) -> bool:
+        """Whether a chunk was met before, or another of its slot."""
+        at = hash(chunk) & (SLOTS - 1)
+        if met[at]:
+            return len(chunk) <= LONG_CHUNK
+        met[at] = 1
+        kept["new"] += 1
+        return False
+
+    def learn(new: set[str]) -> dict[str, bytes]:
+        """The ids of new chunks; those met before are remembered from now on."""
+        if kept["new"] > SLOTS // 2:
+            met[:] = bytes(SLOTS)
+            kept["new"] = 0
         of: dict[str, list[str]] = {}
-        for w in words:
-            if w not in chunks and w not in of:
-                form = w.lower() if w.isascii() else unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
-                of[w] = [form] if form.isalpha() else split(form)
-        order = sorted({part for found in of.values() for part in found})
-        parts: dict[str, bytes] = {}
+        for w in new:
+            form = w.lower() if w.isascii() else unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
+            of[w] = [form] if form.isalpha() else split(form)
+        ids_of: dict[str, bytes] = {}
+        order = []
+        for part in {part for found in of.values() for part in found}:
+            if (got := chunks.get(part)) is None:
+                order.append(part)
+            else:
+                ids_of[part] = got
         if order:
+            order.sort()
             ids = np.array(tokenizer.encode(" ".join(order), add_special_tokens=False).ids, "<u4")
             stops = (np.flatnonzero(ends[ids]) + 1).tolist()
             if len(stops) == len(order):
                 data, first = ids.tobytes(), 0
                 for part, last in zip(order, stops):
-                    parts[part] = data[4 * first : 4 * last]
+                    ids_of[part] = data[4 * first : 4 * last]
                     first = last
             else:
-                parts = {part: whole(part) for part in order}
-        learned = {w: parts[found[0]] if len(found) == 1 else b"".join([parts[p] for p in found]) for w, found in of.items()}
-        long = {w: ids for w, ids in learned.items() if len(w) > LONG_CHUNK}
-        for w, ids in learned.items():
-            if len(w) <= LONG_CHUNK:
+                for part in order:
+                    ids_of[part] = whole(part)
+        out, size = {}, 0
+        for w, found in of.items():
+            out[w] = ids = ids_of[found[0]] if len(found) == 1 else b"".join([ids_of[p] for p in found])
+            if again(w):
                 chunks[w] = ids
-                kept["bytes"] += ENTRY + len(w) + len(ids)
-        return {**chunks, **long} if long else chunks
+                size += ENTRY + len(w)
+        for part in order:
+            if part not in out and again(part):
+                chunks[part] = ids_of[part]
+                size += ENTRY + len(part)
+        kept["bytes"] += size
+        return out
+
+    def together(lists: list[list[str]]) -> Iterator[bytes]:
+        """The ids of texts given as chunks; what is new in any of them is encoded in one call."""
+        new = set().union(*lists).difference(chunks)
+        if new and kept["bytes"] > CACHE_BYTES:
+            late = list(islice(chunks.items(), len(chunks) // 2, None))
+            chunks.clear()
+            chunks.update(late)
+            kept["bytes"] = sum(len(w) + ENTRY for w in chunks)
+            new = set().union(*lists).difference(chunks)
+        if not new:
+            for own in lists:
+                yield b"".join([chunks[w] for w in own])
+            return
+        learned = learn(new)
+        for own in lists:
+            try:
+                yield b"".join([chunks[w] for w in own])
+            except KeyError:
+                yield b"".join([learned[w] if w in learned else chunks[w] for w in own])
 
     def encode_all(texts: Iterable[str]) -> Iterator[bytes]:
+        held: list[list[str]] = []
+        size = 0
         for text in texts:
-            if "<|" in text and any(s in text for s in _SPECIAL):
+            special = "<|" in text and any(s in text for s in _SPECIAL)
+            words = [] if special else text.replace("\n", " ").split(" ")
+            if size + len(words) > AT_ONCE or special:
+                yield from together(held)
+                held, size = [], 0
+            if special:
                 yield whole(text)
-                continue
-            words = text.replace("\n", " ").split(" ")
-            out = []
-            for at in range(0, len(words), AT_ONCE):
-                own = words[at : at + AT_ONCE]
-                try:
-                    out.append(b"".join([chunks[w] for w in own]))
-                except KeyError:
-                    known = learn(own)
-                    out.append(b"".join([known[w] for w in own]))
-            yield b"".join(out)
+            elif len(words) > AT_ONCE:
+                yield b"".join([b"".join(together([words[at : at + AT_ONCE]])) for at in range(0, len(words), AT_ONCE)])
+            else:
+                held.append(words)
+                size += len(words)
+        yield from together(held)
 
     return encode_all
 

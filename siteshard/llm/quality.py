@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import CACHE_BYTES, pin, small_batches, text_mark, values, without, worker_cache
+from siteshard.llm.common import CACHE_BYTES, give_back, pin, small_batches, text_mark, values, without, worker_cache
 
 #: The fit reads at most SAMPLE labelled documents, those of smallest hash, whatever their length.
 SAMPLE = 4_000
@@ -123,7 +123,10 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality") -> Model
     chosen = F.broadcast(marked.orderBy(F.xxhash64("_id"), "_id", "_label").limit(SAMPLE))
     rows = docs.where(F.col("text").isNotNull()).join(chosen, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "_label")
     got = rows.orderBy(F.xxhash64("doc_id"), "doc_id", "_label", "text").limit(SAMPLE).collect()
-    return train([r["text"] for r in got], [r["_label"] for r in got])
+    model = train([r["text"] for r in got], [r["_label"] for r in got])
+    del got
+    give_back()
+    return model
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
