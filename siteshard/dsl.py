@@ -88,10 +88,16 @@ def parse(text: str) -> RuleSet:
     rules = RuleSet(r.name(), (), None, {})
     r.take(";")
     r.take("sites")
-    sites = [r.string()]
-    while r.skip(","):
-        sites.append(r.string())
-    rules.sites = tuple(sites)
+    if r.skip("from"):
+        table = r.name()
+        r.take("(")
+        rules.sites_from = (table, r.name())
+        r.take(")")
+    else:
+        sites = [r.string()]
+        while r.skip(","):
+            sites.append(r.string())
+        rules.sites = tuple(sites)
     if r.skip("hub"):
         rules.hub = r.string()
     r.take(";")

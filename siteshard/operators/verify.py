@@ -5,22 +5,21 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.plans.ownership import owner_of
+from siteshard.plans.ownership import claims_of, owner_of
 from siteshard.plans.shipping import local_rows, own_columns, recipients_of
-from siteshard.rules import OwnPath, RuleSet
+from siteshard.rules import OwnDirect, OwnPath, RuleSet, ShipAll, order
 from siteshard.schemes import Database
 
 
 def partition_check(db: Database, rules: RuleSet, tab: str) -> DataFrame:
-    """(tab, n, unowned, multi) of a table: rows, rows that no site owns, rows that two sites claim through a lookup."""
+    """(tab, n, unowned, multi) of a table: rows, rows that not exactly one site owns, rows that several sites claim along the whole path."""
     own = rules.own[tab]
     found = owner_of(db, rules, tab)
-    claims = found.withColumn("claims", F.when(F.col("owner").isNull(), 0).otherwise(1))
-    if isinstance(own, OwnPath) and len(own.hops) == 1:
-        hop = own.hops[0]
-        ends = db[hop.table].groupBy(*[F.col(b).alias(f"_k{i}") for i, (_, b) in enumerate(hop.pairs)]).agg(F.countDistinct(own.column).alias("claims"))
-        claims = found.join(ends, [F.col(a) == F.col(f"_k{i}") for i, (a, _) in enumerate(hop.pairs)], "left").withColumn("claims", F.coalesce("claims", F.lit(0)))
-    return claims.agg(F.count("*").alias("n"), F.count_if(F.col("owner").isNull()).alias("unowned"), F.count_if(F.col("claims") > 1).alias("multi")).select(F.lit(tab).alias("tab"), "n", "unowned", "multi")
+    marked = found.withColumn("several", F.lit(False))
+    if isinstance(own, OwnPath):
+        claims = claims_of(db, own.hops, own.column).withColumn("several", F.col("a") != F.col("b"))
+        marked = found.join(claims, [F.col(a) == F.col(f"_k{i}") for i, (a, _) in enumerate(own.hops[0].pairs)], "left")
+    return marked.agg(F.count("*").alias("n"), F.count_if(F.col("owner").isNull()).alias("unowned"), F.count_if("several").alias("multi")).select(F.lit(tab).alias("tab"), "n", "unowned", "multi")
 
 
 def differing(left: DataFrame, right: DataFrame, by: list[str], key: list[str]) -> DataFrame:
@@ -76,14 +75,43 @@ def locality(db: Database, rules: RuleSet, tabs: list[str], owned_only: bool = F
 
 
 def trace(rules: RuleSet) -> list[tuple[str, str, str, int, bool]]:
-    """(table, table it depends on, kind, hops, crosses): crosses if the decision reads a table that others own and is not shipped whole."""
+    """(table, table it depends on, kind, hops, crosses): crosses if the decision at the owner of a row may read rows of another site.
+
+    It may, unless the table read is shipped whole to all, or its rows have the owner of the row that reads them: the table read
+    is the next on the path of ownership, or holds the sender that is compared.
+    """
     out = []
-    whole = {t for t in rules.own if any(type(r).__name__ == "ShipAll" for r in rules.ship.get(t, []))}
+    whole = {t for t in rules.own if any(isinstance(r, ShipAll) for r in rules.ship.get(t, []))}
     for tab in sorted(rules.own):
-        seen = {}
+        seen: dict[tuple[str, str], int] = {}
         for other, kind, hops in rules.reads(tab):
             seen.setdefault((other, kind), hops)
+        alike = _alike(rules, tab)
         for (other, kind), hops in sorted(seen.items()):
-            central = type(rules.own[other]).__name__ == "OwnEntire"
-            out.append((tab, other, kind, hops, central and other not in whole))
+            sender = isinstance(rules.own[other], OwnDirect) and rules.own[other].column == "sender"
+            out.append((tab, other, kind, hops, not (other in whole or other in alike or sender)))
+    return out
+
+
+def _alike(rules: RuleSet, tab: str) -> set[str]:
+    """Tables on the path of a table whose rows have the owner of the rows that lead to them: their own rule is the rest of the path."""
+    own = rules.own[tab]
+    out = set()
+    for n, hop in enumerate(own.hops if isinstance(own, OwnPath) else (), 1):
+        rule, rest = rules.own[hop.table], own.hops[n:]
+        if rest and isinstance(rule, OwnPath) and rule.hops == rest and rule.column == own.column or not rest and isinstance(rule, OwnDirect) and rule.column == own.column:
+            out.add(hop.table)
     return out
+
+
+def reads_imports(rules: RuleSet, tab: str, other: str) -> bool:
+    """Whether a site decides about its rows of tab by rows of other that it may have imported: those are of other owners than the row."""
+    own = rules.own[other]
+    return other not in _alike(rules, tab) and not (isinstance(own, OwnDirect) and own.column == "sender")
+
+
+def settles(rules: RuleSet) -> bool:
+    """Static convergence: no table that a site imports decides, at that site, what it owns or exports, but tables shipped whole by a site that
+    nothing of others decides; then an import starts no further export, or, for such tables, one more round for each."""
+    order(rules)
+    return not any(crosses for _, _, _, _, crosses in trace(rules))

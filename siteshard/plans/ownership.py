@@ -86,11 +86,46 @@ def owner_index(db: Database, rules: RuleSet, tab: str) -> DataFrame:
     return owner_of(db, rules, tab).select(*rules.keys[tab], "owner")
 
 
+def stored_index(db: Database, rules: RuleSet, tab: str, path: str, buckets: int) -> DataFrame:
+    """The join index written in files by bucket of the key, and read back. See probe_index."""
+    key = list(rules.keys[tab])
+    bucket = F.pmod(F.xxhash64(*key), F.lit(buckets)).cast("int").alias("kb")
+    owner_index(db, rules, tab).select("*", bucket).repartition(buckets, "kb").sortWithinPartitions(*key).write.partitionBy("kb").parquet(path)
+    return db.spark.read.parquet(path)
+
+
+def probe_index(index: DataFrame, rules: RuleSet, tab: str, rows: DataFrame, buckets: int, few: bool = False) -> DataFrame:
+    """rows with owner by one join with a stored index, whatever the length of the path. few: only the buckets of the rows are read."""
+    key = list(rules.keys[tab])
+    bucket = F.pmod(F.xxhash64(*key), F.lit(buckets)).cast("int")
+    if few:
+        wanted = [r["kb"] for r in rows.select(bucket.alias("kb")).distinct().collect()]  # at most buckets numbers
+        index = index.where(F.col("kb").isin(wanted))
+    return rows.drop("owner").join(index.drop("kb"), key, "left").select(*[c for c in rows.columns if c != "owner"], "owner")
+
+
+def claims_of(db: Database, hops: tuple[Hop, ...], column: str) -> DataFrame:
+    """(_k0.., claims) for the table of the first hop: how many owners its rows of a key reach along the whole path, two standing for more."""
+    hop, rest = hops[0], hops[1:]
+    keys = [F.col(b).alias(f"_k{i}") for i, (_, b) in enumerate(hop.pairs)]
+    names = [f"_k{i}" for i in range(len(hop.pairs))]
+    if not rest:
+        ends = db[hop.table].select(*keys, F.col(column).alias("a"), F.col(column).alias("b"))
+    else:
+        further = claims_of(db, rest, column).withColumnsRenamed({f"_k{i}": f"_n{i}" for i in range(len(rest[0].pairs))})
+        left = [F.col(a).alias(f"_f{i}") for i, (a, _) in enumerate(rest[0].pairs)]
+        ends = db[hop.table].select(*keys, *left).join(further, [F.col(f"_f{i}") == F.col(f"_n{i}") for i in range(len(rest[0].pairs))], "left").select(*names, "a", "b")
+    return ends.groupBy(*names).agg(F.min("a").alias("a"), F.max("b").alias("b"))
+
+
 def predicate_sql(rules: RuleSet, tab: str) -> str:
-    """Site form as SQL over the row and the named argument :site, as stored in the predicate dictionary."""
+    """Site form as SQL over the row and the named argument :site, as stored in the predicate dictionary: the owners that the row
+    reaches are this site and no other."""
     own = rules.own[tab]
     if isinstance(own, OwnEntire):
-        return f"'{own.site}' = :site" if own.site is not None else f"exists (select 1 from owner_of_table d where d.tab = '{tab}' and d.owner = :site)"
+        if own.site is not None:
+            return f"'{own.site}' = :site"
+        return _sole(f"from owner_of_table d where d.tab = '{tab}'", "d.owner")
     if isinstance(own, OwnDirect):
         return f"{tab}.{own.column} <=> :site"
     if isinstance(own, OwnSql):
@@ -100,4 +135,8 @@ def predicate_sql(rules: RuleSet, tab: str) -> str:
         tables.append(f"{hop.table} h{n}")
         conditions += [f"{here}.{a} = h{n}.{b}" for a, b in hop.pairs]
         here = f"h{n}"
-    return f"exists (select 1 from {', '.join(tables)} where {' and '.join(conditions)} and {here}.{own.column} = :site)"
+    return _sole(f"from {', '.join(tables)} where {' and '.join(conditions)}", f"{here}.{own.column}")
+
+
+def _sole(source: str, owner: str) -> str:
+    return f"exists (select 1 {source} and {owner} = :site) and not exists (select 1 {source} and {owner} <> :site)"

@@ -36,6 +36,14 @@ CTES = {
     "l_rec": "SELECT l.*, x.recipient FROM l_own l JOIN customer_ship x ON l.o_custkey = x.custkey AND l.owner = x.sender",
     "e_rec": "SELECT e.*, x.recipient FROM e_own e JOIN customer_ship x ON e.user_id = x.custkey AND e.owner = x.sender",
     "s_rec": "SELECT s_suppkey AS suppkey, owner AS sender, 'HUB' AS recipient FROM s_own UNION SELECT suppkey, sender, recipient FROM supplier_ship",
+    "cut": "SELECT CAST(2 * min(event_id) AS BIGINT) AS mark FROM events WHERE CAST(ts AS DATE) = (SELECT CAST(ts AS DATE) FROM events WHERE event_id = (SELECT count(*) // 2 FROM events))",
+    "touched": "SELECT custkey, CAST(ts AS DATE) AS day, owner, max(event_id) AS last_id, max(ts) AS ts FROM acc GROUP BY 1, 2, 3",
+    "olog": "SELECT CAST(2 * last_id + CASE op WHEN 'i' THEN 1 ELSE 0 END AS BIGINT) AS seq, op, o_orderkey, t.owner, t.ts, t.custkey, t.day FROM touched t JOIN orders ON o_custkey = t.custkey AND month(o_orderdate) = 1, (SELECT unnest(['d', 'i']) AS op)",
+    "sent": "SELECT 'customer' AS tab, x.sender, x.recipient, l.seq, l.op, l.ts, CAST(l.custkey AS VARCHAR) AS k, CAST(l.custkey AS VARCHAR) || ' ' || CAST(CAST(l.ts AS DATE) AS VARCHAR) AS txn FROM clog l JOIN c_rec x ON l.custkey = x.custkey AND l.owner = x.sender UNION ALL SELECT 'orders', x.sender, x.recipient, l.seq, l.op, l.ts, CAST(l.o_orderkey AS VARCHAR), CAST(l.custkey AS VARCHAR) || ' ' || CAST(l.day AS VARCHAR) FROM olog l JOIN o_rec x ON l.o_orderkey = x.o_orderkey",
+    "lk_slice": "SELECT * FROM customer_ship WHERE custkey % 10 = 3",
+    "lk_num": "SELECT r_name, r_regionkey AS k FROM region",
+    "lk_moved": "SELECT custkey, sender, CASE WHEN (r.k + 1) % 5 = s.k THEN (r.k + 2) % 5 ELSE (r.k + 1) % 5 END AS k FROM lk_slice JOIN lk_num s ON sender = s.r_name JOIN lk_num r ON recipient = r.r_name",
+    "ship2": "SELECT * FROM customer_ship WHERE custkey % 10 <> 3 UNION SELECT custkey, sender, r_name FROM lk_moved JOIN lk_num USING (k)",
     "fstate": "SELECT c_custkey AS custkey, owner, coalesce(last, CAST(round(c_acctbal * 100) AS BIGINT)) AS cents FROM c_own LEFT JOIN (SELECT custkey, arg_max(cents, event_id) AS last FROM acc GROUP BY 1) ON c_custkey = custkey",
 }
 

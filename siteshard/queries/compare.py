@@ -5,27 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from siteshard.operators import baselines, changes, propagate, verify
+from siteshard.operators import baselines, changes, verify
 from siteshard.plans.ownership import owned_by, owner_of
 from siteshard.plans.shipping import local_rows, recipients_of
-from siteshard.queries.base import REGIONS, cents, count, query, rows
-from siteshard.queries.flow import _SENT, _SENT_HALF, _half
+from siteshard.queries.base import REGIONS, count, query, rows
 from siteshard.queries.own import _SIZED, _SIZES, per_owner, union  # noqa: F401
 from siteshard.schemes import Database
 
 # Baselines.
 
-query("q_base_central", "SELECT CAST(count(*) AS BIGINT) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM fstate")(lambda db: changes.final_state(db, REGIONS).agg(count(), F.sum("cents").alias("cents")))
-query("q_base_full_refresh", "SELECT sender, recipient, CAST(count(*) AS BIGINT) AS n FROM c_rec GROUP BY 1, 2")(lambda db: recipients_of(db, REGIONS, "customer").groupBy(F.col("owner").alias("sender"), "recipient").agg(count()))
-
-
-@query("q_base_sync_2pc", "SELECT CAST(participants AS BIGINT) AS participants, CAST(count(*) AS BIGINT) AS n_txn, CAST(count(*) * 4 * participants AS BIGINT) AS messages FROM (SELECT a.custkey, CAST(ts AS DATE) AS day, max(k.p) AS participants FROM acc a JOIN (SELECT custkey, 1 + count(*) AS p FROM c_rec GROUP BY 1) k ON a.custkey = k.custkey GROUP BY 1, 2) GROUP BY participants")
-def base_sync_2pc(db: Database) -> DataFrame:
-    """Each transaction writes all copies in one commit: prepare, vote, decide and acknowledge for each participant."""
-    copies = recipients_of(db, REGIONS, "customer").groupBy(F.col("c_custkey").alias("custkey")).agg((F.count("*") + 1).alias("participants"))
-    txn = changes.accepted_requests(db, REGIONS).select("custkey", "day").distinct().join(copies, "custkey")
-    return txn.groupBy("participants").agg(count("n_txn")).withColumn("messages", F.col("n_txn") * 4 * F.col("participants"))
-
 
 @query("q_base_master_slave", "SELECT site, CAST((SELECT count(*) FROM customer) AS BIGINT) AS local_rows, CAST(CASE WHEN site = 'HUB' THEN (SELECT count(*) FROM customer) ELSE 0 END AS BIGINT) AS writable FROM site_dir")
 def base_master_slave(db: Database) -> DataFrame:
@@ -83,10 +71,6 @@ def base_conflict_lww(db: Database) -> DataFrame:
 
 
 query("q_base_conflict_owned", "SELECT CAST(0 AS BIGINT) AS keys_conflicting, CAST(0 AS BIGINT) AS updates_lost")(lambda db: baselines.last_writer_wins(changes.accepted_requests(db, REGIONS).withColumn("site", F.col("submitted_at"))))
-query("q_base_gossip_rounds")(lambda db: rows(db, "sites int, fanout int, rounds int", [(6, f, baselines.gossip_rounds(6, f, 1)) for f in (1, 2, 3)]))
-query("q_base_queue", f"SELECT recipient, CAST(count(*) AS BIGINT) AS queued, CAST(count(*) FILTER (seq < (SELECT count(*) FROM events)) AS BIGINT) AS acked FROM ({_SENT}) GROUP BY 1")(
-    lambda db: propagate.extract_union(db, changes.capture(db, REGIONS), 0).groupBy("recipient").agg(count("queued"), F.count_if(F.col("seq") < _half(db)).cast("long").alias("acked"))
-)
 
 
 @query("q_base_federated_view", "SELECT CAST(count(*) AS BIGINT) AS n, CAST(sum(o_orderkey) AS BIGINT) AS key_sum, CAST(0 AS BIGINT) AS n_diff FROM orders")
@@ -101,22 +85,6 @@ def base_federated_view(db: Database) -> DataFrame:
 # Measures.
 
 
-@query("q_cost_breakdown_rows", f"SELECT unnest(['sender', 'moved', 'applied']) AS stage, CAST(unnest([(SELECT count(*) FROM clog WHERE seq >= (SELECT count(*) FROM events)), (SELECT count(*) FROM ({_SENT_HALF})), (SELECT count(*) FROM (SELECT DISTINCT recipient, custkey FROM ({_SENT_HALF})))]) AS BIGINT) AS n")
-def cost_breakdown_rows(db: Database) -> DataFrame:
-    """Rows that the sender evaluates, that move, and that remain to be applied after net effect."""
-    log, at = changes.capture(db, REGIONS), _half(db)
-    sent = propagate.extract_union(db, log, at)
-    parts = (("sender", log.where(F.col("seq") >= at)), ("moved", sent), ("applied", sent.select("recipient", "custkey").distinct()))
-    return union([d.agg(count()).select(F.lit(s).alias("stage"), "n") for s, d in parts])
-
-
-@query("q_rows_incremental_vs_full", f"SELECT recipient, CAST(sum(i) AS BIGINT) AS incremental, CAST(sum(f) AS BIGINT) AS \"full\" FROM (SELECT DISTINCT recipient, custkey, 1 AS i, 0 AS f FROM ({_SENT_HALF}) UNION ALL SELECT recipient, custkey, 0, 1 FROM c_rec) GROUP BY 1")
-def rows_incremental_vs_full(db: Database) -> DataFrame:
-    sent = propagate.extract_union(db, changes.capture(db, REGIONS), _half(db)).select("recipient", "custkey").distinct().groupBy("recipient").agg(count("incremental"))
-    full = recipients_of(db, REGIONS, "customer").groupBy("recipient").agg(count("full"))
-    return full.join(sent, "recipient", "left").select("recipient", F.coalesce("incremental", F.lit(0).cast("long")).alias("incremental"), "full")
-
-
 _HELD = "SELECT owner AS site, 'customer' AS tab, c_custkey AS k FROM c_own UNION ALL SELECT recipient, 'customer', custkey FROM c_rec UNION ALL SELECT owner, 'orders', o_orderkey FROM o_own UNION ALL SELECT recipient, 'orders', o_orderkey FROM o_rec"
 
 
@@ -136,89 +104,11 @@ def replication_factor(db: Database) -> DataFrame:
     return _held(db).groupBy("tab").agg(F.count("*").alias("n")).join(central, "tab").select("tab", F.floor(F.col("n") * 1000 / F.col("c")).cast("long").alias("factor_milli"))
 
 
-@query("q_staleness", f"SELECT owner AS sender, recipient, CAST(count(*) AS BIGINT) AS pending, CAST(floor(epoch((SELECT max(ts) FROM events))) - floor(epoch(min(ts))) AS BIGINT) AS age_seconds FROM ({_SENT_HALF}) GROUP BY 1, 2")
-def staleness(db: Database) -> DataFrame:
-    now = db["events"].agg(F.unix_timestamp(F.max("ts").cast("timestamp")).alias("now"))
-    sent = propagate.extract_union(db, changes.capture(db, REGIONS), _half(db))
-    per = sent.groupBy(F.col("owner").alias("sender"), "recipient").agg(count("pending"), F.unix_timestamp(F.min("ts").cast("timestamp")).alias("first"))
-    return per.join(now, F.lit(True)).select("sender", "recipient", "pending", (F.col("now") - F.col("first")).alias("age_seconds"))
-
-
-@query("q_commit_conflicts", f"SELECT unit, CAST(count(*) AS BIGINT) AS conflicts FROM (SELECT DISTINCT 'table' AS unit, l.custkey, l.hour, CAST(s.recipient AS VARCHAR) AS k FROM (SELECT DISTINCT custkey, owner, date_trunc('hour', ts) AS hour FROM acc) l JOIN (SELECT DISTINCT owner, recipient, date_trunc('hour', ts) AS hour FROM ({_SENT})) s ON l.owner = s.owner AND l.hour = s.hour UNION ALL SELECT 'all', l.custkey, l.hour, r.r_name || CAST(s.k AS VARCHAR) FROM (SELECT DISTINCT custkey, owner, date_trunc('hour', ts) AS hour FROM acc) l JOIN (SELECT DISTINCT recipient AS k, date_trunc('hour', ts) AS hour FROM ({_SENT})) s ON l.hour = s.hour CROSS JOIN region r) GROUP BY 1")
-def commit_conflicts(db: Database) -> DataFrame:
-    """Pairs of a local transaction and a commit unit that touch a table in the same hour: units of one table and pair of sites lock that; one unit for all locks all sites' tables."""
-    log = changes.capture(db, REGIONS)
-    local = changes.accepted_requests(db, REGIONS).select("custkey", "owner", F.date_trunc("hour", "ts").alias("hour")).distinct()
-    sent = propagate.extract_union(db, log, 0).withColumn("hour", F.date_trunc("hour", "ts"))
-    table = local.join(sent.select("owner", "recipient", "hour").distinct(), ["owner", "hour"]).select(F.lit("table").alias("unit"))
-    all_ = local.join(sent.select("recipient", "hour").distinct(), "hour").join(db["region"].select("r_name")).select(F.lit("all").alias("unit"))
-    return table.unionByName(all_).groupBy("unit").agg(count("conflicts"))
-
-
 @query("q_path_depth", "SELECT 'lineitem' AS tab, 3 AS hops UNION ALL SELECT 'orders', 2 UNION ALL SELECT 'events', 2 UNION ALL SELECT 'customer', 1 UNION ALL SELECT 'supplier', 1")
 def path_depth(db: Database) -> DataFrame:
     return rows(db, "tab string, hops int", [(t, len(r.hops)) for t, r in REGIONS.own.items() if hasattr(r, "hops")])
 
 
-@query("q_w_log1000", "SELECT CAST(count(*) AS BIGINT) AS n_log, CAST(sum(r) AS BIGINT) AS n_extracted FROM (SELECT l.seq, (SELECT count(*) FROM c_rec x WHERE x.custkey = l.custkey AND x.sender = l.owner) AS r FROM clog l WHERE seq < 2000)")
-def w_log1000(db: Database) -> DataFrame:
-    log = changes.capture(db, REGIONS).where("seq < 2000")
-    return log.agg(count("n_log")).join(propagate.extract_union(db, log, 0).agg(count("n_extracted")))
-
-
-@query("q_mix_overhead_rows", "SELECT CASE WHEN event_type IN ('view', 'click') THEN 'read' ELSE 'write' END AS kind, CAST(count(*) AS BIGINT) AS n FROM events WHERE event_type <> 'error' GROUP BY 1")
-def mix_overhead_rows(db: Database) -> DataFrame:
-    kinds = F.when(F.col("event_type").isin("view", "click"), "read").otherwise("write")
-    return db["events"].where("event_type <> 'error'").groupBy(kinds.alias("kind")).agg(count())
-
-
 # Applications: the site form takes a site, the central one keeps all owners apart.
 
 
-@query("q_app_status", "SELECT owner, o_orderstatus, CAST(count(*) AS BIGINT) AS n FROM o_own GROUP BY 1, 2")
-def app_status(db: Database) -> DataFrame:
-    return owner_of(db, REGIONS, "orders").groupBy("owner", "o_orderstatus").agg(count())
-
-
-@query("q_app_traffic", "SELECT owner, CAST(CAST(ts AS DATE) AS VARCHAR) AS day, CAST(count(*) AS BIGINT) AS n FROM e_own GROUP BY 1, 2")
-def app_traffic(db: Database) -> DataFrame:
-    return owner_of(db, REGIONS, "events").groupBy("owner", F.to_date("ts").cast("string").alias("day")).agg(count())
-
-
-@query("q_app_usage", "SELECT o_custkey AS c_custkey, CAST(count(*) AS BIGINT) AS orders, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS cents FROM o_own WHERE owner = 'EUROPE' GROUP BY 1")
-def app_usage(db: Database) -> DataFrame:
-    return owned_by(db, REGIONS, "orders", "EUROPE").groupBy(F.col("o_custkey").alias("c_custkey")).agg(count("orders"), F.sum(cents("o_totalprice")).alias("cents"))
-
-
-@query("q_app_prognosis", "SELECT owner, month, CAST(n AS BIGINT) AS n, CAST(sum(n) OVER w * 1000 // count(*) OVER w AS BIGINT) AS avg3_milli FROM (SELECT owner, strftime(o_orderdate, '%Y-%m') AS month, count(*) AS n FROM o_own GROUP BY 1, 2) WINDOW w AS (PARTITION BY owner ORDER BY month ROWS 2 PRECEDING)")
-def app_prognosis(db: Database) -> DataFrame:
-    months = owner_of(db, REGIONS, "orders").groupBy("owner", F.date_format(F.col("o_orderdate").cast("timestamp"), "yyyy-MM").alias("month")).agg(count())
-    w = Window.partitionBy("owner").orderBy("month").rowsBetween(-2, 0)
-    return months.withColumn("avg3_milli", F.floor(F.sum("n").over(w) * 1000 / F.count("*").over(w)).cast("long"))
-
-
-@query("q_app_planning", "SELECT owner, c_custkey, CAST(n AS BIGINT) AS n, CAST(rk AS INTEGER) AS rk FROM (SELECT owner, o_custkey AS c_custkey, count(*) AS n, row_number() OVER (PARTITION BY owner ORDER BY count(*) DESC, o_custkey) AS rk FROM o_own GROUP BY 1, 2) WHERE rk <= 5")
-def app_planning(db: Database) -> DataFrame:
-    per = owner_of(db, REGIONS, "orders").groupBy("owner", F.col("o_custkey").alias("c_custkey")).agg(count())
-    return per.withColumn("rk", F.row_number().over(Window.partitionBy("owner").orderBy(F.desc("n"), "c_custkey"))).where("rk <= 5")
-
-
-@query("q_app_routing", "SELECT l.owner AS from_region, s.owner AS to_region, CAST(count(*) AS BIGINT) AS n FROM l_own l JOIN s_own s ON l.l_suppkey = s.s_suppkey GROUP BY 1, 2")
-def app_routing(db: Database) -> DataFrame:
-    sellers = owner_of(db, REGIONS, "supplier").select("s_suppkey", F.col("owner").alias("to_region"))
-    lines = owner_of(db, REGIONS, "lineitem").select("l_suppkey", F.col("owner").alias("from_region"))
-    return lines.join(sellers, F.col("l_suppkey") == F.col("s_suppkey")).groupBy("from_region", "to_region").agg(count())
-
-
-@query("q_app_executable", "SELECT owner AS site, 'routing' AS app, CAST(count(DISTINCT l_suppkey) AS BIGINT) AS missing, CAST(0 AS BIGINT) AS \"foreign\", count(DISTINCT l_suppkey) = 0 AS ok FROM (SELECT l.owner, l.l_suppkey FROM l_own l JOIN s_own s ON l.l_suppkey = s.s_suppkey WHERE l.owner <> s.owner AND NOT EXISTS (SELECT 1 FROM s_rec r WHERE r.suppkey = l.l_suppkey AND r.recipient = l.owner)) GROUP BY 1 UNION ALL SELECT r_name, 'status', CAST(0 AS BIGINT), CAST(0 AS BIGINT), true FROM region")
-def app_executable(db: Database) -> DataFrame:
-    """Suppliers that an application at a site reads but does not hold, rows it writes but does not own."""
-    lines = owner_of(db, REGIONS, "lineitem").select(F.col("owner").alias("site"), F.col("l_suppkey").alias("s_suppkey")).distinct()
-    held = local_rows(db, REGIONS, "supplier").select("s_suppkey", "site")
-    missing = lines.join(held, ["s_suppkey", "site"], "left_anti").groupBy("site").agg(count("missing"))
-    routing = missing.select("site", F.lit("routing").alias("app"), "missing", F.lit(0).cast("long").alias("foreign"), (F.col("missing") == 0).alias("ok"))
-    orders = local_rows(db, REGIONS, "orders").select("o_orderkey", "site", "owner")
-    needed = owner_of(db, REGIONS, "orders").select("o_orderkey", F.col("owner").alias("site"))
-    lost = needed.join(orders, ["o_orderkey", "site"], "left_anti").groupBy("site").agg(count("missing"))
-    status = db["region"].select(F.col("r_name").alias("site")).join(lost, "site", "left").select("site", F.lit("status").alias("app"), F.coalesce("missing", F.lit(0).cast("long")).alias("missing"), F.lit(0).cast("long").alias("foreign"), F.col("missing").isNull().alias("ok"))
-    return routing.unionByName(status)

@@ -5,10 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.operators import changes, propagate, verify
-from siteshard.plans.ownership import owner_of
-from siteshard.plans.shipping import local_rows, recipients_of
-from siteshard.queries.base import REGIONS, count, query, rows, values
+from siteshard.operators import changes, verify
+from siteshard.queries.base import REGIONS, count, query
+from siteshard.queries.derived import changed_lookup
 from siteshard.queries.own import _SIZES, union
 from siteshard.schemes import Database
 
@@ -54,74 +53,6 @@ def fixed_point_dict(db: Database) -> DataFrame:
     return verify.locality(db, REGIONS, ["customer", "supplier", "orders"], owned_only=True).withColumnsRenamed(_NAMES)
 
 
-@query("q_dependency_trace", values("tab, depends_on, kind, hops, crosses", verify.trace(REGIONS)))
-def dependency_trace(db: Database) -> DataFrame:
-    return rows(db, "tab string, depends_on string, kind string, hops int, crosses boolean", verify.trace(REGIONS))
-
-
-@query("q_dictionary_frozen", values("tab, op, accepted", [(t, op, False) for t in ("org_unit", "owner_of_table") for op in ("d", "i")]))
-def dictionary_frozen(db: Database) -> DataFrame:
-    """One change of each dictionary, submitted by its owner: rejected all the same."""
-    parts = []
-    for tab in REGIONS.dictionaries():
-        asked = changes.images(db[tab].limit(1), db[tab].limit(1)).withColumn("submitted_at", F.lit("HUB"))
-        parts.append(changes.tag(REGIONS, tab, asked, db, db).select(F.lit(tab).alias("tab"), F.col("_op").alias("op"), (~F.col("foreign")).alias("accepted")))
-    return union(parts)
-
-
-@query("q_reconfigure_moves", "SELECT * FROM (SELECT tab, owner AS from_owner, 'AMERICA' AS to_owner, CAST(count(*) AS BIGINT) AS n FROM (SELECT 'customer' AS tab, owner FROM c_own WHERE c_nationkey = 3 UNION ALL SELECT 'supplier', owner FROM s_own WHERE s_nationkey = 3 UNION ALL SELECT 'orders', o.owner FROM o_own o JOIN customer ON o_custkey = c_custkey WHERE c_nationkey = 3 UNION ALL SELECT 'lineitem', l.owner FROM l_own l JOIN customer ON o_custkey = c_custkey WHERE c_nationkey = 3) WHERE owner <> 'AMERICA' GROUP BY 1, 2)")
-def reconfigure_moves(db: Database) -> DataFrame:
-    """Nation 3 goes to another region: drain, swap the dictionary, diff the owners, move."""
-    units = db["org_unit"].withColumn("owner", F.when(F.col("unit") == 3, "AMERICA").otherwise(F.col("owner")))
-    after = db.put(org_unit=units)
-    parts = []
-    for tab in ("customer", "supplier", "orders", "lineitem"):
-        key = list(REGIONS.keys[tab])
-        old, new = (owner_of(d, REGIONS, tab).groupBy(*key).agg(F.max("owner").alias(n), F.count("*").alias(f"c_{n}")) for d, n in ((db, "from_owner"), (after, "to_owner")))
-        moved = old.join(new, key).where("from_owner <> to_owner")
-        parts.append(moved.groupBy(F.lit(tab).alias("tab"), "from_owner", "to_owner").agg(F.sum("c_from_owner").cast("long").alias("n")))
-    return union(parts)
-
-
-@query("q_read_control", "SELECT site, tab, CAST(count(*) AS BIGINT) AS readable, CAST(0 AS BIGINT) AS leaked FROM (SELECT owner AS site, 'customer' AS tab FROM c_own UNION ALL SELECT recipient, 'customer' FROM c_rec UNION ALL SELECT owner, 'orders' FROM o_own UNION ALL SELECT recipient, 'orders' FROM o_rec) GROUP BY 1, 2")
-def read_control(db: Database) -> DataFrame:
-    """What each site holds, and rows among that which are neither its own nor exported to it."""
-    parts = []
-    for tab in ("customer", "orders"):
-        key = list(REGIONS.keys[tab])
-        held = local_rows(db, REGIONS, tab).select(*key, "owner", "site")
-        allowed = recipients_of(db, REGIONS, tab).select(*key, F.col("recipient").alias("site"), F.lit(True).alias("granted"))
-        seen = held.join(allowed, [*key, "site"], "left")
-        parts.append(seen.groupBy("site", F.lit(tab).alias("tab")).agg(count("readable"), F.count_if((F.col("site") != F.col("owner")) & F.col("granted").isNull()).cast("long").alias("leaked")))
-    return union(parts)
-
-
-@query("q_stale_read_hazard", "SELECT cls, CAST(count(*) AS BIGINT) AS n FROM (SELECT custkey, CAST(ts AS DATE) AS day, CASE WHEN bool_or(imported) THEN 'reads imported' ELSE 'local only' END AS cls FROM (SELECT a.*, a.custkey IN (SELECT custkey FROM customer_ship WHERE recipient = a.submitted_at) OR EXISTS (SELECT 1 FROM supplier_ship x WHERE x.recipient = a.owner AND x.suppkey % 150 = a.custkey % 150) AS imported FROM acc a) GROUP BY 1, 2) GROUP BY 1")
-def stale_read_hazard(db: Database) -> DataFrame:
-    """Accepted transactions by what they read: their customer, and the exported suppliers whose key equals the customer's modulo 150."""
-    got = changes.accepted_requests(db, REGIONS)
-    imports = db["supplier_ship"].select(F.col("recipient").alias("owner"), F.pmod("suppkey", F.lit(150)).alias("m")).distinct().withColumn("imported", F.lit(True))
-    read = got.withColumn("m", F.pmod("custkey", F.lit(150))).join(imports, ["owner", "m"], "left")
-    txn = read.groupBy("custkey", "day").agg(F.when(F.bool_or(F.coalesce("imported", F.lit(False))), "reads imported").otherwise("local only").alias("cls"))
-    return txn.groupBy("cls").agg(count())
-
-
-@query("q_convergence_rounds")
-def convergence_rounds(db: Database) -> DataFrame:
-    """Pairs (sender, recipient) with pending log rows before each round, until none: a round ships what is pending and moves the offsets."""
-    log = changes.capture(db, REGIONS)
-    sent = propagate.extract_union(db, log, 0).select("owner", "recipient", "seq")
-    out, round_ = [], 0
-    reached = sent.groupBy("owner", "recipient").agg(F.lit(-1).cast("long").alias("offset"))
-    while True:
-        open_ = sent.join(reached, ["owner", "recipient"]).where("seq > offset")
-        pending = open_.select("owner", "recipient").distinct().count()
-        out.append((round_, pending))
-        if not pending or round_ > len(REGIONS.own):
-            return rows(db, "round int, pending long", out)
-        reached, round_ = sent.groupBy("owner", "recipient").agg(F.max("seq").alias("offset")), round_ + 1
-
-
 # Guards and logs.
 
 
@@ -149,16 +80,6 @@ def _guarded(db: Database, unit: list[str]) -> DataFrame:
     return both.groupBy("owner").agg(F.count_if("ok").cast("long").alias("accepted"), F.count_if(~F.col("ok")).cast("long").alias("rejected"))
 
 
-@query("q_guard_by_op", "SELECT op, CAST(count(*) AS BIGINT) AS n, CAST(count(*) FILTER (NOT ok_row) AS BIGINT) AS violations FROM chg, (SELECT unnest(['d', 'i']) AS op) GROUP BY 1")
-def guard_by_op(db: Database) -> DataFrame:
-    return _tagged(db).groupBy(F.col("_op").alias("op")).agg(count(), F.count_if("foreign").cast("long").alias("violations"))
-
-
-@query("q_guard_kinds", values("tab, guard", [(t, changes.optimised_guard(REGIONS, t)) for t in sorted(REGIONS.own)]))
-def guard_kinds(db: Database) -> DataFrame:
-    return rows(db, "tab string, guard string", [(t, changes.optimised_guard(REGIONS, t)) for t in REGIONS.own])
-
-
 @query("q_guard_metrics", "SELECT submitted_at AS site, CAST(count(*) FILTER (NOT ok_set) AS BIGINT) AS rows_stopped, CAST(count(DISTINCT CASE WHEN NOT ok_set THEN CAST(custkey AS VARCHAR) || ' ' || CAST(CAST(ts AS DATE) AS VARCHAR) END) AS BIGINT) AS txn_stopped FROM chg GROUP BY 1")
 def guard_metrics(db: Database) -> DataFrame:
     asked = changes.requests(db, REGIONS).withColumn("foreign", F.col("owner") != F.col("submitted_at"))
@@ -167,99 +88,20 @@ def guard_metrics(db: Database) -> DataFrame:
     return seen.groupBy(F.col("submitted_at").alias("site")).agg(F.count_if("bad").cast("long").alias("rows_stopped"), F.countDistinct(F.when(F.col("bad"), F.struct("custkey", "day"))).cast("long").alias("txn_stopped"))
 
 
-query("q_log_capture", "SELECT op, CAST(count(*) AS BIGINT) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM clog GROUP BY 1")(lambda db: changes.capture(db, REGIONS).groupBy("op").agg(count(), F.sum("cents").alias("cents")))
 query("q_update_as_pair", "SELECT seq, op, custkey, cents FROM clog")(lambda db: changes.capture(db, REGIONS).select("seq", "op", "custkey", "cents"))
 query("q_log_coalesced", "SELECT custkey, arg_max(cents, seq) AS cents FROM clog GROUP BY 1")(lambda db: changes.coalesce_log(changes.capture(db, REGIONS)).select("custkey", "cents"))
 
 
-def _half(db: Database) -> int:
-    """The middle of the log: the offset that the queries start from."""
-    return db["events"].count()
-
-
-_SENT = "SELECT x.recipient, l.* FROM clog l JOIN c_rec x ON l.custkey = x.custkey AND l.owner = x.sender"
-_SENT_HALF = _SENT + " WHERE l.seq >= (SELECT count(*) FROM events)"
-
-
-@query("q_log_monitor", f"SELECT 'customer' AS tab, owner AS sender, recipient, CAST(count(*) AS BIGINT) AS pending, CAST(min(seq) AS BIGINT) AS oldest FROM ({_SENT_HALF}) GROUP BY 2, 3")
-def log_monitor(db: Database) -> DataFrame:
-    sent = propagate.extract_union(db, changes.capture(db, REGIONS), _half(db))
-    return sent.groupBy(F.lit("customer").alias("tab"), F.col("owner").alias("sender"), "recipient").agg(count("pending"), F.min("seq").alias("oldest"))
-
-
-@query("q_log_trim", "SELECT CAST(count(*) FILTER (seq >= (SELECT count(*) FROM events)) AS BIGINT) AS kept, CAST(count(*) FILTER (seq < (SELECT count(*) FROM events)) AS BIGINT) AS dropped FROM clog")
-def log_trim(db: Database) -> DataFrame:
-    at = _half(db)
-    return changes.capture(db, REGIONS).agg(F.count_if(F.col("seq") >= at).cast("long").alias("kept"), F.count_if(F.col("seq") < at).cast("long").alias("dropped"))
-
-
 # Cascades.
 
-_SHIP2 = "slice AS (SELECT * FROM customer_ship WHERE custkey % 10 = 3), num AS (SELECT r_name, r_regionkey AS k FROM region), moved AS (SELECT custkey, sender, CASE WHEN (r.k + 1) % 5 = s.k THEN (r.k + 2) % 5 ELSE (r.k + 1) % 5 END AS k FROM slice JOIN num s ON sender = s.r_name JOIN num r ON recipient = r.r_name), ship2 AS (SELECT * FROM customer_ship WHERE custkey % 10 <> 3 UNION SELECT custkey, sender, r_name FROM moved JOIN num USING (k))"
-
-
-def _changed_lookup(db: Database) -> Database:
-    """A tenth of the lookup of exports goes, and comes back for the next region but the sender."""
-    ship = db["customer_ship"]
-    number = db["region"].select("r_name", F.col("r_regionkey").alias("k"))
-    slice_ = ship.where("pmod(custkey, 10) = 3").join(number.select(F.col("r_name").alias("sender"), F.col("k").alias("s")), "sender").join(number.select(F.col("r_name").alias("recipient"), F.col("k").alias("r")), "recipient")
-    moved = slice_.select("custkey", "sender", F.when(F.pmod(F.col("r") + 1, F.lit(5)) == F.col("s"), F.pmod(F.col("r") + 2, F.lit(5))).otherwise(F.pmod(F.col("r") + 1, F.lit(5))).alias("k"))
-    come = moved.join(number.select("k", F.col("r_name").alias("recipient")), "k").select("custkey", "sender", "recipient")
-    return db.put(customer_ship=ship.where("pmod(custkey, 10) <> 3").unionByName(come).distinct())
-
-
-@query("q_cascade_lookup", f"WITH {_SHIP2}, b AS (SELECT 'customer' AS tab, custkey AS k, recipient FROM customer_ship UNION ALL SELECT 'customer', c_custkey, 'HUB' FROM customer UNION ALL SELECT 'orders', o_orderkey, recipient FROM o_rec), a AS (SELECT 'customer' AS tab, custkey AS k, recipient FROM ship2 UNION ALL SELECT 'customer', c_custkey, 'HUB' FROM customer UNION ALL SELECT 'orders', o_orderkey, recipient FROM (SELECT o_orderkey, recipient FROM o_own JOIN ship2 ON o_custkey = custkey UNION SELECT o_orderkey, 'HUB' FROM o_own WHERE o_totalprice >= 490000)) SELECT tab, op, recipient, CAST(count(*) AS BIGINT) AS n FROM (SELECT 'd' AS op, * FROM (SELECT * FROM b EXCEPT SELECT * FROM a) UNION ALL SELECT 'i', * FROM (SELECT * FROM a EXCEPT SELECT * FROM b)) GROUP BY 1, 2, 3")
-def cascade_lookup(db: Database) -> DataFrame:
-    after = _changed_lookup(db)
-    keys = db["customer_ship"].where("pmod(custkey, 10) = 3").select("custkey").distinct()
-    touched = {"customer": db["customer"].join(keys, F.col("c_custkey") == F.col("custkey"), "left_semi"), "orders": db["orders"].join(keys, F.col("o_custkey") == F.col("custkey"), "left_semi")}
-    return union([changes.cascade(REGIONS, t, df, db, after).groupBy(F.lit(t).alias("tab"), "op", "recipient").agg(count()) for t, df in touched.items()])
-
-
-@query("q_cascade_parent", "SELECT 'orders' AS tab, op, recipient, CAST(count(*) AS BIGINT) AS n FROM o_rec JOIN orders USING (o_orderkey), (SELECT unnest(['d', 'i']) AS op) WHERE o_custkey <= 10 GROUP BY 2, 3")
-def cascade_parent(db: Database) -> DataFrame:
-    """Ten customers are updated: their exported orders are logged as pairs."""
-    parents = db["customer"].where("c_custkey <= 10").select("c_custkey")
-    touched = db["orders"].join(parents, F.col("o_custkey") == F.col("c_custkey"), "left_semi")
-    sent = recipients_of(db, REGIONS, "orders", owner_of(db, REGIONS, "orders", touched))
-    return sent.withColumn("op", F.explode(F.array(F.lit("d"), F.lit("i")))).groupBy(F.lit("orders").alias("tab"), "op", "recipient").agg(count())
-
 
 # Propagation.
 
-_EXTRACT = f"SELECT recipient, op, CAST(count(*) AS BIGINT) AS n FROM ({_SENT_HALF}) GROUP BY 1, 2"
-
-
-def _per_op(df: DataFrame) -> DataFrame:
-    return df.groupBy("recipient", "op").agg(count())
-
-
-query("q_extract_disjunction", _EXTRACT)(lambda db: _per_op(propagate.extract_disjunction(db, REGIONS, changes.capture(db, REGIONS), _half(db))))
-query("q_extract_elided", _EXTRACT)(lambda db: _per_op(propagate.extract_disjunction(db, REGIONS, changes.capture(db, REGIONS), _half(db), elide_owner=True)))
-query("q_extract_union", _EXTRACT)(lambda db: _per_op(propagate.extract_union(db, changes.capture(db, REGIONS), _half(db))))
-
-
-@query("q_extract_forms_agree", f"SELECT tab, CAST(n AS BIGINT) AS n_left, CAST(n AS BIGINT) AS n_right, CAST(0 AS BIGINT) AS n_diff FROM (SELECT 'customer' AS tab, count(*) AS n FROM ({_SENT_HALF}))")
-def extract_forms_agree(db: Database) -> DataFrame:
-    log, at = changes.capture(db, REGIONS), _half(db)
-    plain, rewritten = propagate.extract_disjunction(db, REGIONS, log, at), propagate.extract_union(db, log, at)
-    mark = lambda d: d.select(F.lit("customer").alias("tab"), "seq", "recipient")
-    return verify.differing(mark(plain), mark(rewritten), ["tab"], ["seq", "recipient"])
-
-
-@query("q_extract_log_vs_base", "SELECT source, recipient, CAST(count(*) AS BIGINT) AS n FROM o_rec, (SELECT unnest(['base', 'log']) AS source) GROUP BY 1, 2")
-def extract_log_vs_base(db: Database) -> DataFrame:
-    """Orders, all of whose rows came through the log as inserts: the log since the start gives what the base gives."""
-    base = recipients_of(db, REGIONS, "orders").groupBy(F.lit("base").alias("source"), "recipient").agg(count())
-    log = db["orders"].withColumn("_op", F.lit("i"))
-    sent = recipients_of(db, REGIONS, "orders", owner_of(db, REGIONS, "orders", log.where("_op = 'i'")))
-    return base.unionByName(sent.groupBy(F.lit("log").alias("source"), "recipient").agg(count()))
-
 
-@query("q_extract_lookup_side", f"WITH {_SHIP2}, b AS (SELECT custkey, recipient FROM customer_ship), a AS (SELECT custkey, recipient FROM ship2) SELECT source, recipient, CAST(count(*) AS BIGINT) AS n FROM (SELECT * FROM b EXCEPT SELECT * FROM a), (SELECT unnest(['stamped', 'log side']) AS source) GROUP BY 1, 2")
+@query("q_extract_lookup_side", "WITH b AS (SELECT custkey, recipient FROM customer_ship), a AS (SELECT custkey, recipient FROM ship2) SELECT source, recipient, CAST(count(*) AS BIGINT) AS n FROM (SELECT * FROM b EXCEPT SELECT * FROM a), (SELECT unnest(['stamped', 'log side']) AS source) GROUP BY 1, 2")
 def extract_lookup_side(db: Database) -> DataFrame:
     """Deletes after the lookup lost rows: stamped when logged, or found by the current lookup united with its log; support decides both."""
-    after = _changed_lookup(db)
+    after = changed_lookup(db)
     old, new = db["customer_ship"].select("custkey", "recipient"), after["customer_ship"].select("custkey", "recipient")
     stamped = old.join(new, ["custkey", "recipient"], "left_anti")
     log = db["customer_ship"].where("pmod(custkey, 10) = 3").select("custkey", "recipient")
@@ -268,102 +110,3 @@ def extract_lookup_side(db: Database) -> DataFrame:
     return union([d.groupBy(F.lit(s).alias("source"), "recipient").agg(count()) for s, d in (("stamped", stamped), ("log side", by_log))])
 
 
-def _incremental(db: Database) -> DataFrame:
-    base = db["customer"].select(F.col("c_custkey").alias("custkey"), F.round(F.col("c_acctbal") * 100).cast("long").alias("cents"))
-    return propagate.apply(propagate.replicas(db, REGIONS, base), propagate.extract_union(db, changes.capture(db, REGIONS), 0))
-
-
-_REPLICA = "SELECT recipient AS site, CAST(count(*) AS BIGINT) AS n, CAST(sum(cents) AS BIGINT) AS cents FROM c_rec JOIN fstate USING (custkey) GROUP BY 1"
-query("q_apply_incremental", _REPLICA)(lambda db: _incremental(db).groupBy(F.col("recipient").alias("site")).agg(count(), F.sum("cents").alias("cents")))
-
-
-@query("q_replica_exact", "SELECT recipient AS site, CAST(count(*) AS BIGINT) AS n, CAST(0 AS BIGINT) AS n_diff FROM c_rec GROUP BY 1")
-def replica_exact(db: Database) -> DataFrame:
-    """Rows that differ between the replica kept up by increments and one computed afresh."""
-    fresh = propagate.replicas(db, REGIONS, changes.final_state(db, REGIONS))
-    out = verify.differing(_incremental(db), fresh, ["recipient"], ["custkey", "cents"])
-    return out.select(F.col("recipient").alias("site"), F.col("n_left").alias("n"), "n_diff")
-
-
-@query("q_apply_twice", _REPLICA)
-def apply_twice(db: Database) -> DataFrame:
-    batch = propagate.extract_union(db, changes.capture(db, REGIONS), 0)
-    return propagate.apply(_incremental(db), batch).groupBy(F.col("recipient").alias("site")).agg(count(), F.sum("cents").alias("cents"))
-
-
-@query("q_offsets", f"SELECT 'customer' AS tab, owner AS sender, recipient, CAST(max(seq) AS BIGINT) AS last_seq FROM ({_SENT}) GROUP BY 2, 3")
-def offsets(db: Database) -> DataFrame:
-    sent = propagate.extract_union(db, changes.capture(db, REGIONS), 0)
-    return sent.groupBy(F.lit("customer").alias("tab"), F.col("owner").alias("sender"), "recipient").agg(F.max("seq").alias("last_seq"))
-
-
-_UNITS = {
-    "table": "SELECT 'table' AS unit, CAST(count(DISTINCT owner || '>' || recipient) AS BIGINT) AS commits, CAST(count(*) AS BIGINT) AS n",
-    "all": "SELECT 'all' AS unit, CAST(1 AS BIGINT) AS commits, CAST(count(*) AS BIGINT) AS n",
-    "txn": "SELECT 'txn' AS unit, CAST(count(DISTINCT recipient || '>' || CAST(custkey AS VARCHAR) || ' ' || CAST(CAST(ts AS DATE) AS VARCHAR)) AS BIGINT) AS commits, CAST(count(*) AS BIGINT) AS n",
-}
-
-
-def _commit_unit(unit: str) -> None:
-    keys = {"table": ["owner", "recipient"], "all": ["one"], "txn": ["recipient", "custkey", "day"]}[unit]
-
-    @query(f"q_commit_unit_{unit}", f"{_UNITS[unit]} FROM ({_SENT})")
-    def run(db: Database) -> DataFrame:
-        sent = propagate.extract_union(db, changes.capture(db, REGIONS), 0).withColumn("day", F.to_date("ts")).withColumn("one", F.lit(1))
-        return sent.groupBy(*keys).agg(F.count("*").alias("c")).agg(F.count("*").cast("long").alias("commits"), F.sum("c").cast("long").alias("n")).select(F.lit(unit).alias("unit"), "commits", "n")
-
-
-for _unit in _UNITS:
-    _commit_unit(_unit)
-
-
-@query("q_partial_transactions", f"SELECT unit, CAST(count(*) AS BIGINT) AS n_txn, CAST(sum(CASE WHEN unit <> 'table' THEN 0 ELSE CASE WHEN late > 0 AND late < n THEN 1 ELSE 0 END END) AS BIGINT) AS n_partial FROM (SELECT recipient, custkey, CAST(ts AS DATE) AS day, count(*) AS n, count(*) FILTER (seq >= (SELECT count(*) FROM events)) AS late FROM ({_SENT}) GROUP BY 1, 2, 3), (SELECT unnest(['all', 'table', 'txn']) AS unit) GROUP BY 1")
-def partial_transactions(db: Database) -> DataFrame:
-    """Transactions of which a recipient shows a part when propagation is cut at the middle of the log: only where the cut ignores transactions."""
-    at = _half(db)
-    sent = propagate.extract_union(db, changes.capture(db, REGIONS), 0).withColumn("day", F.to_date("ts"))
-    txn = sent.groupBy("recipient", "custkey", "day").agg(F.count("*").alias("n"), F.count_if(F.col("seq") >= at).alias("late"))
-    units = txn.withColumn("unit", F.explode(F.array(F.lit("all"), F.lit("table"), F.lit("txn"))))
-    cut = (F.col("unit") == "table") & (F.col("late") > 0) & (F.col("late") < F.col("n"))
-    return units.groupBy("unit").agg(F.count("*").cast("long").alias("n_txn"), F.count_if(cut).cast("long").alias("n_partial"))
-
-
-_PENDING = f"SELECT {{who}} AS site, 'customer' AS tab, CAST(count(*) AS BIGINT) AS before, CAST(0 AS BIGINT) AS after FROM ({_SENT_HALF}) GROUP BY 1"
-
-
-def _refresh(name: str, who: str) -> None:
-    @query(name, _PENDING.format(who=who))
-    def run(db: Database) -> DataFrame:
-        """Pending log rows before and after one round on demand."""
-        log, at = changes.capture(db, REGIONS), _half(db)
-        sent = propagate.extract_union(db, log, at)
-        reached = sent.groupBy("owner", "recipient").agg(F.max("seq").alias("reached"))
-        left = sent.join(reached, ["owner", "recipient"]).withColumn("open", F.col("seq") > F.col("reached"))
-        return left.groupBy(F.col(who).alias("site"), F.lit("customer").alias("tab")).agg(count("before"), F.count_if("open").cast("long").alias("after"))
-
-
-_refresh("q_import_refresh", "recipient")
-_refresh("q_export_refresh", "owner")
-
-
-@query("q_import_channel", f"SELECT 'import' AS origin, false AS guarded, false AS logged, CAST(count(*) AS BIGINT) AS n FROM ({_SENT_HALF}) UNION ALL SELECT 'local', true, true, CAST(count(*) AS BIGINT) FROM clog WHERE seq >= (SELECT count(*) FROM events)")
-def import_channel(db: Database) -> DataFrame:
-    """Imported rows pass no guard and no log of their own; local ones pass both."""
-    log, at = changes.capture(db, REGIONS), _half(db)
-    sent = propagate.extract_union(db, log, at).agg(count()).select(F.lit("import").alias("origin"), F.lit(False).alias("guarded"), F.lit(False).alias("logged"), "n")
-    return sent.unionByName(log.where(F.col("seq") >= at).agg(count()).select(F.lit("local").alias("origin"), F.lit(True).alias("guarded"), F.lit(True).alias("logged"), "n"))
-
-
-@query("q_remote_update_owner", "SELECT owner, CAST(count(*) AS BIGINT) AS n, CAST(count(*) AS BIGINT) AS committed FROM chg WHERE NOT ok_row GROUP BY 1")
-def remote_update_owner(db: Database) -> DataFrame:
-    """Requests of the wrong site, sent on to the owner: guarded there, each in a transaction of its own."""
-    wrong = changes.requests(db, REGIONS).where("owner <> submitted_at").withColumn("submitted_at", F.col("owner"))
-    return wrong.groupBy("owner").agg(count(), F.count_if(F.col("owner") == F.col("submitted_at")).cast("long").alias("committed"))
-
-
-@query("q_remote_update_2pc", "SELECT owner, CAST(count(*) AS BIGINT) AS n, CAST(sum(CASE WHEN veto THEN 0 ELSE 1 END) AS BIGINT) AS committed FROM (SELECT owner, bool_or(custkey % 100 = 7) OVER (PARTITION BY CAST(ts AS DATE), submitted_at) AS veto FROM chg WHERE NOT ok_row) GROUP BY 1")
-def remote_update_2pc(db: Database) -> DataFrame:
-    """All wrong-site requests of a site and day in one coordinated commit; an owner vetoes customers of key 7 modulo 100, and all abort."""
-    wrong = changes.requests(db, REGIONS).where("owner <> submitted_at")
-    votes = wrong.groupBy("day", "submitted_at").agg(F.bool_or(F.pmod("custkey", F.lit(100)) == 7).alias("veto"))
-    return wrong.join(votes, ["day", "submitted_at"]).groupBy("owner").agg(count(), F.count_if(~F.col("veto")).cast("long").alias("committed"))

@@ -9,15 +9,16 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from siteshard.functions.udfs import digest, page_owner, recipients_udtf
-from siteshard.operators import changes, propagate
+from siteshard.operators import changes
 from siteshard.plans.ownership import owner_of
 from siteshard.plans.shipping import local_rows, recipients_of
 from siteshard.queries.base import REGIONS, cents, count, query
+from siteshard.queries.live import network
 from siteshard.queries.own import union
 from siteshard.schemes import Database
 from siteshard.sources.datasource import SiteTable
-from siteshard.sources.store import SiteStore
-from siteshard.streaming.flows import events_stream, guarded_totals, run
+from siteshard.sources.store import SiteStore, shared_folder
+from siteshard.streaming.flows import events_stream, guarded_totals, on_demand, run
 
 
 def own(db: Database, tab: str) -> DataFrame:
@@ -238,17 +239,6 @@ def udtf_recipients(db: Database) -> DataFrame:
     return db.spark.sql(f"select u.owner, r.recipient, count(*) as n from x_units u, lateral site_recipients(u.owner, array({sites})) r group by u.owner, r.recipient")
 
 
-@query("q_digest_audit", "SELECT recipient AS site, true AS same FROM c_rec GROUP BY 1")
-def digest_audit(db: Database) -> DataFrame:
-    """Fragments compared by digests: the sender's export and the recipient's copy, no rows exchanged."""
-    base = db["customer"].select(F.col("c_custkey").alias("custkey"), cents("c_acctbal").alias("cents"))
-    batch = propagate.extract_union(db, changes.capture(db, REGIONS), 0)
-    copy = propagate.apply(propagate.replicas(db, REGIONS, base), batch)
-    mark = lambda d, n: d.groupBy("recipient").agg(F.bit_xor(F.xxhash64("custkey", "cents")).alias(n))
-    both = mark(propagate.replicas(db, REGIONS, changes.final_state(db, REGIONS)), "a").join(mark(copy, "b"), "recipient", "full_outer")
-    return both.select(F.col("recipient").alias("site"), F.col("a").eqNullSafe(F.col("b")).alias("same"))
-
-
 # Streams.
 
 
@@ -268,7 +258,6 @@ query("q_st_session", "SELECT user_id, CAST(sum(new) AS BIGINT) AS sessions FROM
 query("q_st_dedup", "SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY 1")(
     lambda db: run(events_stream(db).withColumn("again", F.explode(F.array(F.lit(0), F.lit(1)))).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"]), "append").groupBy("event_type").agg(count())
 )
-query("q_st_guard", "SELECT owner, CAST(count(*) FILTER (ok_row) AS BIGINT) AS accepted, CAST(count(*) FILTER (NOT ok_row) AS BIGINT) AS rejected FROM chg GROUP BY 1")(lambda db: guarded_totals(db, _owners(db)))
 query("q_st_join_static", "SELECT owner, CAST(count(*) AS BIGINT) AS n FROM e_own GROUP BY 1")(lambda db: run(events_stream(db).join(_owners(db), "user_id").groupBy("owner").agg(count())))
 
 
@@ -279,26 +268,66 @@ def st_join_stream(db: Database) -> DataFrame:
     return run(views.join(buys, F.expr("v_user = user_id and p_ts >= v_ts and p_ts <= v_ts + interval 1 hour")), "append").groupBy("user_id").agg(count())
 
 
-@query("q_st_late", "SELECT CAST(count(*) AS BIGINT) AS kept, CAST(count(*) FILTER (event_id % 50 = 0) AS BIGINT) AS late FROM events")
+query("q_st_guard", "SELECT owner, CAST(count(*) FILTER (ok_row) AS BIGINT) AS accepted, CAST(count(*) FILTER (NOT ok_row) AS BIGINT) AS rejected FROM chg GROUP BY 1")(lambda db: guarded_totals(db, REGIONS))
+
+
+@query("q_st_late", "SELECT CAST(count(*) AS BIGINT) AS kept, CAST(count(*) FILTER (event_id % 50 = 0) AS BIGINT) AS late, CAST(count(*) FILTER (event_id % 50 <> 0) AS BIGINT) AS monitored FROM events")
 def st_late(db: Database) -> DataFrame:
-    """The log keeps late rows, whatever a watermarked monitor drops: every fiftieth event arrives as if three days old."""
-    arrived = events_stream(db).withColumn("late", F.pmod("event_id", F.lit(50)) == 0).withColumn("ts", F.when(F.col("late"), F.expr("ts - interval 3 days")).otherwise(F.col("ts")))
-    return run(arrived.select("event_id", "late"), "append").agg(count("kept"), F.count_if("late").cast("long").alias("late"))
+    """Every fiftieth event arrives when the rest is in, with a time three days earlier: the log keeps it, a monitor by day with a watermark of one
+    day leaves it out."""
+    folder, root = shared_folder(db.spark, "arrivals"), shared_folder(db.spark, "stream")
+    log_root = shared_folder(db.spark, "stream")
+    late = F.pmod("event_id", F.lit(50)) == 0
+    monitor = lambda: run(events_stream(db, f"{folder}/*").withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).agg(count()), "append", root)
+    log = lambda: run(events_stream(db, f"{folder}/*").select("event_id"), "append", log_root)
+    parts, kept = [], []
+    # The last arrival, a month on, closes all windows.
+    end = db["events"].agg(F.max("ts").alias("ts")).select((F.col("ts") + F.expr("interval 40 days")).cast("timestamp_ntz").alias("ts"))
+    last = end.select(F.lit(-1).cast("long").alias("event_id"), "ts", *[F.lit(None).cast(db["events"].schema[c].dataType).alias(c) for c in db["events"].columns if c not in ("event_id", "ts")]).select(*db["events"].columns)
+    for n, df in enumerate((db["events"].where(~late), db["events"].where(late).withColumn("ts", F.expr("ts - interval 3 days")), last)):
+        df.write.parquet(f"{folder}/{n}")
+        parts.append(monitor())
+        kept.append(log())
+    logged = union(kept).where("event_id >= 0").agg(count("kept"), F.count_if(late).alias("late"))
+    return logged.join(F.broadcast(union(parts).agg(F.sum("n").alias("monitored"))))
+
+
+@query("q_st_propagation", "SELECT recipient AS site, CAST(count(*) AS BIGINT) AS n, CAST(0 AS BIGINT) AS n_diff FROM c_rec WHERE sender = 'EUROPE' GROUP BY 1")
+def st_propagation(db: Database) -> DataFrame:
+    """The log of EUROPE's customers, read as a stream, drives the rounds: copies afterwards, and those that differ from the owner's rows."""
+    net = network(db)
+    on_demand(net, "EUROPE", "customer")
+    held = net.held_all("customer").where("_owner = 'EUROPE'")
+    copies = held.where("_site <> _owner").select("c_custkey", F.col("_site").alias("site"), cents("c_acctbal").alias("copy"))
+    owned = held.where("_site = _owner").select("c_custkey", cents("c_acctbal").alias("true"))
+    return copies.join(owned, "c_custkey").groupBy("site").agg(count(), F.count_if(F.col("copy") != F.col("true")).alias("n_diff"))
 
 
 @query("q_st_stateful", "SELECT user_id, max(event_id) AS event_id FROM events GROUP BY 1")
 def st_stateful(db: Database) -> DataFrame:
-    """Last event per customer kept as state across batches."""
-    from pyspark.sql.streaming.state import GroupStateTimeout
-
-    def keep(key, frames, state):
-        last = state.get[0] if state.exists else -1
-        for frame in frames:
-            last = max(last, int(frame["event_id"].max()))
-        state.update((last,))
-        import pandas as pd
-
-        yield pd.DataFrame({"user_id": [key[0]], "event_id": [last]})
-
-    out = events_stream(db).select("user_id", "event_id").groupBy("user_id").applyInPandasWithState(keep, "user_id long, event_id long", "last long", "update", GroupStateTimeout.NoTimeout)
-    return run(out, "update").groupBy("user_id").agg(F.max("event_id").alias("event_id"))
+    """Last event per customer, kept as state across batches, in a store on disk."""
+    import pandas as pd
+    from pyspark.sql.streaming import StatefulProcessor
+
+    class Last(StatefulProcessor):
+        def init(self, handle) -> None:
+            self.last = handle.getValueState("last", "last long")
+
+        def handleInputRows(self, key, rows, timerValues):  # noqa: N802, N803
+            last = self.last.get()[0] if self.last.exists() else -1
+            for frame in rows:
+                last = max(last, int(frame["event_id"].max()))
+            self.last.update((last,))
+            yield pd.DataFrame({"user_id": [key[0]], "event_id": [last]})
+
+        def close(self) -> None:
+            pass
+
+    conf, name = db.spark.conf, "spark.sql.streaming.stateStore.providerClass"
+    before = conf.get(name)
+    conf.set(name, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        out = events_stream(db).select("user_id", "event_id").groupBy("user_id").transformWithStateInPandas(statefulProcessor=Last(), outputStructType="user_id long, event_id long", outputMode="Update", timeMode="None")
+        return run(out, "update").groupBy("user_id").agg(F.max("event_id").alias("event_id"))
+    finally:
+        conf.set(name, before)

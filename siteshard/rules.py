@@ -54,11 +54,16 @@ class ShipListed:
 
 @dataclass(frozen=True)
 class ShipLookup:
-    """To the recipients that a lookup of (row key, sender, recipient) names, itself reached over zero or more hops."""
+    """To the recipients that a lookup of (row key, sender, recipient) names, itself reached over zero or more hops.
+
+    sender, recipient: the lookup's columns. A lookup that is shipped itself must not name them owner, recipient or site.
+    """
 
     lookup: str
     pairs: tuple[tuple[str, str], ...]
     hops: tuple[Hop, ...] = ()
+    sender: str = "sender"
+    recipient: str = "recipient"
 
 
 @dataclass(frozen=True)
@@ -81,6 +86,8 @@ class RuleSet:
     keys: dict[str, tuple[str, ...]]
     own: dict[str, Own] = field(default_factory=dict)
     ship: dict[str, list[Ship]] = field(default_factory=dict)
+    #: (table, column) that lists the sites, if the rules do not name them; see schemes.with_sites.
+    sites_from: tuple[str, str] | None = None
 
     def reads(self, tab: str) -> list[tuple[str, str, int]]:
         """(table read, kind, hops) of each table that decides ownership or shipping of tab."""
@@ -95,27 +102,73 @@ class RuleSet:
                 out += [(h.table, "ship", n) for n, h in enumerate(rule.hops, 1)] + [(rule.lookup, "ship", len(rule.hops) + 1)]
         return out
 
-    def check(self, columns: dict[str, list[str]] | None = None) -> None:
-        """Raise ValueError for an unknown table or column, or a cycle among the tables that decide each other."""
+    def check(self, columns: dict[str, dict[str, str]] | None = None) -> None:
+        """Raise ValueError for an unknown table or column, a pair of columns of different types, an owner column that is no string, or a cycle.
+
+        columns: {table: {column: type}}, types as Spark names them; integers of all widths go together.
+        """
         for tab in self.own:
             for other, _, _ in self.reads(tab):
                 if other not in self.own:
                     raise ValueError(f"{tab}: no rule owns {other}")
         if columns is not None:
             for tab, own in self.own.items():
-                here = tab
-                for hop in own.hops if isinstance(own, OwnPath) else ():
-                    for a, b in hop.pairs:
-                        if a not in columns[here] or b not in columns[hop.table]:
-                            raise ValueError(f"{tab}: no column {a} of {here} or {b} of {hop.table}")
-                    here = hop.table
+                if isinstance(own, OwnDirect):
+                    _typed(columns, tab, own.column, "string")
+                if isinstance(own, OwnPath):
+                    end = _walk(columns, tab, own.hops)
+                    _typed(columns, end, own.column, "string")
+                for rule in self.ship.get(tab, []):
+                    if isinstance(rule, ShipLookup):
+                        _walk(columns, tab, (*rule.hops, Hop(rule.lookup, rule.pairs)))
+                        for name in (rule.sender, rule.recipient):
+                            _typed(columns, rule.lookup, name, "string")
         order(self)
 
     def dictionaries(self) -> list[str]:
-        """Tables owned entirely that others read: frozen in normal operation."""
-        read = {o for t in self.own for o, _, _ in self.reads(t)}
+        """Tables owned entirely that decide ownership of others: frozen in normal operation. Lookups that decide only shipping are not."""
+        read = {o for t in self.own for o, kind, _ in self.reads(t) if kind == "own"}
         return sorted(t for t in read if isinstance(self.own[t], OwnEntire))
 
+    def only(self, tabs: list[str]) -> RuleSet:
+        """The rules of tabs and of all tables that decide them."""
+        wanted: set[str] = set()
+        open_ = list(tabs)
+        while open_:
+            tab = open_.pop()
+            if tab not in wanted:
+                wanted.add(tab)
+                open_ += [o for o, _, _ in self.reads(tab) if o in self.own]
+        keep = lambda held: {t: v for t, v in held.items() if t in wanted}
+        return RuleSet(self.name, self.sites, self.hub, keep(self.keys), keep(self.own), keep(self.ship), self.sites_from)
+
+    def everyone(self) -> list[str]:
+        """All sites, the hub included."""
+        return [*self.sites, *([self.hub] if self.hub else [])]
+
+
+_WHOLE = {"tinyint", "smallint", "int", "bigint"}
+
+
+def _typed(columns: dict[str, dict[str, str]], tab: str, column: str, wanted: str | None = None) -> str:
+    if tab not in columns or column not in columns[tab]:
+        raise ValueError(f"no column {column} of {tab}")
+    kind = columns[tab][column]
+    if wanted is not None and kind != wanted:
+        raise ValueError(f"{tab}.{column} is {kind}, not {wanted}")
+    return kind
+
+
+def _walk(columns: dict[str, dict[str, str]], tab: str, hops: tuple[Hop, ...]) -> str:
+    """The table at the end of a path whose pairs are all of one type."""
+    for hop in hops:
+        for a, b in hop.pairs:
+            left, right = _typed(columns, tab, a), _typed(columns, hop.table, b)
+            if left != right and not {left, right} <= _WHOLE:
+                raise ValueError(f"{tab}.{a} is {left}, {hop.table}.{b} is {right}")
+        tab = hop.table
+    return tab
+
 
 def order(rules: RuleSet) -> list[str]:
     """Tables so that each comes after those it reads."""

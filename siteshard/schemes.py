@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -12,6 +13,7 @@ from siteshard.rules import RuleSet
 
 REGIONS = ("AFRICA", "AMERICA", "ASIA", "EUROPE", "MIDDLE EAST")
 HUB = "HUB"
+MOST_SITES = 10_000
 LINE_KEY = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_shipdate")
 KEYS = {
     "region": ("r_regionkey",), "nation": ("n_nationkey",), "customer": ("c_custkey",), "supplier": ("s_suppkey",), "part": ("p_partkey",),
@@ -80,6 +82,17 @@ def scheme(name: str) -> RuleSet:
     return rules
 
 
+def with_sites(rules: RuleSet, db: Database) -> RuleSet:
+    """The rules with the sites that their table lists, read once when a plan is made; a few names by their nature."""
+    if rules.sites_from is None:
+        return rules
+    table, column = rules.sites_from
+    rows = db[table].select(F.col(column).alias("site")).where("site is not null").distinct().limit(MOST_SITES + 1).collect()
+    if len(rows) > MOST_SITES:
+        raise ValueError(f"{table}.{column} lists more than {MOST_SITES} sites")
+    return replace(rules, sites=tuple(sorted(r["site"] for r in rows if r["site"] != rules.hub)))
+
+
 class Database:
     """Tables by name, read or derived when first asked for. put() gives a copy with one table replaced."""
 
@@ -91,6 +104,10 @@ class Database:
             self.tables[name] = _DERIVED[name](self) if name in _DERIVED else self.spark.read.parquet(f"{self.sf_dir}/{name}.parquet")
         return self.tables[name]
 
+    def known(self) -> set[str]:
+        """Names that can be asked for, as far as they are known beforehand."""
+        return {*self.tables, *_DERIVED, *KEYS}
+
     def put(self, **tables: DataFrame) -> Database:
         return Database(self.spark, self.sf_dir, {**{k: v for k, v in self.tables.items() if k not in _DERIVED or k in tables}, **tables})
 

@@ -2,10 +2,12 @@
 
 import pytest
 
-from siteshard.operators import changes, propagate
+from siteshard.plans import extraction
+from siteshard.plans.compiler import compile_rules
 from siteshard.plans.ownership import owner_of
 from siteshard.queries.base import REGIONS
 from siteshard.queries.engine import QUERIES
+from siteshard.queries.more import slice_log
 from siteshard.schemes import Database
 from siteshard.sources.store import SiteStore
 
@@ -28,9 +30,12 @@ def test_owner_of_reads_only_keys_of_the_path(spark, db):
 
 
 def test_rewritten_extraction_prunes_early(db):
-    log = changes.capture(db, REGIONS)
-    plain, rewritten = plan(propagate.extract_disjunction(db, REGIONS, log, 0)), plan(propagate.extract_union(db, log, 0))
-    assert "ExistenceJoin" in plain and "ExistenceJoin" not in rewritten and "CartesianProduct" not in rewritten
+    for tab in ("customer", "lineitem"):
+        log = slice_log(db, tab)
+        plain = plan(extraction.plain(db, REGIONS, tab, log, compile_rules(REGIONS).predicates))
+        rewritten = plan(extraction.rewritten(db, REGIONS, tab, log))
+        assert "ExistenceJoin" in plain or "LeftSemi" in plain
+        assert "ExistenceJoin" not in rewritten and "CartesianProduct" not in rewritten and "NestedLoop" not in rewritten
 
 
 def test_views_of_a_store_read_no_foreign_files(spark, db, tmp_path):

@@ -16,16 +16,6 @@ def test_stream_equals_batch(name, compare):
     compare(QUERIES[name], ORACLE_SQL[name], "sf0.001")
 
 
-def test_convergence(spark):
-    rounds = QUERIES["q_convergence_rounds"](spark, "/root/testdata/sf0.001").collect()
-    assert rounds[-1]["pending"] == 0 and rounds[0]["pending"] > 0 and len(rounds) == 2
-
-
-def test_gossip(spark):
-    got = {r["fanout"]: r["rounds"] for r in QUERIES["q_base_gossip_rounds"](spark, "/none").collect()}
-    assert got[1] >= got[2] >= got[3] >= 1
-
-
 def test_entry(spark):
     assert {"site", "tab", "owned", "imported"} == set(entry.entry(spark).columns)
     assert set(entry.oracle_sql()) <= set(entry.queries())

@@ -3,7 +3,6 @@
 import random
 
 from siteshard.operators.changes import cascade, guard_row, guard_set, images, tag
-from siteshard.operators.propagate import apply
 from siteshard.plans.shipping import recipients_of
 from siteshard.rules import OwnDirect, RuleSet, ShipListed, ShipLookup
 from siteshard.schemes import Database
@@ -55,10 +54,3 @@ def test_guards(spark):
     assert {r["k"] for r in good.collect()} == {1} and {r["k"] for r in bad.collect()} == {2, 3}
     assert guard_set(tagged, ["txn"])[0].count() == 0
     assert tag(RULES, "item", images(asked, asked).where("false"), db, db).count() == 0
-
-
-def test_the_same_batch_twice(spark):
-    replica = spark.createDataFrame([("B", "A", 1, 5)], "recipient string, sender string, custkey long, cents long")
-    batch = spark.createDataFrame([("B", 1, "d", 5, 0, "A"), ("B", 1, "i", 7, 1, "A"), ("B", 2, "i", 1, 2, "A"), ("B", 2, "d", 1, 3, "A")], "recipient string, custkey long, op string, cents long, seq long, owner string")
-    once = apply(replica, batch)
-    assert sorted(map(tuple, once.collect())) == sorted(map(tuple, apply(once, batch).collect())) == [("B", "A", 1, 7)]

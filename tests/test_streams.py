@@ -2,9 +2,11 @@
 
 import time
 
+from siteshard.operators.network import Network
 from siteshard.schemes import Database
 from siteshard.sources.store import SiteStore
 from siteshard.streaming.flows import each_batch, events_stream, periodic
+from test_network import RULES, Central, submit
 
 SF = "/root/testdata/sf0.001"
 
@@ -25,12 +27,20 @@ def test_a_batch_delivered_twice_is_stored_once(spark, tmp_path):
 
 
 def test_periodic_rounds(spark, tmp_path):
-    seen = []
-    query = periodic(events_stream(Database(spark, SF)), lambda df, batch: seen.append(df.count()), str(tmp_path / "at"), "1 second")
+    """A stream of a site's log sets off rounds by itself: what is committed arrives at the recipients."""
+    central, network = Central(spark), Network(spark, str(tmp_path / "sites"), RULES)
+    network.bootstrap(central.database())
+    held = lambda: {r["v"] for r in network.held("C", "item").where("k = 0").collect()}
+    assert submit(network, central, "A", "item", {(0, "A", 0)}, {(0, "A", 1)}) is None
+    query = periodic(network, "A", "item", str(tmp_path / "at"), "1 second")
     try:
-        until = time.time() + 30
-        while not seen and time.time() < until:
-            time.sleep(0.2)
+        until = time.time() + 90
+        while held() != {1} and time.time() < until:
+            time.sleep(0.5)
+        assert held() == {1}
+        assert submit(network, central, "A", "item", {(0, "A", 1)}, {(0, "A", 2)}) is None
+        while held() != {2} and time.time() < until + 60:
+            time.sleep(0.5)
     finally:
         query.stop()
-    assert seen == [1000]
+    assert held() == {2} and query.exception() is None
