@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import re
 import zlib
 from collections import Counter
 
@@ -517,6 +518,25 @@ def test_candidate_recall_on_altered_passages(spark):
     assert total > 150 and hit >= 0.9 * total
 
 
+def test_candidate_recall_of_a_fit_on_few_documents(spark, monkeypatch):
+    """As above where the fit reads 40 of the 240 documents: every document is counted and searched all the same."""
+    monkeypatch.setattr(decontaminate, "SAMPLE", 40)
+    hit, total = altered_passages(spark)
+    print(f"candidate recall {hit} of {total}, fitted on 40 documents")
+    assert total > 150 and hit >= 0.9 * total
+
+
+def test_words_are_those_of_the_pattern():
+    draw = random.Random(16)
+    letters = [chr(c) for c in [*range(0x2100), *range(0x4E00, 0x4E80), *range(0x1F600, 0x1F640)]] + [" "] * 900 + ["a", "Z", "_", "é", "ß", "İ"] * 100
+    for size in (0, 1, 5, 40, 2_000):
+        for _ in range(200):
+            text = "".join(draw.choice(letters) for _ in range(size))
+            assert decontaminate.words(text) == re.findall(r"\w+", text.lower())
+    odd = "one\u00a0two\u2014three\x1cfour\ud800five _six_ \u0130x"
+    assert decontaminate.words(odd) == re.findall(r"\w+", odd.lower())
+
+
 def test_common_subsequence():
     draw = random.Random(5)
     for _ in range(200):
