@@ -1,31 +1,35 @@
 """Quality classifier: supervised subword embeddings.
 
 A document is the average of learned vectors of hashed words and character n-grams; a softmax over two outputs gives the
-score. Trained by numpy stochastic gradient descent on a bounded sample of labelled rows. The model is linear in the
-average, so scoring needs one number per bucket, and a worker remembers the sum of each word it has seen.
+score. All labelled rows are dealt by hash into members of about MEMBER rows; each is trained by numpy stochastic gradient
+descent in a task of its own, and the mean of the members, by their rows, is the model. The model is linear in the average,
+so scoring needs one number per bucket, and a worker remembers the sum of each word it has seen.
 """
 
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from siteshard.llm.common import CACHE_BYTES, give_back, pin, small_batches, text_mark, values, without, worker_cache
+from siteshard.llm.common import CACHE_BYTES, give_back, perhaps, pin, small_batches, text_mark, values, without, worker_cache
 
-#: The fit reads at most SAMPLE labelled documents, those of smallest hash, whatever their length.
-SAMPLE = 4_000
+#: Labelled rows that one member learns from, and bytes of their buckets held at a time: where they take more, the member is several.
+MEMBER, MEMBER_BYTES = 4_000, 128 << 20
 BUCKETS, WIDTH, EPOCHS, RATE, SEED = 1 << 16, 16, 6, 0.5, 11
 #: Two buckets beside the hashed ones: a word equal to the one before it (a word bigram of any word), and what every document has.
 AGAIN, ALWAYS = BUCKETS, BUCKETS + 1
 GRAMS = (3, 4)
 #: Bytes that a word remembered takes beside its letters, longest word that is remembered.
 ENTRY, LONG_WORD = 260, 64
+#: Characters of words hashed, and words of documents looked up, at a time (one word, one document at least).
+HASHED_AT_ONCE, WORDS_AT_ONCE = 200_000, 100_000
 
 
 @dataclass(frozen=True)
@@ -42,34 +46,96 @@ def buckets(word: str) -> list[int]:
     return [zlib.crc32(("w" + word).encode("utf-8", "replace")) & (BUCKETS - 1), *[zlib.crc32(g.encode("utf-8", "replace")) & (BUCKETS - 1) for g in sorted(grams)]]
 
 
-def bag(text: str, known: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of a text and their shares, which add up to 1."""
-    words = text.split()
-    for word in words:
-        if word not in known:
-            known[word] = np.array(buckets(word), np.int32)
-    again = sum(a == b for a, b in zip(words, words[1:]))
-    found = np.concatenate([np.array([ALWAYS] + [AGAIN] * again, np.int32), *[known[w] for w in words]])
-    at, many = np.unique(found, return_counts=True)
-    return at, (many / many.sum()).astype(np.float32)
-
-
-def train(texts: list[str], labels: list[int]) -> Model:
-    """Stochastic gradient descent on the cross-entropy; with one class or none the score is constant (1, 0 or 0.5)."""
-    labels = [int(x) for x in labels]
-    if len(set(labels)) < 2:
-        return Model(np.full(BUCKETS + 2, {0: 0.0, 1: 40.0}[len(labels) > 0] * (1 if 1 in labels else -1)))
+def _crc_table() -> np.ndarray:
+    row = np.arange(256, dtype=np.uint32)
+    for _ in range(8):
+        row = np.where(row & 1, row >> 1 ^ np.uint32(0xEDB88320), row >> 1)
+    return row.astype(np.uint32)
+
+
+_CRC = _crc_table()
+
+
+def _grams(words: list[str], n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The n-grams of each marked word, each once: place of the word, in order, and bucket."""
+    data = np.frombuffer("".join([f"<{w}>" for w in words]).encode("utf-8", "replace"), np.uint8)
+    bounds = np.append(np.flatnonzero(data & 0xC0 != 0x80), len(data))  # of characters
+    of = np.repeat(np.arange(len(words)), np.fromiter(map(len, words), np.int64, len(words)) + 2)
+    at = np.flatnonzero(of[: 1 - n] == of[n - 1 :])
+    first, size = bounds[at], bounds[at + n] - bounds[at]
+    crc = np.full(len(at), 0xFFFFFFFF, np.uint32)
+    least = size.min(initial=4 * n)
+    for k in range(int(size.max(initial=0))):
+        live = slice(None) if k < least else np.flatnonzero(size > k)
+        had = crc[live]
+        crc[live] = _CRC[(had ^ data[first[live] + k]) & 0xFF] ^ had >> 8
+    found = np.sort(of[at].astype(np.uint64) << 32 | (crc ^ 0xFFFFFFFF))
+    found = found[np.append(True, found[1:] != found[:-1])] if len(found) else found
+    return (found >> 32).astype(np.int64), (found & (BUCKETS - 1)).astype(np.int64)
+
+
+def many_buckets(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """buckets() of many words at once: places of words, in order, and buckets."""
+    places, found, low = [], [], 0
+    while low < len(words):
+        high, size = low, 0
+        while high < len(words) and (high == low or size + len(words[high]) <= HASHED_AT_ONCE):
+            size += len(words[high]) + 2
+            high += 1
+        part = words[low:high]
+        own = np.fromiter((zlib.crc32(("w" + w).encode("utf-8", "replace")) & (BUCKETS - 1) for w in part), np.int64, len(part))
+        got = [(np.arange(len(part)), own), *[_grams(part, n) for n in GRAMS]]
+        place = np.concatenate([g[0] for g in got])
+        order = np.argsort(place, kind="stable")
+        places.append(place[order] + low)
+        found.append(np.concatenate([g[1] for g in got])[order])
+        low = high
+    return (np.concatenate(places), np.concatenate(found)) if places else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+
+
+def _some(texts: Iterable[str | None]) -> Iterator[list[list[str]]]:
+    """Texts split into words, a few at a time."""
+    held, size = [], 0
+    for text in texts:
+        held.append((text or "").split())
+        size += len(held[-1])
+        if size >= WORDS_AT_ONCE:
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
+
+
+def bags(texts: Iterable[str | None]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Buckets of each text and their shares, which add up to 1."""
+    for split in _some(texts):
+        known = {w: k for k, w in enumerate(dict.fromkeys(chain.from_iterable(split)))}
+        place, bucket = many_buckets(list(known))
+        ends = np.searchsorted(place, np.arange(len(known) + 1))
+        for words in split:
+            ids = np.fromiter(map(known.__getitem__, words), np.int64, len(words))
+            own, times = np.unique(ids, return_counts=True)
+            sizes = ends[own + 1] - ends[own]
+            flat = np.repeat(ends[own] - np.cumsum(sizes) + sizes, sizes) + np.arange(sizes.sum())
+            count = np.bincount(bucket[flat], np.repeat(times, sizes), BUCKETS + 2)
+            count[AGAIN] = (ids[1:] == ids[:-1]).sum()
+            count[ALWAYS] = 1
+            at = np.flatnonzero(count).astype(np.int32)
+            yield at, (count[at] / count.sum()).astype(np.float32)
+
+
+def _descend(held: list[tuple[np.ndarray, np.ndarray]], labels: list[int]) -> np.ndarray:
+    """Stochastic gradient descent on the cross-entropy: Model.weight."""
     random = np.random.default_rng(SEED)
-    known: dict[str, np.ndarray] = {}
-    bags = [bag(t or "", known) for t in texts]
-    del known
     vectors = random.uniform(-1 / WIDTH, 1 / WIDTH, (BUCKETS + 2, WIDTH))
     out = np.zeros((2, WIDTH))
-    steps, step = EPOCHS * len(bags), 0
+    shift = [np.minimum(share * len(at), 50.0) / 10 for at, share in held]
+    steps, step = EPOCHS * len(held), 0
     for _ in range(EPOCHS):
-        for k in random.permutation(len(bags)):
-            at, share = bags[k]
-            mean = share @ vectors[at]
+        for k in random.permutation(len(held)):
+            at, share = held[k]
+            own = vectors[at]
+            mean = share @ own
             z = out @ mean
             p = np.exp(z - z.max())
             error = -p / p.sum()
@@ -77,39 +143,59 @@ def train(texts: list[str], labels: list[int]) -> Model:
             rate = RATE * (1 - step / steps)
             back = error @ out
             out += rate * np.outer(error, mean)
-            vectors[at] += rate * np.outer(np.minimum(share * len(at), 50.0), back) / 10
+            own += np.outer(shift[k], rate * back)
+            vectors[at] = own
             step += 1
-    return Model(vectors @ (out[1] - out[0]))
+    return vectors @ (out[1] - out[0])
+
+
+def _constant(labels: set[int]) -> Model:
+    """With one class or none the score is constant: 1, 0 or 0.5."""
+    return Model(np.full(BUCKETS + 2, {0: 0.0, 1: 40.0}[len(labels) > 0] * (1 if 1 in labels else -1)))
+
+
+def train(texts: list[str], labels: list[int]) -> Model:
+    """One member; with one class or none the score is constant."""
+    labels = [int(x) for x in labels]
+    return Model(_descend(list(bags(texts)), labels)) if len(set(labels)) > 1 else _constant(set(labels))
 
 
 def sigmoid(x: float) -> float:
     return float(1 / (1 + np.exp(-np.clip(x, -40, 40))))
 
 
-def score_one(text: str, model: Model, known: dict[str, tuple[float, int]]) -> float:
-    """known: the sum of weights and the number of buckets of each word seen."""
-    weight, total, many, last = model.weight, float(model.weight[ALWAYS]), 1, None
-    words, again = text.split(), 0
-    try:
-        got = [known[w] for w in words]
-    except KeyError:
-        if len(known) * ENTRY > CACHE_BYTES:
-            known.clear()
-        got = []
-        for w in words:
-            pair = known.get(w)
-            if pair is None:
-                of = buckets(w)
-                pair = (float(weight[of].sum()), len(of))
-                if len(w) <= LONG_WORD:
-                    known[w] = pair
-            got.append(pair)
-    for pair, w in zip(got, words):
-        total += pair[0]
-        many += pair[1]
-        again += w == last
-        last = w
-    return sigmoid((total + again * float(weight[AGAIN])) / (many + again))
+def _scores(texts: list[list[str]], model: Model, kept: dict) -> list[float]:
+    """Scores of split texts. kept: the number of each word seen, and by number the sums of weights and the numbers of buckets."""
+    known, n = kept.setdefault("known", {}), sum(map(len, texts))
+    if kept.setdefault("used", 0) * ENTRY > CACHE_BYTES:
+        known.clear()
+        kept["used"] = 0
+    used = kept["used"]
+    new = [w for w in dict.fromkeys(chain.from_iterable(texts)) if w not in known]
+    if new:
+        place, bucket = many_buckets(new)
+        size = used + len(new)
+        if size > len(kept.get("sums", ())):
+            for name, kind in (("sums", np.float64), ("sizes", np.int32)):
+                wider = np.zeros(size + size // 4, kind)
+                wider[:used] = kept.get(name, wider)[:used]
+                kept[name] = wider
+        kept["sums"][used:size] = np.bincount(place, model.weight[bucket], len(new))
+        kept["sizes"][used:size] = np.bincount(place, minlength=len(new))
+        known.update(zip(new, range(used, size)))
+        kept["used"] = size
+    ids = np.fromiter(map(known.__getitem__, chain.from_iterable(texts)), np.int64, n)
+    of = np.repeat(np.arange(len(texts)), [len(words) for words in texts])
+    again = np.bincount(of[1:][(ids[1:] == ids[:-1]) & (of[1:] == of[:-1])], minlength=len(texts))
+    total, many = (np.bincount(of, kept[k][ids], len(texts)) if n else np.zeros(len(texts)) for k in ("sums", "sizes"))
+    for w in new:
+        if len(w) > LONG_WORD:
+            del known[w]
+    return [sigmoid(x) for x in (total + model.weight[ALWAYS] + again * model.weight[AGAIN]) / (many + 1 + again)]
+
+
+def scores(texts: Iterable[str | None], model: Model, kept: dict) -> list[float]:
+    return [x for some in _some(texts) for x in _scores(some, model, kept)]
 
 
 def held_out(id_col: str = "doc_id") -> Column:
@@ -118,15 +204,68 @@ def held_out(id_col: str = "doc_id") -> Column:
 
 
 def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality") -> Model:
-    """docs(doc_id, text), labels(doc_id, label_col): learn from rows that are not held out. Rows without a label or text count not."""
-    marked = labels.where(~held_out() & F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("_id"), F.col(label_col).cast("int").alias("_label"))
-    chosen = F.broadcast(marked.orderBy(F.xxhash64("_id"), "_id", "_label").limit(SAMPLE))
-    rows = docs.where(F.col("text").isNotNull()).join(chosen, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "_label")
-    got = rows.orderBy(F.xxhash64("doc_id"), "doc_id", "_label", "text").limit(SAMPLE).collect()
-    model = train([r["text"] for r in got], [r["_label"] for r in got])
-    del got
+    """docs(doc_id, text), labels(doc_id, label_col): learn from all rows that are not held out. Rows without a label or text count not."""
+    docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+    marked = pin(labels.where(~held_out() & F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("_id"), F.col(label_col).cast("int").alias("_label")))
+    same = F.col("doc_id") == F.col("_id")
+    members = max(1, -(-docs.select("doc_id").join(marked, same).count() // MEMBER))
+    rows = perhaps(docs.where(F.col("text").isNotNull()), "doc_id", marked.select("_id")).join(marked, same)
+    rows = rows.select("text", "_label", F.pmod(F.xxhash64(F.lit("member"), "doc_id", "text"), F.lit(members)).alias("_member"), F.xxhash64("doc_id").alias("_order"), "doc_id")
+    dealt = rows.repartition(members, "_member").sortWithinPartitions("_member", "_order", "doc_id", "_label", "text")
+    with small_batches(docs.sparkSession):
+        learned = pin(dealt.select("_member", "_label", "text").mapInArrow(_members, "_member long, piece int, n long, low int, high int, weight binary"))
+        groups = learned.withColumn("_group", F.pmod(F.xxhash64("_member"), F.lit(16))).repartition(16, "_group").sortWithinPartitions("_group", "_member", "piece")
+        got = sorted(groups.mapInArrow(_sums, "_group long, n long, low int, high int, weight binary").collect(), key=lambda r: r["_group"])  # 16 models at most
+    classes = {x for r in got for x in (r["low"], r["high"])}
+    if len(classes) < 2:
+        return _constant(classes)
+    return Model(sum(np.frombuffer(r["weight"]) for r in got) / sum(r["n"] for r in got))
+
+
+def _members(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of one or more members, each member's rows together, to what each has learned, times its rows. Called in a task."""
+    worker_cache("members")  # what other operators remember goes
+    held, labels, size, now, piece = [], [], 0, None, 0
+
+    def learned() -> pa.RecordBatch:
+        weight = _descend(held, labels) * len(labels)
+        columns = [pa.array([now], pa.int64()), pa.array([piece], pa.int32()), pa.array([len(labels)], pa.int64()), pa.array([min(labels)], pa.int32()), pa.array([max(labels)], pa.int32()), pa.array([weight.tobytes()], pa.binary())]
+        held.clear()
+        labels.clear()
+        return pa.RecordBatch.from_arrays(columns, names=["_member", "piece", "n", "low", "high", "weight"])
+
+    for batch in batches:
+        for member, label, bag in zip(batch.column("_member").to_pylist(), batch.column("_label").to_pylist(), bags(values(batch.column("text")))):
+            if held and (member != now or size >= MEMBER_BYTES):
+                yield learned()
+                piece, size = (piece + 1 if member == now else 0), 0
+            now = member
+            held.append(bag)
+            labels.append(label)
+            size += bag[0].nbytes + 2 * bag[1].nbytes + 400  # three arrays, their heads and places in lists
+    if held:
+        yield learned()
     give_back()
-    return model
+
+
+def _sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of _members by group, each group's together, added up. Called in a task."""
+    now, total = None, None
+    names = ["n", "low", "high"]
+
+    def row() -> pa.RecordBatch:
+        columns = [pa.array([now], pa.int64()), pa.array([total[0]], pa.int64()), pa.array([total[1]], pa.int32()), pa.array([total[2]], pa.int32()), pa.array([total[3].tobytes()], pa.binary())]
+        return pa.RecordBatch.from_arrays(columns, names=["_group", *names, "weight"])
+
+    for batch in batches:
+        for group, n, low, high, weight in zip(batch.column("_group").to_pylist(), *[batch.column(c).to_pylist() for c in names], values(batch.column("weight"), 8)):
+            weight = np.frombuffer(weight)
+            if now is not None and group != now:
+                yield row()
+            total = (n, low, high, weight) if group != now else (total[0] + n, min(total[1], low), max(total[2], high), total[3] + weight)
+            now = group
+    if now is not None:
+        yield row()
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
@@ -136,7 +275,7 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = worker_cache(key)
         for batch in batches:
-            got = [score_one(t or "", model, known) for t in values(batch.column("text"))]
+            got = scores(values(batch.column("text")), model, known)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("_mark"), pa.array(got, pa.float64())], names=["doc_id", "_mark", "score"])
 
     own = docs.select(F.col("doc_id").cast("long"), text_mark(F.col("text")).alias("_mark"), F.col("text").cast("string"))

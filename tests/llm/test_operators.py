@@ -387,6 +387,60 @@ def test_scores_equal_the_formula(spark):
         assert got[k] == pytest.approx(1 / (1 + np.exp(-np.mean([model.weight[b] for b in of]))))
 
 
+def test_buckets_of_many_words(monkeypatch):
+    draw = random.Random(17)
+    words = ["a", "banana", "ananananana", "日本語", "😀" * 6, "x\ud800y", "z" * 3_000] + ["".join(draw.choice("abcéß語😀<>") for _ in range(draw.randint(1, 12))) for _ in range(400)]
+    for size in (1, 50, 200_000):
+        monkeypatch.setattr(quality, "HASHED_AT_ONCE", size)
+        place, bucket = quality.many_buckets(words)
+        assert all(sorted(bucket[place == k].tolist()) == sorted(quality.buckets(w)) for k, w in enumerate(words))
+    at, share = next(quality.bags(["banana banana x"]))
+    of = Counter([quality.ALWAYS, quality.AGAIN, *quality.buckets("banana") * 2, *quality.buckets("x")])
+    assert at.tolist() == sorted(of) and share.tolist() == pytest.approx([of[b] / of.total() for b in sorted(of)])
+
+
+def test_every_labelled_row_is_learned_from(spark):
+    """A word that stands only in the labelled rows after the 4,000 of smallest hash is learned."""
+    ids = [k for k in range(5_800) if zlib.crc32(str(k).encode()) % 5]
+    order = [r["id"] for r in spark.createDataFrame([(k,) for k in ids], "id long").orderBy(F.xxhash64("id")).collect()]
+    late, draw = set(order[4_000:]), random.Random(18)
+    rows = [(k, ("mark " if k in late else "") + " ".join(draw.choices(WORDS, k=6)), int(k in late or draw.random() < 0.5)) for k in ids]
+    assert len(late) > 500
+    docs = spark.createDataFrame(rows, "doc_id long, text string, quality int")
+    model = quality.fit(docs, docs.select("doc_id", "quality"))
+    with_mark, without_mark = quality.scores(["mark " + " ".join(WORDS[:6]), " ".join(WORDS[:6])], model, {})
+    assert with_mark > without_mark + 0.1
+
+
+def test_model_is_the_mean_of_its_members(spark, monkeypatch):
+    draw = random.Random(19)
+    rows = [(k, " ".join(draw.choices(WORDS, k=12)), draw.randint(0, 1)) for k in range(200)] + [(3, "an id that repeats", 1), (None, "no id", 1), (7, None, 0)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, quality int")
+    labels = docs.where("text is not null").groupBy("doc_id").agg(F.first("quality").alias("quality"))
+    monkeypatch.setattr(quality, "MEMBER", 30)
+    got = quality.fit(docs.select("doc_id", "text"), labels).weight
+    marked = docs.select("doc_id", "text").join(labels, "doc_id").where(~quality.held_out())
+    members = -(-marked.count() // 30)
+    where = F.pmod(F.xxhash64(F.lit("member"), "doc_id", "text"), F.lit(members)).alias("m")
+    kept = marked.where("text is not null").select(where, "text", "quality", F.xxhash64("doc_id").alias("o"), "doc_id").orderBy("m", "o", "doc_id", "quality", "text").collect()
+    parts = [[r for r in kept if r["m"] == m] for m in range(members)]
+    total = sum(quality._descend(list(quality.bags([r["text"] for r in p])), [r["quality"] for r in p]) * len(p) for p in parts if p)
+    assert members == 6 and np.allclose(got, total / len(kept), atol=1e-9)
+
+
+def test_members_that_take_much_memory_are_several(monkeypatch):
+    import pyarrow as pa
+
+    draw = random.Random(20)
+    texts = [" ".join(draw.choices(WORDS, k=20)) for _ in range(60)]
+    batches = [pa.RecordBatch.from_pydict({"_member": [k // 40 for k in range(at, at + 20)], "_label": [k % 2 for k in range(20)], "text": texts[at : at + 20]}) for at in (0, 20, 40)]
+    for most, pieces in ((1 << 30, 2), (20_000, 3)):
+        monkeypatch.setattr(quality, "MEMBER_BYTES", most)
+        got = [r for b in quality._members(iter(batches)) for r in b.to_pylist()]
+        assert sum(r["n"] for r in got) == 60 and sum(r["n"] for r in got if r["_member"] == 0) == 40 and len(got) >= pieces
+        assert len({(r["_member"], r["piece"]) for r in got}) == len(got)
+
+
 def test_tree_verdicts(spark):
     """Verdicts and scores of URLs that no rule fits against a walk through the trees in Python."""
     draw = random.Random(14)
