@@ -1,7 +1,7 @@
 """Every stage against what its operator decides on the stage's own input, and run() as a whole."""
 
 import corpus_pipeline
-from siteshard.llm import decontaminate, exact_dedup, near_dedup, quality
+from siteshard.llm import common, decontaminate, exact_dedup, near_dedup, quality
 
 SF = "/root/testdata/sf0.001"
 
@@ -31,3 +31,19 @@ def test_stages(spark, tmp_path):
         seen.append(name)
     whole = corpus_pipeline.run(spark, SF)
     assert len(seen) == 5 and sorted(map(str, whole.drop("sequence_id", "offset").collect())) == sorted(map(str, docs.drop("sequence_id", "offset").collect()))
+
+
+def test_each_stage_gives_back_the_executors_garbage(spark, monkeypatch):
+    """In local mode the driver's JVM is the executor's."""
+    beans = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    whole = lambda: sum(b.getCollectionCount() for b in beans if "Young" not in b.getName())
+    before = whole()
+    common.settle_executors(spark)
+    assert whole() > before  # tasks that ask at once may share one
+    asked = []
+    monkeypatch.setattr(corpus_pipeline, "settle_executors", asked.append)
+    for name in ("good_documents", "exact_dedup", "near_dedup", "decontaminate", "pack_documents"):
+        monkeypatch.setattr(corpus_pipeline, name, lambda docs, *_: docs)
+    for _, stage in corpus_pipeline.STAGES:
+        stage(spark, spark.read.parquet(f"{SF}/documents.parquet"), SF)
+    assert asked == [spark] * 5
