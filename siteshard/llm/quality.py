@@ -22,6 +22,8 @@ from siteshard.llm.common import CACHE_BYTES, give_back, perhaps, pin, small_bat
 
 #: Labelled rows that one member learns from, and bytes of their buckets held at a time: where they take more, the member is several.
 MEMBER, MEMBER_BYTES = 4_000, 128 << 20
+#: Labelled texts that are handed on to a member at a time.
+MET_AT_ONCE = 128
 BUCKETS, WIDTH, EPOCHS, RATE, SEED = 1 << 16, 16, 6, 0.5, 11
 #: Two buckets beside the hashed ones: a word equal to the one before it (a word bigram of any word), and what every document has.
 AGAIN, ALWAYS = BUCKETS, BUCKETS + 1
@@ -207,13 +209,9 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality") -> Model
     """docs(doc_id, text), labels(doc_id, label_col): learn from all rows that are not held out. Rows without a label or text count not."""
     docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     marked = pin(labels.where(~held_out() & F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("_id"), F.col(label_col).cast("int").alias("_label")))
-    same = F.col("doc_id") == F.col("_id")
-    members = max(1, -(-docs.select("doc_id").join(marked, same).count() // MEMBER))
-    rows = perhaps(docs.where(F.col("text").isNotNull()), "doc_id", marked.select("_id")).join(marked, same)
-    rows = rows.select("text", "_label", F.pmod(F.xxhash64(F.lit("member"), "doc_id", "text"), F.lit(members)).alias("_member"), F.xxhash64("doc_id").alias("_order"), "doc_id")
-    dealt = rows.repartition(members, "_member").sortWithinPartitions("_member", "_order", "doc_id", "_label", "text")
+    members = max(1, -(-docs.select("doc_id").join(marked, F.col("doc_id") == F.col("_id")).count() // MEMBER))
     with small_batches(docs.sparkSession):
-        learned = pin(dealt.select("_member", "_label", "text").mapInArrow(_members, "_member long, piece int, n long, low int, high int, weight binary"))
+        learned = pin(_dealt(docs, marked, members).mapInArrow(_learned, "_member long, piece int, n long, low int, high int, weight binary"))
         groups = learned.withColumn("_group", F.pmod(F.xxhash64("_member"), F.lit(16))).repartition(16, "_group").sortWithinPartitions("_group", "_member", "piece")
         got = sorted(groups.mapInArrow(_sums, "_group long, n long, low int, high int, weight binary").collect(), key=lambda r: r["_group"])  # 16 models at most
     classes = {x for r in got for x in (r["low"], r["high"])}
@@ -222,6 +220,42 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality") -> Model
     return Model(sum(np.frombuffer(r["weight"]) for r in got) / sum(r["n"] for r in got))
 
 
+def _dealt(docs: DataFrame, marked: DataFrame, members: int) -> DataFrame:
+    """docs(doc_id, text) and marked(_id, _label) by member, for _met: of each id first its labels, without a text, then its texts, without a label.
+
+    A text is shuffled once, with its member. Labels are taken to the members of their ids' texts by ids alone; a join at the
+    members would deal the texts out again, by the ids as well.
+    """
+    member = F.pmod(F.xxhash64(F.lit("member"), "doc_id", "text"), F.lit(members)).alias("_member")
+    known = docs.where(F.col("text").isNotNull())
+    placed = known.select("doc_id", member).distinct().join(marked, F.col("doc_id") == F.col("_id")).select("_member", "doc_id", F.lit(None).cast("string").alias("text"), "_label")
+    texts = perhaps(known, "doc_id", marked.select("_id")).select(member, "doc_id", "text", F.lit(None).cast("int").alias("_label"))
+    dealt = texts.unionByName(placed).repartition(members, "_member").withColumn("_order", F.xxhash64("doc_id"))
+    return dealt.sortWithinPartitions("_member", "_order", "doc_id", F.col("text").asc_nulls_first(), "_label").select("_member", "doc_id", "_label", "text")
+
+
+def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of _dealt to _member, _label, text: each text once for each label of its id; one without labels goes. Called in a task."""
+    now, labels = None, []
+    for batch in batches:
+        at, got = [], []
+        for k, (*key, label, bare) in enumerate(zip(*[batch.column(c).to_pylist() for c in ("_member", "doc_id", "_label")], batch.column("text").is_null().to_pylist())):
+            if key != now:
+                now, labels = key, []
+            if bare:
+                labels.append(label)
+            else:
+                at += [k] * len(labels)
+                got += labels
+        for low in range(0, len(at), MET_AT_ONCE):
+            own = pa.array(at[low : low + MET_AT_ONCE], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("_member").take(own), pa.array(got[low : low + MET_AT_ONCE], pa.int32()), batch.column("text").take(own)], names=["_member", "_label", "text"])
+
+
+def _learned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    return _members(_met(batches))
+
+
 def _members(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows of one or more members, each member's rows together, to what each has learned, times its rows. Called in a task."""
     worker_cache("members")  # what other operators remember goes

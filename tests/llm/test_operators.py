@@ -428,6 +428,30 @@ def test_model_is_the_mean_of_its_members(spark, monkeypatch):
     assert members == 6 and np.allclose(got, total / len(kept), atol=1e-9)
 
 
+def test_texts_are_shuffled_once_for_their_members(spark):
+    import pyarrow as pa
+
+    rows = [(k, " ".join([str(k)] + WORDS[k % 30 : k % 30 + 9])) for k in [*range(300), 5, 6, 6]] + [(6, "other words"), (7, None), (None, "x")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    marked = spark.createDataFrame([(k, k % 2) for k in range(0, 200)] + [(6, 1), (6, 0), (900, 1)], "_id long, _label int")
+    for most in ("-1", "10m"):  # without and with a broadcast
+        before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", most)
+        try:
+            dealt = quality._dealt(docs, marked, 7)
+            plan = dealt._jdf.queryExecution().executedPlan().toString()
+            got = dealt.select(F.spark_partition_id().alias("part"), "*").collect()
+        finally:
+            spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+        assert plan.count("REPARTITION_BY_NUM") == 1 and "Exchange hashpartitioning(_member" in plan
+        assert len({(r["part"], r["_member"]) for r in got}) == len({r["_member"] for r in got}) == 7
+        assert sum(r["text"] is not None for r in got) >= 203  # each text that may have a label, once
+        batches = [pa.RecordBatch.from_pylist([{k: r[k] for k in ("_member", "doc_id", "_label", "text")} for r in got[at : at + 50]], pa.schema([("_member", pa.int64()), ("doc_id", pa.int64()), ("_label", pa.int32()), ("text", pa.string())])) for at in range(0, len(got), 50)]
+        pairs = Counter((r["_label"], r["text"]) for b in quality._met(iter(batches)) for r in b.to_pylist())
+        labels = [tuple(r) for r in marked.collect()]
+        assert pairs == Counter((label, text) for k, text in rows for i, label in labels if k == i and text is not None)
+
+
 def test_members_that_take_much_memory_are_several(monkeypatch):
     import pyarrow as pa
 
