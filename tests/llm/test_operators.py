@@ -604,6 +604,35 @@ def test_candidate_recall_of_a_fit_on_few_documents(spark, monkeypatch):
     assert total > 150 and hit >= 0.9 * total
 
 
+def test_space_is_fitted_on_every_document(spark, monkeypatch):
+    """The reduced space is that of the same randomised SVD over the dense matrix of all 900 documents and the items, also in many small blocks."""
+    monkeypatch.setattr(decontaminate, "RANK", 3)
+    monkeypatch.setattr(decontaminate, "CELLS", 500)
+    draw = random.Random(8)
+    topics = [[w + str(k) for w in WORDS[:12]] for k in range(6)]
+    texts = [" ".join(draw.choices(draw.choices(topics, (32, 16, 8, 4, 2, 1))[0], k=draw.randint(1, 60)) + ["elsewhere"]) for _ in range(898)] + [None, ""]
+    items = [" ".join(t) for t in topics]
+    index = decontaminate.build(frame(spark, texts), list(enumerate(items)))
+
+    def counts(rows):
+        out = np.zeros((len(rows), len(index.vocabulary)))
+        for k, row in enumerate(rows):
+            for w in decontaminate.words(row or ""):
+                if w in index.vocabulary:
+                    out[k, index.vocabulary[w]] += 1
+        return out
+
+    own = counts(texts)
+    weight = np.maximum(np.log((1 + len(texts)) / (1 + (own > 0).sum(0))), 0.05)
+    docs, wanted = (x * weight / np.maximum(np.linalg.norm(x * weight, axis=1, keepdims=True), 1e-12) for x in (own, counts(items)))
+    both = docs.T @ docs / len(texts) + decontaminate.ITEM_SHARE * wanted.T @ wanted / len(items)
+    width = decontaminate.RANK + decontaminate.OVERSAMPLE
+    basis, _ = np.linalg.qr(both @ np.random.default_rng(decontaminate.SEED).standard_normal((len(weight), width)))
+    right = basis @ np.linalg.eigh(basis.T @ both @ basis)[1][:, ::-1][:, : decontaminate.RANK]
+    got = index.vectors[:-1] / weight[:, None]
+    assert np.abs(got @ got.T - right @ right.T).max() < 1e-3
+
+
 def test_words_are_those_of_the_pattern():
     draw = random.Random(16)
     letters = [chr(c) for c in [*range(0x2100), *range(0x4E00, 0x4E80), *range(0x1F600, 0x1F640)]] + [" "] * 900 + ["a", "Z", "_", "é", "ß", "İ"] * 100
