@@ -6,10 +6,11 @@ corpus. Documents then take planned slots by their rank within their length.
 
 from __future__ import annotations
 
+import gc
 import unicodedata
 import zlib
 from collections.abc import Iterable, Iterator
-from itertools import islice
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -33,6 +34,8 @@ PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 #: How the tokenizer file splits what white space separates (its own pattern).
 _SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: What may end a chunk of letters as a part of its own, of ASCII.
+_MARKS = frozenset(".,;:!?")
 _SPECIAL = ("<|startoftext|>", "<|endoftext|>")
 
 
@@ -56,79 +59,66 @@ def encoder(tokenizer_path: str):
             ends[at] = token.endswith("</w>")
         kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "bytes": 0, "met": bytearray(SLOTS), "new": 0}
     tokenizer, ends, split, chunks, met = (kept[k] for k in ("tokenizer", "ends", "split", "chunks", "met"))
+    last_slot = SLOTS - 1
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def again(chunk: str) -> bool:
-        """Whether a chunk was met before, or another of its slot."""
-        at = hash(chunk) & (SLOTS - 1)
-        if met[at]:
-            return len(chunk) <= LONG_CHUNK
-        met[at] = 1
-        kept["new"] += 1
-        return False
-
-    def learn(new: set[str]) -> dict[str, bytes]:
+    def learn(new: list[str]) -> list[bytes]:
         """The ids of new chunks; those met before are remembered from now on."""
         if kept["new"] > SLOTS // 2:
             met[:] = bytes(SLOTS)
             kept["new"] = 0
-        of: dict[str, list[str]] = {}
+        of: list[str | list[str]] = []
         for w in new:
-            form = w.lower() if w.isascii() else unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
-            of[w] = [form] if form.isalpha() else split(form)
-        ids_of: dict[str, bytes] = {}
-        order = []
-        for part in {part for found in of.values() for part in found}:
-            if (got := chunks.get(part)) is None:
-                order.append(part)
+            if w.isascii():
+                form = w.lower()
+                if form.isalpha():
+                    of.append(form)
+                elif form[:-1].isalpha() and form[-1] in _MARKS:
+                    of.append([form[:-1], form[-1]])
+                else:
+                    of.append(split(form))
             else:
-                ids_of[part] = got
+                form = unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
+                of.append(form if form.isalpha() else split(form))
+        parts = {p for p in of if type(p) is str}.union(*[p for p in of if type(p) is list])
+        ids_of = dict(zip(parts, map(chunks.get, parts)))
+        order = [part for part, ids in ids_of.items() if ids is None]
         if order:
-            order.sort()
-            ids = np.array(tokenizer.encode(" ".join(order), add_special_tokens=False).ids, "<u4")
-            stops = (np.flatnonzero(ends[ids]) + 1).tolist()
+            ids = np.array(tokenizer.encode_batch_fast([" ".join(order)], add_special_tokens=False)[0].ids, "<u4")
+            stops = (4 * (np.flatnonzero(ends[ids]) + 1)).tolist()
             if len(stops) == len(order):
-                data, first = ids.tobytes(), 0
-                for part, last in zip(order, stops):
-                    ids_of[part] = data[4 * first : 4 * last]
-                    first = last
+                ids_of.update(zip(order, map(ids.tobytes().__getitem__, map(slice, [0, *stops], stops))))
             else:
-                for part in order:
-                    ids_of[part] = whole(part)
-        out, size = {}, 0
-        for w, found in of.items():
-            out[w] = ids = ids_of[found[0]] if len(found) == 1 else b"".join([ids_of[p] for p in found])
-            if again(w):
+                ids_of.update((part, whole(part)) for part in order)
+        out = [ids_of[p] if type(p) is str else b"".join([ids_of[x] for x in p]) for p in of]
+        size, first_time = 0, 0
+        for w, ids in chain(zip(new, out), [(part, ids_of[part]) for part in set(order).difference(new)]):
+            at = hash(w) & last_slot
+            if not met[at]:
+                met[at] = 1
+                first_time += 1
+            elif len(w) <= LONG_CHUNK:  # met before, or another of its slot
                 chunks[w] = ids
                 size += ENTRY + len(w)
-        for part in order:
-            if part not in out and again(part):
-                chunks[part] = ids_of[part]
-                size += ENTRY + len(part)
         kept["bytes"] += size
+        kept["new"] += first_time
         return out
 
     def together(lists: list[list[str]]) -> Iterator[bytes]:
         """The ids of texts given as chunks; what is new in any of them is encoded in one call."""
-        new = set().union(*lists).difference(chunks)
-        if new and kept["bytes"] > CACHE_BYTES:
+        if kept["bytes"] > CACHE_BYTES:
             late = list(islice(chunks.items(), len(chunks) // 2, None))
             chunks.clear()
             chunks.update(late)
             kept["bytes"] = sum(len(w) + ENTRY for w in chunks)
-            new = set().union(*lists).difference(chunks)
-        if not new:
-            for own in lists:
-                yield b"".join([chunks[w] for w in own])
-            return
-        learned = learn(new)
+        found = set().union(*lists)
+        ids_of = dict(zip(found, map(chunks.get, found)))
+        if new := [w for w, ids in ids_of.items() if ids is None]:
+            ids_of.update(zip(new, learn(new)))
         for own in lists:
-            try:
-                yield b"".join([chunks[w] for w in own])
-            except KeyError:
-                yield b"".join([learned[w] if w in learned else chunks[w] for w in own])
+            yield b"".join(map(ids_of.__getitem__, own))
 
     def encode_all(texts: Iterable[str]) -> Iterator[bytes]:
         held: list[list[str]] = []
@@ -162,12 +152,16 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_i
         for batch in batches:
             out: tuple[list, ...] = ([], [], [], [], [])
             texts = (t or "" for t in values(batch.column("text")))
-            for doc_id, data in zip(batch.column("doc_id").to_pylist(), encode_all(texts)):
-                data += end
-                for k, at in enumerate(range(0, len(data) // 4, capacity)):
-                    part = data[4 * at : 4 * (at + capacity)]
-                    for column, value in zip(out, (doc_id, k, at, len(part) // 4, zlib.crc32(part))):
-                        column.append(value)
+            gc.disable()  # the many lists of words hold no cycles
+            try:
+                for doc_id, data in zip(batch.column("doc_id").to_pylist(), encode_all(texts)):
+                    data += end
+                    for k, at in enumerate(range(0, len(data) // 4, capacity)):
+                        part = data[4 * at : 4 * (at + capacity)]
+                        for column, value in zip(out, (doc_id, k, at, len(part) // 4, zlib.crc32(part))):
+                            column.append(value)
+            finally:
+                gc.enable()
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 

@@ -138,6 +138,27 @@ def test_packing(spark):
     assert packing.pack_documents(frame(spark, texts).where("false"), path).count() == 0
 
 
+def test_remembered_chunks_give_the_ids_of_the_tokenizer(monkeypatch):
+    """Texts of one call, chunks new, met again, too long to remember, with marks and parts that are chunks themselves; what comes once is not kept."""
+    from tokenizers import Tokenizer
+
+    file = tokenizer_file("word_bpe_49k.json")
+    own = Tokenizer.from_file(file)
+    draw = random.Random(31)
+    odd = ["word.", "Word", "word", "it's", "don't.", "'s", "...", "x1,", "1,2", "a--b", "ΣΑΣ", "Σ.", "ÉTÉ.", "e\u0301t\u0301!", "日本。", "z" * 70, "z" * 70 + ".", "\u00a0", "", "a\tb", "<|endoftext|>"]
+    for cache in (packing.CACHE_BYTES, 2_000):
+        monkeypatch.setattr(packing, "CACHE_BYTES", cache)
+        packing.worker_cache(f"other {cache}")  # what is remembered goes
+        encode_all = packing.encoder(file)
+        for _ in range(3):
+            texts = [" ".join(draw.choice(odd + WORDS) for _ in range(draw.randint(0, 40))) for _ in range(60)]
+            assert [np.frombuffer(x, "<u4").tolist() for x in encode_all(texts)] == [own.encode(t, add_special_tokens=False).ids for t in texts]
+        assert next(iter(encode_all(["onceonly neveragain."])))
+        kept = packing.worker_cache(file)["chunks"]
+        assert not {"onceonly", "neveragain.", "neveragain", "z" * 70} & set(kept) and all(len(w) <= packing.LONG_CHUNK for w in kept)
+    packing.worker_cache("other")
+
+
 def test_plan_covers_every_count():
     for seed in range(60):
         draw = random.Random(seed)
