@@ -27,6 +27,9 @@ SHORT = 50
 ENTRY, LONG_WORD = 200, 64
 _MULTIPLIERS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _SEEDS = (np.arange(1, SKETCHES + 1, dtype=np.uint64) * np.uint64(0xE7037ED1A0B428DB))[:, None]
+_SPREAD = _SEEDS ^ (_SEEDS >> np.uint64(32))
+#: Shingles of a text that are ranked for a sketch, about; hashes made at a time; texts whose sketches are made together.
+RANKED, HASHED, TOGETHER = 30, 100_000, 64
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -91,21 +94,47 @@ def labelled(found: np.ndarray) -> np.ndarray:
     return np.where(nth > 0, mix(found + nth * np.uint64(0x9FB21C651E98DF25)), found)
 
 
-def sketches(found: np.ndarray) -> np.ndarray:
-    """SKETCHES numbers from labelled shingles: each from the TAKEN of smallest hash, in text order."""
-    taken = min(TAKEN, len(found))
-    step = max(1, 400_000 // max(1, len(found)))  # bounds memory for very long texts
+def chosen(found: np.ndarray) -> np.ndarray:
+    """SKETCHES x TAKEN of more labelled shingles than that: for each sketch those of smallest hash, in text order.
+
+    The hash is mix(shingle * constant ^ seed). Its first shift can be done for shingles and seeds apart, and its last leaves
+    the upper 29 bits as they are; they clear most shingles, so that few are hashed to the end and ranked.
+    """
+    many = len(found)
+    own = found * np.uint64(0x9E3779B97F4A7C15)
+    own ^= own >> np.uint64(32)
+    most = np.uint64((min(RANKED * (1 << 29) // many, 1 << 29) << 35) - 1)
+    step = max(1, HASHED // many)  # bounds memory for very long texts
     parts = []
     for first in range(0, SKETCHES, step):
-        hashed = mix(found[None, :] * np.uint64(0x9E3779B97F4A7C15) ^ _SEEDS[first : first + step])
-        at = np.sort(np.argpartition(hashed, taken - 1, axis=1)[:, :taken], axis=1) if taken < len(found) else np.tile(np.arange(taken), (len(hashed), 1))
-        total = _SEEDS[first : first + step, 0].copy()
-        for k in range(taken):
-            total = mix(total * np.uint64(0xC2B2AE3D27D4EB4F) + found[at[:, k]])
-        parts.append(total)
+        hashed = own ^ _SPREAD[first : first + step]
+        hashed *= np.uint64(0xD6E8FEB86659FD93)
+        small = hashed <= most
+        times = np.count_nonzero(small, axis=1)
+        at = np.flatnonzero(small)
+        row = np.repeat(np.arange(len(times)), times)
+        value = hashed.ravel()[at]
+        value ^= value >> np.uint64(29)
+        ranked = np.full((len(times), max(TAKEN, int(times.max()))), ~np.uint64(0))
+        ranked.ravel()[np.arange(len(at)) + (np.arange(len(times)) * ranked.shape[1] - np.cumsum(times) + times)[row]] = value
+        inside = value <= np.partition(ranked, TAKEN - 1, axis=1)[row, TAKEN - 1]
+        if times.min() >= TAKEN and np.count_nonzero(inside) == TAKEN * len(times):
+            parts.append(found[(at - row * many)[inside]].reshape(-1, TAKEN))
+        else:  # a sketch with too few (some in a million) or equal hashes
+            hashed ^= hashed >> np.uint64(29)
+            parts.append(found[np.sort(np.argpartition(hashed, TAKEN - 1, axis=1)[:, :TAKEN], axis=1)])
     return np.concatenate(parts)
 
 
+def sketches(taken: list[np.ndarray]) -> np.ndarray:
+    """SKETCHES numbers for each text, a row, from its chosen() shingles."""
+    all_ = np.stack(taken)
+    total = np.tile(_SEEDS[:, 0], (len(taken), 1))
+    for k in range(TAKEN):
+        total = mix(total * np.uint64(0xC2B2AE3D27D4EB4F) + all_[:, :, k])
+    return total
+
+
 SIGNATURE = "doc_id long, mark long, same_a long, same_b long, n int, keys array<long>, parts array<long>"
 
 
@@ -123,7 +152,7 @@ def signatures(docs: DataFrame) -> DataFrame:
 
         known = worker_cache("near words")
         for batch in batches:
-            same, n, keys, parts = [], [], [], []
+            same, n, parts, long_, taken, made = [], [], [], [], [], []
             for text in values(batch.column("text")):
                 words = word_hashes(text or "", known)
                 # Texts without words are the same only if they are equal.
@@ -132,8 +161,14 @@ def signatures(docs: DataFrame) -> DataFrame:
                 found = shingles(words)
                 found = labelled(found)
                 n.append(len(found))
-                keys.append(sketches(found).view(np.int64) if len(found) > SHORT else np.zeros(0, np.int64))
+                long_.append(len(found) > SHORT)
+                if long_[-1]:
+                    taken.append(chosen(found))
+                if len(taken) == TOGETHER:
+                    made, taken = [*made, *sketches(taken)], []
                 parts.append(found.view(np.int64) if SIMILARITY * len(found) <= SHORT else np.zeros(0, np.int64))
+            made = iter([*made, *sketches(taken)] if taken else made)
+            keys = [next(made).view(np.int64) if sketched else np.zeros(0, np.int64) for sketched in long_]
             pair = np.stack(same) if same else np.zeros((0, 2), np.int64)
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), batch.column("mark"), pa.array(pair[:, 0]), pa.array(pair[:, 1]), pa.array(n, pa.int32()), _lists(keys), _lists(parts)],

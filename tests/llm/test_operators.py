@@ -731,6 +731,29 @@ def test_item_found_in_one_stretch_with_more_words_in_another():
     assert decontaminate._judged([text], index)[0][0::2] == (5, 0.7) and decontaminate._judged([text], index)[0][3]
 
 
+@pytest.mark.parametrize("ranked, hashed", [(30, 100_000), (11, 1_000), (1, 100_000)])
+def test_sketches_are_of_the_smallest_hashes(ranked, hashed, monkeypatch):
+    """Also where the bound leaves too few shingles of a sketch, in steps of few sketches, and with equal shingles."""
+    monkeypatch.setattr(near_dedup, "RANKED", ranked)
+    monkeypatch.setattr(near_dedup, "HASHED", hashed)
+    draw, low = random.Random(7), (1 << 64) - 1
+
+    def mix(x):
+        x ^= x >> 32
+        x = x * 0xD6E8FEB86659FD93 & low
+        return x ^ x >> 29
+
+    texts = [[draw.getrandbits(64) for _ in range(n)] for n in (51, 60, 200, 1_500)] + [[5] * 30 + [9] * 30]
+    got = near_dedup.sketches([near_dedup.chosen(np.array(t, np.uint64)) for t in texts])
+    for text, row in zip(texts[:4], got.tolist()):
+        for k in range(0, near_dedup.SKETCHES, 9):
+            seed = (k + 1) * 0xE7037ED1A0B428DB & low
+            wanted = seed
+            for at in sorted(sorted(range(len(text)), key=lambda at: mix(text[at] * 0x9E3779B97F4A7C15 & low ^ seed))[: near_dedup.TAKEN]):
+                wanted = mix((wanted * 0xC2B2AE3D27D4EB4F + text[at]) & low)
+            assert row[k] == wanted
+
+
 def expected_url(url):
     host, path = "", ""
     if url and "://" in url:
