@@ -6,7 +6,9 @@ corpus. Documents then take planned slots by their rank within their length.
 
 from __future__ import annotations
 
+import codecs
 import gc
+import json
 import unicodedata
 import zlib
 from collections.abc import Iterable, Iterator
@@ -25,7 +27,7 @@ RANKED_TOGETHER = 100_000
 #: Parts of a length at most, so that the offsets of all parts, which are broadcast, have CAPACITY * MOST_PARTS rows at most.
 MOST_PARTS = 1_024
 #: Bytes that the memory of chunks takes in a worker at most; bytes of an entry beside its text; chunks looked up at a time; longest chunk that is remembered.
-CACHE_BYTES, ENTRY, AT_ONCE, LONG_CHUNK = 72 << 20, 150, 50_000, 64
+CACHE_BYTES, ENTRY, AT_ONCE, LONG_CHUNK = 72 << 20, 150, 8_000, 64
 #: Slots that tell whether a chunk was met before, a byte each: a chunk is remembered from its second time on, as most of the rare ones never come again.
 SLOTS = 1 << 23
 
@@ -39,6 +41,25 @@ _MARKS = frozenset(".,;:!?")
 _SPECIAL = ("<|startoftext|>", "<|endoftext|>")
 
 
+def _letters() -> str:
+    """The letter that stands for each byte in the tokenizer's vocabulary: itself if it is seen on paper, one from 256 on if not; a space stays, as it parts words."""
+    seen = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    others = {c: chr(256 + k) for k, c in enumerate(c for c in range(256) if c not in seen)}
+    return "".join(" " if c == 32 else others.get(c, chr(c)) for c in range(256))
+
+
+_LETTERS = _letters()
+
+
+class Known(dict):
+    """Ids by chunk, with those of the chunks at hand, which are kept for now only."""
+
+    now: dict[str, bytes] = {}
+
+    def __missing__(self, chunk: str) -> bytes:
+        return self.now[chunk]
+
+
 def encoder(tokenizer_path: str):
     """A function from texts to ids as little-endian 32-bit bytes, for the word-end BPE file.
 
@@ -54,57 +75,76 @@ def encoder(tokenizer_path: str):
         own = Tokenizer.from_file(tokenizer_path)
         own.no_padding()
         own.no_truncation()
+        # Parts are normal forms and split already: only white space parts them, and their bytes are letters of the vocabulary.
+        with open(tokenizer_path, encoding="utf-8") as file:
+            plain = json.load(file) | {"normalizer": None, "pre_tokenizer": {"type": "WhitespaceSplit"}, "added_tokens": [], "padding": None, "truncation": None}
         ends = np.zeros(own.get_vocab_size() + 1, bool)
         for token, at in own.get_vocab().items():
             ends[at] = token.endswith("</w>")
-        kept |= {"tokenizer": own, "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": {}, "bytes": 0, "met": bytearray(SLOTS), "new": 0}
-    tokenizer, ends, split, chunks, met = (kept[k] for k in ("tokenizer", "ends", "split", "chunks", "met"))
+        kept |= {"tokenizer": own, "plain": Tokenizer.from_str(json.dumps(plain)), "ends": ends, "split": regex.compile(_SPLIT).findall, "chunks": Known(), "bytes": 0, "met": np.zeros(SLOTS, bool), "new": 0}
+    tokenizer, plain, ends, split, chunks, met = (kept[k] for k in ("tokenizer", "plain", "ends", "split", "chunks", "met"))
     last_slot = SLOTS - 1
 
     def whole(text: str) -> bytes:
         return np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def learn(new: list[str]) -> list[bytes]:
+    def learn(new: list[str]) -> dict[str, bytes]:
         """The ids of new chunks; those met before are remembered from now on."""
         if kept["new"] > SLOTS // 2:
-            met[:] = bytes(SLOTS)
+            met[:] = False
             kept["new"] = 0
-        of: list[str | list[str]] = []
+        ids_of: dict[str, bytes] = {}
+        one: list[str] = []  # of each new chunk the part that it is, or
+        several: list[tuple[str, list[str]]] = []  # a chunk and its parts
+        whose: list[str] = []
         for w in new:
             if w.isascii():
                 form = w.lower()
                 if form.isalpha():
-                    of.append(form)
+                    one.append(form)
+                    whose.append(w)
                 elif form[:-1].isalpha() and form[-1] in _MARKS:
-                    of.append([form[:-1], form[-1]])
+                    several.append((w, [form[:-1], form[-1]]))
                 else:
-                    of.append(split(form))
+                    several.append((w, split(form)))
+            else:
+                normal = unicodedata.normalize("NFC", w)
+                form = normal.replace("Σ", "σ").lower()
+                if form.isalpha():
+                    one.append(form)
+                    whose.append(w)
+                elif normal == w and (form.isprintable() or all(c.isprintable() or unicodedata.category(c) != "Cn" for c in form)):
+                    several.append((w, split(form)))
+                else:  # marks to be ordered, or signs that Python doesn't know: the pattern and the tokenizer may have other tables
+                    ids_of[w] = whole(w)
+        parts = set(one).union(*[p for _, p in several])
+        order = []
+        for part in parts:
+            if part in chunks:
+                ids_of[part] = chunks[part]
             else:
-                form = unicodedata.normalize("NFC", w).replace("Σ", "σ").lower()
-                of.append(form if form.isalpha() else split(form))
-        parts = {p for p in of if type(p) is str}.union(*[p for p in of if type(p) is list])
-        ids_of = dict(zip(parts, map(chunks.get, parts)))
-        order = [part for part, ids in ids_of.items() if ids is None]
+                order.append(part)
         if order:
-            ids = np.array(tokenizer.encode_batch_fast([" ".join(order)], add_special_tokens=False)[0].ids, "<u4")
+            text = codecs.charmap_decode(" ".join(order).encode(), "strict", _LETTERS)[0]
+            ids = np.array(plain.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
             stops = (4 * (np.flatnonzero(ends[ids]) + 1)).tolist()
             if len(stops) == len(order):
                 ids_of.update(zip(order, map(ids.tobytes().__getitem__, map(slice, [0, *stops], stops))))
             else:
                 ids_of.update((part, whole(part)) for part in order)
-        out = [ids_of[p] if type(p) is str else b"".join([ids_of[x] for x in p]) for p in of]
-        size, first_time = 0, 0
-        for w, ids in chain(zip(new, out), [(part, ids_of[part]) for part in set(order).difference(new)]):
-            at = hash(w) & last_slot
-            if not met[at]:
-                met[at] = 1
-                first_time += 1
-            elif len(w) <= LONG_CHUNK:  # met before, or another of its slot
-                chunks[w] = ids
-                size += ENTRY + len(w)
-        kept["bytes"] += size
-        kept["new"] += first_time
-        return out
+        made = list(map(ids_of.__getitem__, one))
+        ids_of.update([(w, b"".join([ids_of[x] for x in p])) for w, p in several])
+        ids_of.update(zip(whose, made))
+        names = list(set(order).union(new))
+        slots = np.fromiter(map(hash, names), np.int64, len(names)) & last_slot
+        again = np.flatnonzero(met[slots]).tolist()  # met before, or another of its slot
+        met[slots] = True
+        for w in map(names.__getitem__, again):
+            if len(w) <= LONG_CHUNK:
+                chunks[w] = ids_of[w]
+                kept["bytes"] += ENTRY + len(w)
+        kept["new"] += len(names) - len(again)
+        return ids_of
 
     def together(lists: list[list[str]]) -> Iterator[bytes]:
         """The ids of texts given as chunks; what is new in any of them is encoded in one call."""
@@ -113,12 +153,9 @@ def encoder(tokenizer_path: str):
             chunks.clear()
             chunks.update(late)
             kept["bytes"] = sum(len(w) + ENTRY for w in chunks)
-        found = set().union(*lists)
-        ids_of = dict(zip(found, map(chunks.get, found)))
-        if new := [w for w, ids in ids_of.items() if ids is None]:
-            ids_of.update(zip(new, learn(new)))
+        chunks.now = learn(new) if (new := [w for w in set().union(*lists) if w not in chunks]) else {}
         for own in lists:
-            yield b"".join(map(ids_of.__getitem__, own))
+            yield b"".join(map(chunks.__getitem__, own))
 
     def encode_all(texts: Iterable[str]) -> Iterator[bytes]:
         held: list[list[str]] = []

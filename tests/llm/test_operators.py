@@ -138,6 +138,21 @@ def test_packing(spark):
     assert packing.pack_documents(frame(spark, texts).where("false"), path).count() == 0
 
 
+def test_ids_of_any_signs_are_those_of_the_tokenizer():
+    """Letters, marks, controls and signs that are newer than Python's tables or than the tokenizer's."""
+    from tokenizers import Tokenizer
+
+    file = tokenizer_file("word_bpe_49k.json")
+    own = Tokenizer.from_file(file)
+    draw = random.Random(3)
+    signs = [chr(c) for c in [*range(0x3000), *range(0xA640, 0xAB70), *range(0xFB00, 0xFDFF), *range(0x10400, 0x10500), *range(0x10D40, 0x10D90), *range(0x1F600, 0x1F640)]]
+    word = lambda: "".join(draw.choice(signs if draw.random() < 0.4 else "abcXYZ.,'019") for _ in range(draw.randint(1, 8)))
+    texts = [" ".join(word() for _ in range(draw.randint(1, 12))) for _ in range(6_000)]
+    packing.worker_cache("other")
+    assert [np.frombuffer(x, "<u4").tolist() for x in packing.encoder(file)(texts)] == [own.encode(t, add_special_tokens=False).ids for t in texts]
+    packing.worker_cache("other")
+
+
 def test_remembered_chunks_give_the_ids_of_the_tokenizer(monkeypatch):
     """Texts of one call, chunks new, met again, too long to remember, with marks and parts that are chunks themselves; what comes once is not kept."""
     from tokenizers import Tokenizer
