@@ -27,7 +27,7 @@ RANKED_TOGETHER = 100_000
 #: Parts of a length at most, so that the offsets of all parts, which are broadcast, have CAPACITY * MOST_PARTS rows at most.
 MOST_PARTS = 1_024
 #: Bytes that the memory of chunks takes in a worker at most; bytes of an entry beside its text; chunks looked up at a time; longest chunk that is remembered.
-CACHE_BYTES, ENTRY, AT_ONCE, LONG_CHUNK = 72 << 20, 150, 8_000, 64
+CACHE_BYTES, ENTRY, AT_ONCE, LONG_CHUNK = 144 << 20, 150, 8_000, 64
 #: Slots that tell whether a chunk was met before, a byte each: a chunk is remembered from its second time on, as most of the rare ones never come again.
 SLOTS = 1 << 23
 
