@@ -13,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType, StructType
 
 from siteshard.llm.common import CACHE_BYTES, Scratch, one_each, perhaps, pin, small_batches, text_mark, values, without, worker_cache
 
@@ -219,7 +220,7 @@ def compared(a: np.ndarray, b: np.ndarray) -> tuple[float, int]:
 
 def _with_texts(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
     """pairs (p, q, ..) with left and right, their texts. texts: (_id, text)."""
-    wanted = keep(pairs.select(F.col("p").alias("_id")).distinct().unionByName(pairs.select(F.col("q").alias("_id")).distinct()))
+    wanted = keep(pairs.select(F.col("p").alias("_id")).unionByName(pairs.select(F.col("q").alias("_id"))).distinct())
     texts = perhaps(texts, "_id", wanted)
     return pairs.join(texts.select(F.col("_id").alias("p"), F.col("text").alias("left")), "p").join(texts.select(F.col("_id").alias("q"), F.col("text").alias("right")), "q")
 
@@ -235,14 +236,17 @@ def _each_pair(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]
 
 
 def linked(pairs: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
-    """The pairs (p, q), p < q, with sim and common, as compared() gives them."""
+    """The pairs (p, q, ..), p < q, with sim and common, as compared() gives them, and n and m, the labelled shingles of p and of q."""
+    names = pairs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            got = [compared(a, b) for a, b in _each_pair(batch)]
-            yield pa.RecordBatch.from_arrays([batch.column("p"), batch.column("q"), pa.array([g[0] for g in got], pa.float64()), pa.array([g[1] for g in got], pa.int32())], names=["p", "q", "sim", "common"])
+            got = [(*compared(a, b), len(a), len(b)) for a, b in _each_pair(batch)]
+            made = [pa.array([g[0] for g in got], pa.float64()), *[pa.array([g[k] for g in got], pa.int32()) for k in (1, 2, 3)]]
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], *made], names=[*names, "sim", "common", "n", "m"])
 
-    return _with_texts(pairs, texts, keep).select("p", "q", "left", "right").mapInArrow(run, "p long, q long, sim double, common int")
+    schema = StructType(list(pairs.schema.fields)).add("sim", DoubleType()).add("common", IntegerType()).add("n", IntegerType()).add("m", IntegerType())
+    return _with_texts(pairs, texts, keep).select(*names, "left", "right").mapInArrow(run, schema)
 
 
 def beyond(rows: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
@@ -274,13 +278,19 @@ def _near(pairs: DataFrame) -> DataFrame:
 
 
 def _verified(beside: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame | None:
-    """The pairs (p, rep) of beside as (p, q), p < q, with sim and common; none if there are no pairs."""
-    pairs = keep(beside.where("rep <> p").select(F.least("p", "rep").alias("p"), F.greatest("p", "rep").alias("q")).distinct())
+    """The pairs (p, rep) of beside as (p, q), p < q, with what linked() gives and leads: 1 if p was beside's p, 2 if q was, 3 if both were; none if there are no pairs."""
+    leads = F.bit_or(F.when(F.col("p") < F.col("rep"), 1).otherwise(2)).alias("leads")
+    pairs = keep(beside.where("rep <> p").groupBy(F.least("p", "rep").alias("p"), F.greatest("p", "rep").alias("q")).agg(leads))
     return None if pairs.isEmpty() else keep(linked(pairs, texts, keep))
 
 
 def links(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Keep) -> DataFrame:
-    """reps(rep, n, keys), kept, one row per distinct text: links (p, q) that join all that similar members of buckets join, but not each such pair.
+    """Links (p, q) that join all that similar members of buckets join, but not each such pair: those of joined(), as stars."""
+    return _stars(joined(reps, texts_of, keep))
+
+
+def joined(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Keep) -> DataFrame:
+    """reps(rep, n, keys), kept, one row per distinct text: (id, root) of all texts but the smallest of each class that similar members of buckets make.
 
     texts_of: from rows (_id) to their texts (_id, text), kept.
 
@@ -293,7 +303,7 @@ def links(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Kee
     if "parts" in reps.columns:
         all_ = all_.unionByName(keep(rare_keys(reps, keep)))
     shared = keep(all_.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
-    none = reps.select(F.col("rep").alias("p"), F.col("rep").alias("q")).where("false")
+    none = reps.select(F.col("rep").alias("id"), F.col("rep").alias("root")).where("false")
     # Kept tables, so that both sides of a join are plain exchanges and a hot bucket can be split.
     members = keep(all_.join(shared, "key"))
     if members.isEmpty():
@@ -302,46 +312,52 @@ def links(reps: DataFrame, texts_of: Callable[[DataFrame], DataFrame], keep: Kee
     members = keep(members.join(weight, "rep").select("key", "rep", F.struct("w", -F.col("rep")).alias("rank")))
     held = texts_of(weight.select(F.col("rep").alias("_id")))
     leader = F.max_by("rep", "rank").alias("p")
-    leaders = keep(members.groupBy("key").agg(leader))
+    others = [F.max_by("rep", F.xxhash64(F.lit(k), "rep")).alias(f"p{k}") for k in range(PARTNERS)]
+    heads = keep(members.groupBy("key").agg(leader, *others))
+    leaders = heads.select("key", "p")
     first = _verified(members.join(leaders, "key"), held, keep)
     if first is None:
         return none
-    roots = keep(components(_near(first), keep))
-
-    def more(near: DataFrame) -> DataFrame:
-        """The classes that links join when added to those there are, which are stars by now."""
-        return keep(components(_union([_stars(roots), near]), keep))
-
+    roots = components(_near(first), keep)
     marked = keep(members.join(roots.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "rank", F.coalesce("root", "rep").alias("root")))
-    led = keep(marked.groupBy("key").agg(F.max_by("root", "rank").alias("led")))
+    led = keep(leaders.join(roots.withColumnRenamed("id", "p"), "p", "left").select("key", F.coalesce("root", "p").alias("led")))
     open_ = keep(marked.join(led, "key").where("root <> led").select("key", "rep", "rank"))
     if not open_.isEmpty():
-        others = [F.max_by("rep", F.xxhash64(F.lit(k), "rep")).alias(f"p{k}") for k in range(PARTNERS)]
-        partners = keep(members.groupBy("key").agg(*others).select("key", F.explode(F.array_distinct(F.array(*[f"p{k}" for k in range(PARTNERS)]))).alias("p")))
+        partners = heads.select("key", F.explode(F.array_distinct(F.array(*[f"p{k}" for k in range(PARTNERS)]))).alias("p"))
         beside = _union([open_.join(keep(open_.groupBy("key").agg(leader)), "key").select("p", "rep"), open_.join(partners, "key").select("p", "rep")])
         if (pairs := _verified(beside, held, keep)) is not None:
-            roots = more(_near(pairs))
-        pairs = reachable(members, leaders, reps, roots, first, held, keep)
+            roots = merged(roots, _near(pairs), keep)
+        pairs = reachable(roots, first, held, keep)
         if not pairs.isEmpty():
-            return _union([_stars(roots), _near(keep(linked(pairs, held, keep)))])
-    return _stars(roots)
+            roots = merged(roots, _near(keep(linked(pairs, held, keep))), keep)
+    return roots
+
+
+def merged(roots: DataFrame, near: DataFrame, keep: Keep) -> DataFrame:
+    """The classes roots (id, root) with those joined that links near (p, q) lie between; only the links between classes go through components()."""
+    of = lambda c: roots.select(F.col("id").alias(c), F.col("root").alias(f"{c}_root"))
+    between = near.join(of("p"), "p", "left").join(of("q"), "q", "left").select(F.coalesce("p_root", "p").alias("p"), F.coalesce("q_root", "q").alias("q"))
+    moved = components(between, keep)
+    own = roots.join(moved.select(F.col("id").alias("root"), F.col("root").alias("now")), "root", "left").select("id", F.coalesce("now", "root").alias("root"))
+    return keep(own.unionByName(moved))
 
 
 def _stars(roots: DataFrame) -> DataFrame:
     return roots.where("id <> root").select(F.col("root").alias("p"), F.col("id").alias("q"))
 
 
-def reachable(members: DataFrame, leaders: DataFrame, reps: DataFrame, roots: DataFrame, first: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
+def reachable(roots: DataFrame, first: DataFrame, texts: DataFrame, keep: Keep) -> DataFrame:
     """Pairs (p, q), p < q, kept, of different classes and one leader that may be similar: no pair of a bucket that is similar is left out, but those that links join.
 
+    first: the pairs of members and leaders, as _verified() gives them.
+
     Two texts of n and m shingles need c = least_common(n, m) common ones, of which the leader has at most min(a, b), a and b
     being what each has in common with the leader. So they either have min(a, b) >= c, or share shingles that the leader has
     not, at least c - min(a, b). As in a prefix join, rare ones first, one of the first of each must then be the same.
     """
     # What is known of a text and its leader: n, common shingles, class, and whether it is the leader's.
-    by_leader = keep(members.join(leaders.withColumnRenamed("p", "leader"), "key").where("rep <> leader").select("leader", "rep").distinct())
-    both = keep(first.select(F.col("p").alias("leader"), F.col("q").alias("rep"), "common").unionByName(first.select(F.col("q").alias("leader"), F.col("p").alias("rep"), "common")))
-    known = keep(by_leader.join(both, ["leader", "rep"]).join(reps.select("rep", "n"), "rep"))
+    led_by = lambda who, p, q, n: first.where(F.col("leads").bitwiseAND(who) > 0).select(F.col(p).alias("leader"), F.col(q).alias("rep"), "common", F.col(n).alias("n"))
+    known = led_by(1, "p", "q", "m").unionByName(led_by(2, "q", "p", "n"))
     rooted = known.join(roots.withColumnRenamed("id", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
     rooted = keep(rooted.join(roots.select(F.col("id").alias("leader"), F.col("root").alias("led")), "leader", "left").withColumn("open", F.col("root") != F.coalesce("led", "leader")).drop("led"))
     # Of a leader: its shortest text, and the most that an open one has in common with it.
@@ -360,7 +376,7 @@ def reachable(members: DataFrame, leaders: DataFrame, reps: DataFrame, roots: Da
     tokens = keep(beyond(useful.select("rep", "leader"), texts, keep))
     often = keep(tokens.groupBy("token").agg(F.count("*").alias("times")).where("times > 1"))
     if not often.isEmpty():
-        shared = perhaps(tokens, "token", keep(often.select("token"))).join(often, "token")
+        shared = perhaps(tokens, "token", often.select("token")).join(often, "token")
         lists = shared.groupBy("leader", "rep").agg(F.sort_array(F.collect_list(F.struct("times", "token"))).alias("all"))  # of one text
         ready = keep(lists.join(useful, ["leader", "rep"]).where(F.size("all") >= F.col("least")).select("rep", "root", "open", F.explode(F.slice("all", F.lit(1), F.size("all") - F.col("least") + 1)).alias("x")).select("rep", "root", "open", "x.token"))
         one, two = ready.where("open").alias("a"), ready.alias("b")
@@ -369,19 +385,21 @@ def reachable(members: DataFrame, leaders: DataFrame, reps: DataFrame, roots: Da
 
 
 def components(edges: DataFrame, keep: Keep) -> DataFrame:
-    """(id, root) for each id in edges (p, q): root is the smallest id of its component. Alternating large and small stars."""
-    now = keep(edges.select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v").distinct())
-    mark = lambda e: e.select(F.bit_xor(F.xxhash64("u", "v")).alias("x"), F.count("*").alias("n")).collect()[0]
-    before = None
-    while (after := mark(now)) != before:
-        before = after
+    """(id, root) for each id in edges (p, q) but the smallest of its component, which is root. Alternating large and small stars.
+
+    Edges may repeat. They are stars around smallest ids, and all is done, when each id has only greater neighbours or a single
+    smaller one; the least and greatest neighbours show that before a round is made, as the round needs the least ones anyway.
+    """
+    now = keep(edges.select(F.greatest("p", "q").alias("u"), F.least("p", "q").alias("v")).where("u > v"))
+    while True:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = keep(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")))
-        large = keep(both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct())
+        least = keep(both.groupBy("u").agg(F.min("v").alias("m"), F.max("v").alias("most")))
+        if least.where("m < u and m < most").isEmpty():
+            return least.where("m < u").select(F.col("u").alias("id"), F.col("m").alias("root"))
+        large = keep(both.join(least.select("u", F.least("u", "m").alias("m")), "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")))
         least = keep(large.groupBy("u").agg(F.min("v").alias("m")))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         now = keep(small.unionByName(least.select("u", F.col("m").alias("v"))).where("u > v").distinct())
-    return now.select(F.col("u").alias("id"), F.col("v").alias("root"))
 
 
 def rare_keys(reps: DataFrame, keep: Keep) -> DataFrame:
@@ -416,7 +434,7 @@ def _classed(own: DataFrame, keep: Keep) -> DataFrame:
     first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "mark", "row")).alias("one")
     groups = keep(marks.groupBy(*same).agg(first, F.count("*").alias("size")).select(*same, F.col("one.row").alias("rep"), "one", "size"))
     reps = keep(marks.join(groups.select(F.col("rep").alias("row")), "row", "left_semi").select(F.col("row").alias("rep"), "n", "keys", "parts"))
-    roots = keep(components(links(reps, _texts_of(own, groups, keep), keep), keep))
+    roots = joined(reps, _texts_of(own, groups, keep), keep)
     rooted = keep(groups.join(roots.withColumnRenamed("id", "rep"), "rep", "left").withColumn("root", F.coalesce("root", "rep")))
     stays = keep(rooted.groupBy("root").agg(F.min("one").alias("stay"), F.sum("size").alias("class_size")))
     ready = keep(rooted.join(stays, "root").select(*same, F.col("stay.doc_id").alias("class_id"), F.col("stay.mark").alias("stay"), "class_size"))
@@ -430,7 +448,7 @@ def _texts_of(own: DataFrame, groups: DataFrame, keep: Keep) -> Callable[[DataFr
 
     def fetch(wanted: DataFrame) -> DataFrame:
         who = keep(named.join(wanted, "_id", "left_semi"))
-        texts = perhaps(own, "mark", keep(who.select("_mark")))
+        texts = perhaps(own, "mark", who.select("_mark"))
         got = keep(texts.join(who, F.col("doc_id").eqNullSafe(F.col("_doc")) & (F.col("mark") == F.col("_mark"))).select("_id", "text"))
         return got if got.count() == who.count() else keep(got.dropDuplicates(["_id"]))  # rows that repeat id and text
 

@@ -253,6 +253,46 @@ def test_near_dedup_equals_brute_force(spark):
     assert sorted((str(r["doc_id"]), r["class_id"], r["class_size"], r["kept"]) for r in near_dedup.near_classes(odd).collect()) == [("3", 3, 3, True), ("None", 3, 3, False), ("None", 3, 3, False)]
 
 
+def test_classes_of_links_in_few_rounds(spark):
+    """Classes equal a union-find; edges that are stars already, repeated or not, take no round, and new links none but between classes."""
+    from siteshard.llm.common import Scratch
+
+    rng = random.Random(5)
+    chain = [(k, k + 1) for k in range(40)]
+    stars = [(100 * k, 100 * k + j) for k in range(1, 6) for j in range(1, 9)]
+    mixed = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)]
+    scratch, made = Scratch(spark), []
+
+    def keep(df):
+        made.append(df)
+        return scratch.keep(df)
+
+    def table_of(edges):
+        return spark.createDataFrame([(min(e), max(e)) for e in edges], "p long, q long")
+
+    def by_hand(edges):
+        root = {k: k for e in edges for k in e}
+        for _ in root:
+            for p, q in edges:
+                root[p] = root[q] = min(root[p], root[q])
+        return sorted((k, r) for k, r in root.items() if k != r)
+
+    def rows(roots):
+        return sorted((r["id"], r["root"]) for r in roots.collect())
+
+    try:
+        for edges in (chain, stars, mixed, [(1, 2), (2, 1), (3, 3)], []):
+            assert rows(near_dedup.components(table_of(edges) if edges else table_of([(1, 2)]).where("false"), keep)) == by_hand(edges)
+        made.clear()
+        roots = near_dedup.components(table_of([*stars, *stars]), keep)
+        assert rows(roots) == by_hand(stars) and len(made) == 2
+        more = [(103, 205), (208, 104), (301, 302), (7, 405), (900, 901)]
+        made.clear()
+        assert rows(near_dedup.merged(roots, table_of(more), keep)) == by_hand([*stars, *more]) and len(made) == 3
+    finally:
+        scratch.drop()
+
+
 def test_near_dedup_of_short_texts(spark):
     """Copies of 6 to 66 words with words added, changed or dropped, and with halves that changed places, are found as brute force finds them."""
     draw = random.Random(31)
